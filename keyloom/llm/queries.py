@@ -6,10 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .lexicon_bpe import op6_lexicon_bpe
 from .token_store import op5_token_store
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_store": op5_token_store,
+    "op6_lexicon_bpe": op6_lexicon_bpe,
 }
 
 ORACLES: dict[str, str] = {}
