@@ -6,12 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .backoff_automaton import op10_backoff_automaton
 from .lexicon_bpe import op6_lexicon_bpe
 from .token_store import op5_token_store
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_store": op5_token_store,
     "op6_lexicon_bpe": op6_lexicon_bpe,
+    "op10_backoff_automaton": op10_backoff_automaton,
 }
 
 ORACLES: dict[str, str] = {}
