@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .backoff_automaton import op10_backoff_automaton
+from .language_id import op4_language_id
 from .lexicon_bpe import op6_lexicon_bpe
 from .media_columns import op2_media_columns
 from .private_spans import op8_private_spans
@@ -14,6 +15,7 @@ from .token_store import op5_token_store
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_media_columns": op2_media_columns,
+    "op4_language_id": op4_language_id,
     "op5_token_store": op5_token_store,
     "op6_lexicon_bpe": op6_lexicon_bpe,
     "op8_private_spans": op8_private_spans,
