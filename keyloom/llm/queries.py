@@ -11,9 +11,11 @@ from .language_id import op4_language_id
 from .lexicon_bpe import op6_lexicon_bpe
 from .media_columns import op2_media_columns
 from .private_spans import op8_private_spans
+from .shingle_join import op1_shingle_join
 from .token_store import op5_token_store
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_shingle_join": op1_shingle_join,
     "op2_media_columns": op2_media_columns,
     "op4_language_id": op4_language_id,
     "op5_token_store": op5_token_store,
