@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .backoff_automaton import op10_backoff_automaton
+from .decontamination import op9_decontamination
 from .language_id import op4_language_id
 from .lexicon_bpe import op6_lexicon_bpe
 from .media_columns import op2_media_columns
@@ -21,6 +22,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_store": op5_token_store,
     "op6_lexicon_bpe": op6_lexicon_bpe,
     "op8_private_spans": op8_private_spans,
+    "op9_decontamination": op9_decontamination,
     "op10_backoff_automaton": op10_backoff_automaton,
 }
 
