@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .backoff_automaton import op10_backoff_automaton
 from .decontamination import op9_decontamination
+from .importance_sampling import op3_importance_sampling
 from .language_id import op4_language_id
 from .lexicon_bpe import op6_lexicon_bpe
 from .media_columns import op2_media_columns
@@ -18,6 +19,7 @@ from .token_store import op5_token_store
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_shingle_join": op1_shingle_join,
     "op2_media_columns": op2_media_columns,
+    "op3_importance_sampling": op3_importance_sampling,
     "op4_language_id": op4_language_id,
     "op5_token_store": op5_token_store,
     "op6_lexicon_bpe": op6_lexicon_bpe,
