@@ -12,6 +12,7 @@ import heapq
 import json
 import os
 import re
+import struct
 import tempfile
 from collections import Counter
 from collections.abc import Iterator
@@ -21,11 +22,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, filesystem, slices, workspace, written
+from .common import U64, HashTable, documents, filesystem, mix, slices, workspace, written
 
 #: A word is frequent if at least one of 2^18 words is this word; there can't be more than 2^18 such words.
 FREQUENT = 1.0 / (1 << 18)
 MAGIC = b"KLLEXIC1"
+NEVER = 1 << 30
 
 
 def byte_alphabet() -> list[str]:
@@ -182,6 +184,13 @@ class Merger:
         self.end = model.get("end_of_word_suffix") or ""
         pairs = [m if isinstance(m, list) else m.split(" ") for m in model["merges"]]
         self.rank = {(a, b): i for i, (a, b) in enumerate(pairs)}
+        code = np.array([self.vocab[a] << 32 | self.vocab[b] for a, b in pairs], np.int64).view(U64)
+        order = np.argsort(mix(code))
+        self.pairs = HashTable(mix(code)[order])
+        self.pair_rank = np.append(order, NEVER).astype(np.int32)  # the last is for pairs that never merge
+        self.pair_to = np.append(np.array([self.vocab[a + b] for a, b in pairs], np.int64)[order], 0)
+        self.inside = np.array([self.vocab[STAND_IN[b]] for b in range(256)])
+        self.last = np.array([self.vocab[STAND_IN[b] + self.end] for b in range(256)])
 
     def symbols(self, word: bytes) -> list[str]:
         """word as UTF-8 bytes."""
@@ -193,6 +202,57 @@ class Merger:
     def ids(self, word: bytes) -> list[int]:
         return [self.vocab[s] for s in self.symbols(word)]
 
+    def many(self, words: list[bytes]) -> list[list[int]]:
+        """Ids of non-empty words. Words of about one length take each merge together, every one its own least pair."""
+        out: list[list[int]] = [[]] * len(words)
+        length = np.array([len(w) for w in words], np.int64)
+        for low, high in ((0, 6), (6, 9), (9, 13), (13, 20), (20, 48)):
+            rows = np.flatnonzero((length > low) & (length <= high))
+            for a in range(0, len(rows), 20_000):
+                some = rows[a : a + 20_000]
+                for r, ids in zip(some.tolist(), self._together([words[r] for r in some], length[some], high)):
+                    out[r] = ids
+        for r in np.flatnonzero(length > 48).tolist():
+            out[r] = self.ids(words[r])
+        return out
+
+    def _together(self, words: list[bytes], length: np.ndarray, width: int) -> Iterator[list[int]]:
+        n, place, row = len(words), np.arange(width), np.arange(len(words))
+        raw = np.frombuffer(b"".join(w.ljust(width, b" ") for w in words), np.uint8).reshape(n, width)
+        symbol = self.inside[raw]
+        symbol[row, length - 1] = self.last[raw[row, length - 1]]
+        length = length.copy()
+
+        def find(left: np.ndarray, right: np.ndarray) -> np.ndarray:
+            return self.pairs.find(mix((left << 32 | right).view(U64)))
+
+        pair = np.full((n, width), -1, np.int64)  # of each place with the next one
+        some = place[None, :-1] < length[:, None] - 1
+        pair[:, :-1][some] = find(symbol[:, :-1][some], symbol[:, 1:][some])
+        live = row
+        while len(live):
+            rank = self.pair_rank[pair[live]]
+            at = rank.argmin(1)
+            go = rank[np.arange(len(live)), at] < NEVER
+            live, at = live[go], at[go]
+            if not len(live):
+                break
+            to = self.pair_to[pair[live, at]]
+            take = np.minimum(place[None, :] + (place[None, :] > at[:, None]), width - 1)
+            symbol[live] = np.take_along_axis(symbol[live], take, 1)
+            pair[live] = np.take_along_axis(pair[live], take, 1)
+            symbol[live, at] = to
+            length[live] -= 1
+            pair[live, np.maximum(length[live] - 1, 0)] = -1
+            more = at + 1 < length[live]
+            r, c = live[more], at[more]
+            pair[r, c] = find(symbol[r, c], symbol[r, c + 1])
+            more = at > 0
+            r, c = live[more], at[more]
+            pair[r, c - 1] = find(symbol[r, c - 1], symbol[r, c])
+        for r, n in zip(symbol.tolist(), length.tolist()):
+            yield r[:n]
+
     def _short(self, parts: list[str]) -> list[str]:
         get, none = self.rank.get, 1 << 60
         while len(parts) > 1:
@@ -287,7 +347,7 @@ def frequent_words(docs: DataFrame, vocabulary: str, text: str = "text", share:
 class LexiconBpe:
     """encode() and decode() in a worker, given the mapped lexicon."""
 
-    def __init__(self, lexicon: Lexicon, vocabulary: str, kept: int = 1 << 18):
+    def __init__(self, lexicon: Lexicon, vocabulary: str, kept: int = 450_000):
         self.lexicon, self.merger, self.cutter, self.kept = lexicon, Merger(vocabulary), Cutter(vocabulary), kept
         self.token = {i: t.encode() for t, i in self.merger.vocab.items()} | {i: t.encode() for t, i in self.cutter.special.items()}
         self.ids: dict[bytes, bytes] = {}
@@ -297,20 +357,27 @@ class LexiconBpe:
         cut = [self.cutter.words(c) for c in chunks]
         distinct = list({w for ws in cut for w in ws})
         number = self.lexicon.numbers(distinct)
-        ids = {w: self.lexicon.ids_of(n).tolist() if n >= 0 else self.merger.ids(w) for w, n in zip(distinct, number.tolist())}
+        new = [w for w, n in zip(distinct, number.tolist()) if n < 0]
+        lists = dict(zip(new, self.merger.many(new)))
+        lists.update((w, self.lexicon.ids_of(n).tolist()) for w, n in zip(distinct, number.tolist()) if n >= 0)
+        token = self.token.__getitem__
+        shown = {w: b" ".join(map(token, ids)) for w, ids in lists.items()}
+        packed = {w: struct.pack(f"<{len(ids)}I", *ids) for w, ids in lists.items()}
         for c, ws in zip(chunks, cut):
-            own = [i for w in ws for i in ids[w]]
-            self.ids[c] = np.array(own, "<u4").tobytes()
-            self.shown[c] = b" ".join([self.token[i] for i in own])
+            if len(ws) == 1:
+                self.ids[c], self.shown[c] = packed[ws[0]], shown[ws[0]]
+            else:
+                self.ids[c] = b"".join([packed[w] for w in ws])
+                self.shown[c] = b" ".join([shown[w] for w in ws])
 
     def encode(self, texts: list[str]) -> list[tuple[bytes, bytes]]:
         """(ids as little-endian unsigned 32-bit integers, decoded text as UTF-8) of each text."""
         pieces = [self.cutter.is_special.split(t) if "<|" in t else [t] for t in texts]
         chunks = [[p.encode().split() for p in ps] for ps in pieces]
-        if len(self.ids) > self.kept:
-            self.ids.clear()
-            self.shown.clear()
-        self._learn(list(set().union(*(c for cs in chunks for c in cs)).difference(self.ids)))
+        used = set().union(*(c for cs in chunks for c in cs))
+        if len(self.ids) > self.kept:  # what this call needs stays
+            self.ids, self.shown = ({c: d[c] for c in used.intersection(d)} for d in (self.ids, self.shown))
+        self._learn(list(used.difference(self.ids)))
         out = []
         for ps, cs in zip(pieces, chunks):
             ids, shown = [], []
@@ -328,6 +395,17 @@ class LexiconBpe:
         return b" ".join(self.token[i] for i in ids).decode()
 
 
+_workers: dict[tuple[str, str], LexiconBpe] = {}
+
+
+def worker_of(lexicon: str, vocabulary: str) -> LexiconBpe:
+    """One encoder a worker process for the lexicon in use, kept between tasks."""
+    if (lexicon, vocabulary) not in _workers:
+        _workers.clear()
+        _workers[lexicon, vocabulary] = LexiconBpe(Lexicon.load(lexicon), vocabulary)
+    return _workers[lexicon, vocabulary]
+
+
 def compile_lexicon(docs: DataFrame, vocabulary: str, text: str = "text", share: float = FREQUENT) -> str:
     """Build the lexicon of docs; return the URI of its file in the shared folder."""
     merger = Merger(vocabulary)
@@ -346,7 +424,7 @@ def encode_columns(docs: DataFrame, vocabulary: str, lexicon: str, text: str = "
     extra = ", token_ids array<int>, decoded string" if ids else ""
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bpe = LexiconBpe(Lexicon.load(lexicon), vocabulary)
+        bpe = worker_of(lexicon, vocabulary)
         for batch in slices(batches):
             done = bpe.encode(["" if t is None else t for t in batch.column("text").to_pylist()])
             columns = [batch.column("kept"), pa.array([len(i) // 4 for i, _ in done], pa.int64()), pa.array([hashlib.sha256(i).hexdigest() for i, _ in done], pa.string()), pa.array([hashlib.sha256(d).hexdigest() for _, d in done], pa.string())]
