@@ -13,6 +13,7 @@ from .language_id import op4_language_id
 from .lexicon_bpe import op6_lexicon_bpe
 from .media_columns import op2_media_columns
 from .private_spans import op8_private_spans
+from .repeated_bytes import op7_repeated_bytes
 from .shingle_join import op1_shingle_join
 from .token_store import op5_token_store
 
@@ -23,6 +24,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_language_id": op4_language_id,
     "op5_token_store": op5_token_store,
     "op6_lexicon_bpe": op6_lexicon_bpe,
+    "op7_repeated_bytes": op7_repeated_bytes,
     "op8_private_spans": op8_private_spans,
     "op9_decontamination": op9_decontamination,
     "op10_backoff_automaton": op10_backoff_automaton,
