@@ -159,39 +159,61 @@ def leaks_in(texts: list[str], patterns: Patterns) -> list[list[tuple[int, int,
     return out
 
 
+def _parts(benchmark: DataFrame, item: str, text: str) -> Iterator[tuple[list[int], list[str]]]:
+    """The items (ids, lowered texts) in parts of bounded size."""
+    items = benchmark.where(F.col(text).isNotNull()).select(F.col(item).cast("long").alias("item"), F.col(text).alias("text"))
+    total = items.agg(F.sum(F.length("text"))).first()[0] or 0
+    passes = -(-total // PART_CHARS) or 1
+    for n in range(passes):
+        part = items.where(F.pmod(F.xxhash64("item", "text"), F.lit(passes)) == n).orderBy("item", "text").collect()
+        yield [r[0] for r in part], [lowered(r[1]) for r in part]
+
+
 def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
     """doc_id, item_id, start, end, n_windows, distance: a row for each item of which a window occurs in a document.
 
     start and end (code points, end exclusive) span all windows found. Null texts hold nothing, null or short items are
     never found; a document that is repeated is reported as often, an item too."""
-    items = benchmark.where(F.col(item_text).isNotNull()).select(F.col(item).cast("long").alias("item"), F.col(item_text).alias("text"))
-    total = items.agg(F.sum(F.length("text"))).first()[0] or 0
-    passes = -(-total // PART_CHARS) or 1
     source = docs.select(F.col(key).alias("key"), F.col(text).alias("text"))
     kind = source.schema["key"].dataType.simpleString()
-    spark = docs.sparkSession
+    names = ["key", "item_id", "start", "end", "n_windows", "distance"]
     out = None
-    for n in range(passes):
-        part = items.where(F.pmod(F.xxhash64("item", "text"), F.lit(passes)) == n).orderBy("item", "text").collect() if passes > 1 else items.orderBy("item", "text").collect()
-        shared = spark.sparkContext.broadcast(([r[0] for r in part], [lowered(r[1]) for r in part]))
+    for part in _parts(benchmark, item, item_text):
+        shared = docs.sparkSession.sparkContext.broadcast(part)
 
         def task(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             patterns = Patterns(*shared.value)
             for batch in slices(batches):
-                keys = batch.column("key")
                 rows, columns = [], [[], [], [], [], []]
                 for i, hits in enumerate(leaks_in([t or "" for t in batch.column("text").to_pylist()], patterns)):
                     for place, a, b, windows, cost in hits:
                         rows.append(i)
                         for c, v in zip(columns, (patterns.items[place], a, b, windows, cost)):
                             c.append(v)
-                yield pa.RecordBatch.from_arrays([keys.take(pa.array(rows, pa.int64())), *(pa.array(c, pa.int64()) for c in columns)], names)
+                yield pa.RecordBatch.from_arrays([batch.column("key").take(pa.array(rows, pa.int64())), *(pa.array(c, pa.int64()) for c in columns)], names)
 
-        names = ["key", "item_id", "start", "end", "n_windows", "distance"]
         found = source.mapInArrow(task, f"key {kind}, item_id long, start long, end long, n_windows long, distance long").withColumnRenamed("key", key)
         out = found if out is None else out.unionByName(found)
     return out
 
 
+def mark_leaks(docs: DataFrame, benchmark: DataFrame, keep: tuple[str, ...], text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
+    """The kept columns and n_leaks, the number of items of which a window occurs in the row's text. No row is moved."""
+    now = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept"), F.col(text).alias("text"), F.lit(0).cast("long").alias("n_leaks"))
+    kind = now.schema["kept"].dataType.simpleString()
+    for part in _parts(benchmark, item, item_text):
+        shared = docs.sparkSession.sparkContext.broadcast(part)
+
+        def task(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            patterns = Patterns(*shared.value)
+            for batch in slices(batches):
+                hits = leaks_in([t or "" for t in batch.column("text").to_pylist()], patterns)
+                n = np.asarray(batch.column("n_leaks")) + np.array([len(h) for h in hits])
+                yield pa.RecordBatch.from_arrays([batch.column("kept"), batch.column("text"), pa.array(n)], ["kept", "text", "n_leaks"])
+
+        now = now.mapInArrow(task, f"kept {kind}, text string, n_leaks long")
+    return now.select("kept.*", "n_leaks")
+
+
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_leaks(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
