@@ -130,7 +130,7 @@ def resample(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str
     if share is None:
         share = good.agg(F.avg(F.col("target").cast("int"))).first()[0]
         share = 1.0 if share is None else float(share)
-    raw, target = bucket_counts(docs.select(key, text).join(good, key, "left").select(F.col(text).alias("text"), "target"))
+    raw, target = bucket_counts(docs.select(key, text).join(good.hint("merge"), key, "left").select(F.col(text).alias("text"), "target"))
     rows = written(weighted(docs, raw, target, good, key, text), "weighted")
     return largest(rows, round(share * rows.count()), tie=key)
 
