@@ -1,4 +1,657 @@
 """Registered queries of the row finder, with their SQL oracles."""
 
+from __future__ import annotations
+
+from functools import cache
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from . import workload
+from .baselines import facets, scan_all
+from .functions.normalize import hashed
+from .operators import compress, locate, maintain
+from .plans.assemble import tree_frame
+from .plans.graph import SchemaGraph, enumerate_trees
+from .plans.search import boolean_rows, find_columns, find_databases, find_rows, fuzzy, join_trees, matched_tables, synonym_rows, variants
+from .sources import catalog
+
 QUERIES: dict = {}
 ORACLES: dict = {}
+
+ROW_KEYS = {"region": ["r_regionkey"], "nation": ["n_nationkey"], "customer": ["c_custkey"], "supplier": ["s_suppkey"], "part": ["p_partkey"], "orders": ["o_orderkey"], "lineitem": ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]}
+
+# ---- SQL building blocks
+
+STAR_COLUMNS = {
+    "customer": {"c_custkey": "i", "c_mktsegment": "s", "c_name": "s", "c_nationkey": "i", "c_acctbal": "d"},
+    "lineitem": {"l_linenumber": "i", "l_linestatus": "s", "l_orderkey": "i", "l_partkey": "i", "l_returnflag": "s", "l_shipdate": "t", "l_suppkey": "i", "l_quantity": "d", "l_extendedprice": "d", "l_discount": "d", "l_tax": "d"},
+    "nation": {"n_name": "s", "n_nationkey": "i", "n_regionkey": "i"},
+    "orders": {"o_custkey": "i", "o_orderdate": "t", "o_orderkey": "i", "o_orderpriority": "s", "o_orderstatus": "s", "o_totalprice": "d"},
+    "part": {"p_brand": "s", "p_name": "s", "p_partkey": "i", "p_size": "i", "p_type": "s", "p_retailprice": "d"},
+    "region": {"r_name": "s", "r_regionkey": "i"},
+    "supplier": {"s_name": "s", "s_nationkey": "i", "s_suppkey": "i", "s_acctbal": "d"},
+}
+
+
+def canon_sql(column: str, kind: str) -> str:
+    return {"s": f"lower(trim({column}))", "i": f"cast({column} as varchar)", "t": f"strftime({column}, '%Y-%m-%d')", "d": f"cast(cast({column} as decimal(18,2)) as varchar)"}[kind]
+
+
+def cells_sql(kinds: str = "sit", tables=tuple(STAR_COLUMNS), extra: str = "", source: dict[str, str] | None = None) -> str:
+    """A row (kw, col) for each published cell of the star."""
+    return " union all ".join(f"select {canon_sql(c, k)} as kw, '{t}.{c}' as col{extra} from {(source or {}).get(t, t)} where {c} is not null" for t in tables for c, k in STAR_COLUMNS[t].items() if k in kinds)
+
+
+def words_sql(text: str, column: str, table: str, extra: str = "") -> str:
+    return f"select kw, '{column}' as col{extra} from (select unnest(list_distinct(string_split_regex(lower({text}), '[^\\p{{L}}\\p{{N}}]+'))) as kw, * from {table}) where kw <> ''"
+
+
+def query(name: str, oracle: str | None = None):
+    def add(f):
+        QUERIES[name] = f
+        if oracle:
+            ORACLES[name] = oracle
+        return f
+
+    return add
+
+
+def named(pub, df: DataFrame, key: str = "kw") -> DataFrame:
+    return df.select(key, pub.column_name(F.col("col_id")).alias("col"))
+
+
+def spelled(pub, index: DataFrame) -> DataFrame:
+    """(kw, col) of a hashed index: the hashes are looked up in the publication's own words."""
+    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    return named(pub, index.join(words, "h"))
+
+
+# ---- publishing
+
+
+@query("column_index_plain", f"select distinct kw, col from ({cells_sql()})")
+def column_index_plain(spark, sf):
+    pub = catalog.star(spark, sf)
+    return named(pub, locate.column_index(pub, None))
+
+
+@query("column_index_md5", f"select distinct ('0x' || substr(md5(kw), 1, 15))::bigint as h, col from ({cells_sql()})")
+def column_index_md5(spark, sf):
+    pub = catalog.star(spark, sf)
+    return named(pub, locate.column_index(pub, "md5"), "h")
+
+
+@query("column_index_star", f"select col, count(distinct kw) as n_keywords, count(*) as n_cells from ({cells_sql()}) group by col")
+def column_index_star(spark, sf):
+    pub = catalog.star(spark, sf)
+    return locate.column_index(pub, counts=True).groupBy("col_id").agg(F.count("*").alias("n_keywords"), F.sum("n_occ").alias("n_cells")).select(pub.column_name(F.col("col_id")).alias("col"), "n_keywords", "n_cells")
+
+
+@query("column_index_all", f"select col, count(distinct kw) as n_keywords from ({cells_sql('sitd')}) group by col")
+def column_index_all(spark, sf):
+    pub = catalog.star(spark, sf, "star_all")
+    return locate.column_index(pub).groupBy("col_id").agg(F.count("*").alias("n_keywords")).select(pub.column_name(F.col("col_id")).alias("col"), "n_keywords")
+
+
+@query("cell_counts", f"select kw, col, count(*) as n from ({cells_sql('s')}) group by kw, col")
+def cell_counts(spark, sf):
+    pub = catalog.star(spark, sf, "star_str")
+    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    return locate.cell_pairs(pub).groupBy("h", "col_id").agg(F.count("*").alias("n")).join(words, "h").select("kw", pub.column_name(F.col("col_id")).alias("col"), "n")
+
+
+@query("cell_bitmap_counts", f"select kw, col, count(*) as n from ({cells_sql('s')}) group by kw, col")
+def cell_bitmap_counts(spark, sf):
+    pub = catalog.star(spark, sf, "star_str")
+    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    counts = locate.cell_bitmaps(locate.cell_pairs(pub)).groupBy("h", "col_id").agg(F.sum(F.expr("bitmap_count(bitmap)")).alias("n"))
+    return counts.join(words, "h").select("kw", pub.column_name(F.col("col_id")).alias("col"), "n")
+
+
+@query("cell_delta_counts", f"select kw, col, count(*) as n from ({cells_sql('s', ('orders',))}) group by kw, col")
+def cell_delta_counts(spark, sf):
+    pub = catalog.publish(spark, sf, "orders", {"orders": ["o_orderpriority", "o_orderstatus"]})
+    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    return locate.cell_deltas(locate.cell_pairs(pub)).join(words, "h").select("kw", pub.column_name(F.col("col_id")).alias("col"), F.size("gaps").cast("long").alias("n"))
+
+
+def _orders_cells(spark, sf):
+    pub = catalog.star(spark, sf, "star_str")
+    return pub, pub.long_form(lambda t: [F.col("o_orderkey")], ["orders"])
+
+
+@query("cell_pairs_orders", cells_sql("s", ("orders",), ", o_orderkey"))
+def cell_pairs_orders(spark, sf):
+    pub, rows = _orders_cells(spark, sf)
+    return rows.select("kw", pub.column_name(F.col("col_id")).alias("col"), "o_orderkey")
+
+
+@query("cell_lists_orders", f"select kw, col, string_agg(cast(o_orderkey as varchar), ',' order by o_orderkey) as cells from ({cells_sql('s', ('orders',), ', o_orderkey')}) group by kw, col")
+def cell_lists_orders(spark, sf):
+    pub, rows = _orders_cells(spark, sf)
+    lists = rows.groupBy("kw", "col_id").agg(F.sort_array(F.collect_list("o_orderkey")).alias("cells"))
+    return lists.select("kw", pub.column_name(F.col("col_id")).alias("col"), F.concat_ws(",", F.col("cells").cast("array<string>")).alias("cells"))
+
+
+@query("row_index_counts", "select kw, tbl, count(*) as n_rows from (" + " union all ".join(f"select unnest(list_distinct([{', '.join(canon_sql(c, k) for c, k in cs.items() if k == 's')}])) as kw, '{t}' as tbl from {t}" for t, cs in STAR_COLUMNS.items()) + ") where kw is not null group by kw, tbl")
+def row_index_counts(spark, sf):
+    pub = catalog.star(spark, sf, "star_str")
+    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    tables = F.array(*map(F.lit, pub.tables))
+    return locate.row_index(pub).groupBy("h", "table_id").agg(F.count("*").alias("n_rows")).join(words, "h").select("kw", F.element_at(tables, F.col("table_id") + 1).alias("tbl"), "n_rows")
+
+
+PATHS = ("part.p_name", "customer.c_name")
+
+
+@query("hybrid_index", f"select col, case when col in {PATHS} then 'column' else 'cell' end as kind, case when col in {PATHS} then count(distinct kw) else count(*) end as entries from ({cells_sql('s')}) group by col")
+def hybrid_index(spark, sf):
+    pub = catalog.star(spark, sf, "star_str")
+    columns, cells = locate.hybrid_index(pub, set(PATHS))
+    both = columns.groupBy("col_id").agg(F.count("*").alias("entries")).withColumn("kind", F.lit("column")).unionByName(cells.groupBy("col_id").agg(F.sum(F.expr("bitmap_count(bitmap)")).alias("entries")).withColumn("kind", F.lit("cell")))
+    return both.select(pub.column_name(F.col("col_id")).alias("col"), "kind", "entries")
+
+
+TITLE_SQL = "(select regexp_extract(html, '<title>([^<]*)', 1) as title, * from pages)"
+NARROW = {"part": ("p_name", "part"), "pages_url": ("url", "pages"), "title": ("title", TITLE_SQL), "documents": ("text", "documents")}
+
+
+def _column(spark, sf, which: str):
+    column, source = NARROW[which]
+    return workload.one_column(spark, sf, source if source.isalpha() else "pages", column)
+
+
+def _token_query(which: str):
+    column, source = NARROW[which]
+    name = f"{source if source.isalpha() else 'pages'}.{column}"
+
+    @query(f"token_index_{which}", f"select distinct kw, col from ({words_sql(column, name, source)})")
+    def token_index(spark, sf):
+        pub = _column(spark, sf, which)
+        return named(pub, locate.column_index(pub, None))
+
+
+for _which in NARROW:
+    _token_query(_which)
+
+
+def _prefix_sql(which: str, p: int) -> str:
+    column, source = NARROW[which]
+    name = f"{source if source.isalpha() else 'pages'}.{column}"
+    return f"select distinct kw, col, prefix from ({words_sql(column, name, source, f', substr(lower({column}), 1, {p}) as prefix')})"
+
+
+def _prefix_query(p: int):
+    @query(f"prefix_index_p{p}", " union all ".join(_prefix_sql(w, p) for w in ("part", "pages_url", "title")))
+    def prefix_index(spark, sf):
+        out = None
+        for which in ("part", "pages_url", "title"):
+            pub = _column(spark, sf, which)
+            rows = locate.prefix_index(pub, p, None).select("kw", pub.column_name(F.col("col_id")).alias("col"), "prefix")
+            out = rows if out is None else out.unionByName(rows)
+        return out
+
+
+for _p in (2, 4, 8, 16):
+    _prefix_query(_p)
+
+
+@query("prefix_size_curve", " union all ".join(f"select col, {p} as p, count(*) as pairs from ({_prefix_sql(w, p)}) group by col" for w in ("part", "pages_url", "title") for p in range(2, 17, 2)))
+def prefix_size_curve(spark, sf):
+    out = None
+    for which in ("part", "pages_url", "title"):
+        pub = _column(spark, sf, which)
+        for p in range(2, 17, 2):
+            row = locate.prefix_index(pub, p, None).agg(F.count("*").alias("pairs")).select(F.lit(pub.columns[0].name).alias("col"), F.lit(p).alias("p"), "pairs")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("prefix_limits", " union all ".join(f"select {p} as p, count(*) as pairs from ({_prefix_sql('part', p)})" for p in (0, 1000)))
+def prefix_limits(spark, sf):
+    pub = _column(spark, sf, "part")
+    return locate.prefix_index(pub, 0, None).agg(F.count("*").alias("pairs")).select(F.lit(0).alias("p"), "pairs").unionByName(locate.prefix_index(pub, 1000, None).agg(F.count("*").alias("pairs")).select(F.lit(1000).alias("p"), "pairs"))
+
+
+@query("adaptive_prefix", "with r as (" + " union all ".join(f"select {p} as p, * from ({_prefix_sql('title', p)})" for p in (2, 4, 8, 16)) + "), c as (select kw, p, count(*) as n from r group by all), b as (select kw, coalesce(max(p) filter (n <= 32), min(p)) as p from c group by kw) select kw, p, prefix from r join b using (kw, p)")
+def adaptive_prefix(spark, sf):
+    return locate.adaptive_prefix_index(_column(spark, sf, "title")).select("kw", "p", "prefix")
+
+
+@query("find_databases", f"with w as (select unnest(['building', 'asia']) as kw), s as (select distinct kw from ({cells_sql('sit')})), p as (select distinct kw from ({cells_sql('sit', ('customer', 'nation', 'region', 'supplier'))})) select 'star' as db, count(*) as n from w join s using (kw) having count(*) = 2 union all select 'people', count(*) from w join p using (kw) having count(*) = 2")
+def databases(spark, sf):
+    return find_databases([catalog.star(spark, sf), catalog.people(spark, sf), catalog.activity(spark, sf)], ["building", "asia"])
+
+
+@query("unpublish_column", f"select distinct kw, col from ({cells_sql('s')}) where col <> 'part.p_name'")
+def unpublish_column(spark, sf):
+    pub = catalog.star(spark, sf, "star_str")
+    return spelled(pub, maintain.unpublish(locate.column_index(pub), pub, "part.p_name"))
+
+
+@query("foreign_key_check", " union all ".join(f"select '{k}' as fk, count(*) as orphans from (select distinct {k.child_column} as v from {k.child}) where v not in (select {k.parent_column} from {k.parent})" for k in catalog.STAR_KEYS))
+def foreign_key_check(spark, sf):
+    return catalog.star(spark, sf).check_keys()
+
+
+# ---- maintenance
+
+MARK = "1996-01-01"
+ORDERS = cells_sql("sit", ("orders",))
+
+
+def _orders(spark, sf):
+    pub = catalog.publish(spark, sf, "orders", {"orders": ["o_custkey", "o_orderdate", "o_orderkey", "o_orderpriority", "o_orderstatus"]})
+    df = pub.frame("orders")
+    old, new = df.where(F.col("o_orderdate") < F.lit(MARK).cast("timestamp_ntz")), df.where(F.col("o_orderdate") >= F.lit(MARK).cast("timestamp_ntz"))
+    return pub, old, new
+
+
+@query("insert_maintenance", f"select distinct kw, col from ({ORDERS})")
+def insert_maintenance(spark, sf):
+    pub, old, new = _orders(spark, sf)
+    index = maintain.pairs_of(pub, "orders", old)
+    return spelled(pub, index.unionByName(maintain.insert(index, pub, "orders", new)))
+
+
+@query("delete_maintenance", f"select distinct kw, col from ({cells_sql('sit', ('orders',), source={'orders': f'(select * from orders where o_orderdate < timestamp {MARK!r})'})})")
+def delete_maintenance(spark, sf):
+    pub, old, new = _orders(spark, sf)
+    index = maintain.pairs_of(pub, "orders", pub.frame("orders"))
+    return spelled(pub, index.join(maintain.delete(index, pub, "orders", new, old), ["h", "col_id"], "left_anti"))
+
+
+@query("update_maintenance", f"select distinct kw, col from ({cells_sql('sit', ('orders',), source={'orders': f'(select * replace (case when o_orderdate >= timestamp {MARK!r} then 0 else o_custkey end as o_custkey) from orders)'})})")
+def update_maintenance(spark, sf):
+    pub, old, new = _orders(spark, sf)
+    index = maintain.pairs_of(pub, "orders", pub.frame("orders"))
+    changed = new.withColumn("o_custkey", F.lit(0).cast("long"))
+    after = maintain.update(index, pub, "orders", new, changed, old)
+    extra = pub.long_form().select("kw").distinct().unionByName(spark.range(1).select(F.lit("0").alias("kw"))).distinct().withColumn("h", hashed(F.col("kw")))
+    return named(pub, after.join(extra, "h"))
+
+
+EVENTS_SQL = "select lower(trim(event_type)) as kw, 'events.event_type' as col, ts from events union all select cast(user_id as varchar), 'events.user_id', ts from events union all select json_extract_string(props, '$.k'), 'events.props_k', ts from events"
+
+
+@query("events_new_keywords", f"with e as ({EVENTS_SQL}), m as (select min(ts) + (max(ts) - min(ts)) / 500 as mark from events) select distinct kw, col from e, m where ts > mark and (kw, col) not in (select (kw, col) from e, m where ts <= mark)")
+def events_new_keywords(spark, sf):
+    pub = catalog.activity(spark, sf)
+    df = pub.frame("events")
+    low, high = df.agg(F.min("ts"), F.max("ts")).first()
+    mark = low + (high - low) / 500
+    index = maintain.pairs_of(pub, "events", df.where(F.col("ts") <= F.lit(mark)))
+    return spelled(pub, maintain.insert(index, pub, "events", maintain.since(df, "ts", mark)))
+
+
+# ---- compression
+
+INDEX = f"select distinct kw, col from ({cells_sql()})"
+SETS = f"select kw, string_agg(col, ',' order by col) as cols, count(*) as m from ({INDEX}) group by kw"
+CLASSES = f"select cols, m, count(*) as n from ({SETS}) group by cols, m"
+
+
+@cache
+def _above_sql() -> str:
+    pairs = [(k.child, k.child_column, k.parent, k.parent_column) for k in catalog.STAR_KEYS]
+    up: dict[str, set[str]] = {}
+    for a, b, c, d in pairs:
+        up.setdefault(f"{a}.{b}", set()).add(f"{c}.{d}")
+    return " union all ".join(f"select '{a}' as child, '{b}' as above" for a in up for b in up[a])
+
+
+KEY_FOLD = f"with i as ({INDEX}), a as ({_above_sql()}) select kw, col from i where (kw, col) not in (select (i.kw, a.above) from i join a on i.col = a.child)"
+
+
+@query("key_fold_rows", KEY_FOLD)
+def key_fold_rows(spark, sf):
+    pub = catalog.star(spark, sf)
+    return spelled(pub, compress.key_fold(locate.column_index(pub), pub))
+
+
+@query("key_fold_expanded", INDEX)
+def key_fold_expanded(spark, sf):
+    pub = catalog.star(spark, sf)
+    return spelled(pub, compress.expand_keys(compress.key_fold(locate.column_index(pub), pub), pub))
+
+
+def _set_names(pub, masks: list[str]):
+    names = F.array(*[F.lit(c.name) for c in pub.columns])
+    return F.concat_ws(",", F.sort_array(F.transform(compress.members(masks), lambda i: F.element_at(names, i.cast("int") + 1))))
+
+
+@query("column_sets", f"select cols, m, n from ({CLASSES})")
+def column_sets(spark, sf):
+    pub = catalog.star(spark, sf)
+    sets = compress.classes(compress.column_sets(locate.column_index(pub), columns=len(pub.columns)))
+    return sets.select(_set_names(pub, ["mask0"]).alias("cols"), F.col("m").cast("long").alias("m"), "n")
+
+
+def _group_names(pub, folded: DataFrame, groups: DataFrame) -> DataFrame:
+    names = groups.select("group", pub.column_name(F.col("col_id").cast("int")).alias("col")).groupBy("group").agg(F.concat_ws(",", F.sort_array(F.collect_list("col"))).alias("cols"))
+    own = F.when(F.col("col_id") >= 0, pub.column_name(F.greatest(F.col("col_id"), F.lit(0)).cast("int")))
+    return folded.join(names, F.col("col_id") == F.col("group"), "left").select("h", F.coalesce("cols", own).alias("place"))
+
+
+@query("group_fold_rows", f"with s as ({SETS}), c as ({CLASSES}) select s.kw, unnest(case when n * c.m > n + c.m then [s.cols] else string_split(s.cols, ',') end) as place from s join c using (cols)")
+def group_fold_rows(spark, sf):
+    pub = catalog.star(spark, sf)
+    folded, groups = compress.group_fold(locate.column_index(pub), columns=len(pub.columns))
+    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    return _group_names(pub, folded, groups).join(words, "h").select("kw", "place")
+
+
+@query("group_map", f"select cols, unnest(string_split(cols, ',')) as col from ({CLASSES}) where n * m > n + m")
+def group_map(spark, sf):
+    pub = catalog.star(spark, sf)
+    _, groups = compress.group_fold(locate.column_index(pub), columns=len(pub.columns))
+    rows = groups.select("group", pub.column_name(F.col("col_id").cast("int")).alias("col"))
+    names = rows.groupBy("group").agg(F.concat_ws(",", F.sort_array(F.collect_list("col"))).alias("cols"))
+    return rows.join(names, "group").select("cols", "col")
+
+
+@query("group_fold_expanded", INDEX)
+def group_fold_expanded(spark, sf):
+    pub = catalog.star(spark, sf)
+    folded, groups = compress.group_fold(locate.column_index(pub), columns=len(pub.columns))
+    return spelled(pub, compress.expand_groups(folded, groups))
+
+
+@query("both_folds_expanded", INDEX)
+def both_folds_expanded(spark, sf):
+    pub = catalog.star(spark, sf)
+    folded, groups = compress.both(locate.column_index(pub), pub)
+    return spelled(pub, compress.expand_keys(compress.expand_groups(folded, groups), pub))
+
+
+URL_TITLE = f"{_prefix_sql('pages_url', 4)} union all {_prefix_sql('title', 4)}"
+
+
+@query("prefix_group_fold", f"with s as (select kw, prefix, string_agg(col, ',' order by col) as cols, count(*) as m from ({URL_TITLE}) group by kw, prefix), c as (select cols, m, count(*) as n from s group by cols, m) select cast(sum(case when n * m > n + m then n else n * m end) as bigint) as pairs, cast(coalesce(sum(m) filter (n * m > n + m), 0) as bigint) as map_rows from c")
+def prefix_group_fold(spark, sf):
+    pub = catalog.publish(spark, sf, "pages", {"pages": ["title", "url"]}, unit="token", derived=catalog.TITLE)
+    folded, groups = compress.group_fold(locate.prefix_index(pub, 4), ["h", "prefix"], len(pub.columns))
+    return folded.agg(F.count("*").alias("pairs")).crossJoin(groups.agg(F.count("*").alias("map_rows")))
+
+
+@query("significant_columns", f"with g as (select unnest(string_split(cols, ',')) as col, (n * m - n - m) / m as gain from ({CLASSES}) where n * m > n + m), s as (select col, sum(gain) as saving from g group by col), r as (select col, saving, coalesce(sum(saving) over (order by saving desc, col rows between unbounded preceding and 1 preceding), 0) as before, sum(saving) over () as total from s) select col from r where before < 0.8 * total")
+def significant_columns(spark, sf):
+    pub = catalog.star(spark, sf)
+    kept = compress.significant_columns(locate.column_index(pub), pub)
+    return spark.createDataFrame([(pub.columns[i].name,) for i in kept], "col string")
+
+
+@query("compression_report", f"with c as ({CLASSES}), k as ({KEY_FOLD}) select 'none' as fold, cast(sum(n * m) as bigint) as n_rows from c union all select 'group', cast(sum(case when n * m > n + m then n + m else n * m end) as bigint) from c union all select 'key', count(*) from k")
+def compression_report(spark, sf):
+    pub = catalog.star(spark, sf)
+    index = locate.column_index(pub)
+    folded, groups = compress.group_fold(index, columns=len(pub.columns))
+    parts = [("none", index.select("h")), ("group", folded.select("h").unionByName(groups.select(F.col("group").alias("h")))), ("key", compress.key_fold(index, pub).select("h"))]
+    out = None
+    for name, df in parts:
+        row = df.agg(F.count("*").alias("n_rows")).select(F.lit(name).alias("fold"), "n_rows")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+# ---- search
+
+LOOKED = ("asia", "building", "1-urgent", "small ring", "f", "7")
+
+
+@query("lookup_columns", f"select distinct kw, col from ({cells_sql()}) where kw in {LOOKED}")
+def lookup_columns(spark, sf):
+    pub = catalog.star(spark, sf)
+    folded, groups = compress.group_fold(locate.column_index(pub), columns=len(pub.columns))
+    places = find_columns(pub, list(LOOKED), folded, groups)
+    return spark.createDataFrame([(kw, c.name) for kw, cs in places.items() for c in cs], "kw string, col string")
+
+
+@query("matched_tables", f"select distinct kw, string_split(col, '.')[1] as tbl from ({cells_sql()}) where kw in {LOOKED}")
+def tables_matched(spark, sf):
+    places = find_columns(catalog.star(spark, sf), list(LOOKED))
+    return spark.createDataFrame([(kw, t) for kw, ts in matched_tables(places).items() for t in ts], "kw string, tbl string")
+
+
+@query("join_trees_example", "select * from (values ('T2', 0), ('T2+T3+T4', 2), ('T2+T3+T5', 2), ('T2+T3+T4+T5', 3)) as t(tables, n_joins)")
+def join_trees_example(spark, sf):
+    graph = SchemaGraph.from_pairs([("T1", "T2"), ("T2", "T3"), ("T3", "T4"), ("T3", "T5")])
+    trees = enumerate_trees(graph, {"T2": 7, "T4": 2, "T5": 4}, 3)
+    return spark.createDataFrame([("+".join(sorted(t.nodes)), t.joins) for t in trees], "tables string, n_joins int")
+
+
+STAR_TREES = [("asia building", 2), ("asia building", 5), ("asia|small ring", 4), ("asia|small ring", 5), ("f 1-urgent", 0), ("f 1-urgent", 1), ("f 1-urgent", 4), ("building 1-urgent promo", 3), ("building 1-urgent promo", 5), ("building 1-urgent promo", 5), ("nation_3 brand#7 r", 3), ("nation_3 brand#7 r", 4)]
+
+
+@query("join_trees_star", "select * from (values " + ", ".join(f"('{w}', {n})" for w, n in STAR_TREES) + ") as t(words, n_joins)")
+def join_trees_star(spark, sf):
+    pub = catalog.star(spark, sf)
+    words = list(dict.fromkeys(w for w, _ in STAR_TREES))
+    split = {w: w.split("|") if "|" in w else w.split() for w in words}
+    found = find_columns(pub, sorted({k for ks in split.values() for k in ks}))
+    return spark.createDataFrame([(w, t.joins) for w in words for t in join_trees(pub, {k: found[k] for k in split[w]})], "words string, n_joins int")
+
+
+def _tree(spark, sf, words: list[str], tables: set[str]):
+    pub = catalog.star(spark, sf)
+    places = find_columns(pub, words)
+    tree = next(t for t in join_trees(pub, places) if t.nodes == tables)
+    return tree_frame(pub, tree, places)
+
+
+@query("tree_asia_building", "select r_name, n_name, c_custkey, c_mktsegment from region join nation on n_regionkey = r_regionkey join customer on c_nationkey = n_nationkey where lower(r_name) = 'asia' and lower(c_mktsegment) = 'building'")
+def tree_asia_building(spark, sf):
+    rows = _tree(spark, sf, ["asia", "building"], {"region", "nation", "customer"})
+    return rows.select(F.col("region__r_name").alias("r_name"), F.col("nation__n_name").alias("n_name"), F.col("customer__c_custkey").alias("c_custkey"), F.col("customer__c_mktsegment").alias("c_mktsegment"))
+
+
+@query("tree_asia_ring_supplier", "select n_name, s_suppkey, l_orderkey, l_linenumber, p_partkey from region join nation on n_regionkey = r_regionkey join supplier on s_nationkey = n_nationkey join lineitem on l_suppkey = s_suppkey join part on p_partkey = l_partkey where lower(r_name) = 'asia' and lower(p_name) = 'small ring'")
+def tree_asia_ring_supplier(spark, sf):
+    rows = _tree(spark, sf, ["asia", "small ring"], {"region", "nation", "supplier", "lineitem", "part"})
+    return rows.select(F.col("nation__n_name").alias("n_name"), F.col("supplier__s_suppkey").alias("s_suppkey"), F.col("lineitem__l_orderkey").alias("l_orderkey"), F.col("lineitem__l_linenumber").alias("l_linenumber"), F.col("part__p_partkey").alias("p_partkey"))
+
+
+@query("tree_asia_ring_customer", "select n_name, c_custkey, o_orderkey, l_linenumber, p_partkey from region join nation on n_regionkey = r_regionkey join customer on c_nationkey = n_nationkey join orders on o_custkey = c_custkey join lineitem on l_orderkey = o_orderkey join part on p_partkey = l_partkey where lower(r_name) = 'asia' and lower(p_name) = 'small ring'")
+def tree_asia_ring_customer(spark, sf):
+    rows = _tree(spark, sf, ["asia", "small ring"], {"region", "nation", "customer", "orders", "lineitem", "part"})
+    return rows.select(F.col("nation__n_name").alias("n_name"), F.col("customer__c_custkey").alias("c_custkey"), F.col("orders__o_orderkey").alias("o_orderkey"), F.col("lineitem__l_linenumber").alias("l_linenumber"), F.col("part__p_partkey").alias("p_partkey"))
+
+
+LINE = "'lineitem=' || l_orderkey || ':' || l_linenumber || ':' || l_partkey || ':' || l_suppkey"
+ONE = "select 0 as n_joins, 'orders=' || o_orderkey as \"row\" from orders where lower(o_orderstatus) = 'f' and lower(o_orderpriority) = '1-urgent'"
+TWO = f"select 1 as n_joins, {LINE} || ' orders=' || o_orderkey as \"row\" from orders join lineitem on l_orderkey = o_orderkey where lower(o_orderpriority) = '1-urgent' and (lower(o_orderstatus) = 'f' or lower(l_linestatus) = 'f' or lower(l_returnflag) = 'f')"
+
+
+def found(spark, sf, words, which: str = "star", **options) -> DataFrame:
+    return find_rows(catalog.star(spark, sf, which), words, keys=ROW_KEYS, **options).select("n_joins", "row")
+
+
+@query("search_orders_single", ONE)
+def search_orders_single(spark, sf):
+    return found(spark, sf, "f 1-urgent", max_joins=0)
+
+
+@query("search_shared_keyword", f"{ONE} union all {TWO}")
+def search_shared_keyword(spark, sf):
+    return found(spark, sf, "f 1-urgent", max_joins=1)
+
+
+THREE = f"select 3 as n_joins, 'customer=' || c_custkey || ' ' || {LINE} || ' orders=' || o_orderkey || ' part=' || p_partkey as \"row\" from customer join orders on o_custkey = c_custkey join lineitem on l_orderkey = o_orderkey join part on p_partkey = l_partkey where lower(c_mktsegment) = 'building' and lower(o_orderpriority) = '1-urgent' and lower(p_type) = 'promo'"
+
+
+@query("search_three_keywords", THREE)
+def search_three_keywords(spark, sf):
+    return found(spark, sf, "building 1-urgent promo", max_joins=3)
+
+
+@query("search_ranked_topk", f"select n_joins, \"row\" from ({ONE} union all {TWO}) order by n_joins, \"row\" limit 1200")
+def search_ranked_topk(spark, sf):
+    return found(spark, sf, "f 1-urgent", max_joins=1, limit=1200)
+
+
+BUILDING = "select 1 as n_joins, 'customer=' || c_custkey || ' orders=' || o_orderkey as \"row\" from customer join orders on o_custkey = c_custkey where lower(c_mktsegment) = 'building' and lower(o_orderpriority) = '1-urgent'"
+
+
+@query("search_column", BUILDING)
+def search_column(spark, sf):
+    return found(spark, sf, "building 1-urgent", max_joins=1)
+
+
+@query("search_cell", BUILDING)
+def search_cell(spark, sf):
+    return found(spark, sf, "building 1-urgent", "star_str", max_joins=1, by="cell")
+
+
+@query("search_hybrid", BUILDING)
+def search_hybrid(spark, sf):
+    return found(spark, sf, "building 1-urgent", "star_str", max_joins=1, by="hybrid", with_path={"customer.c_mktsegment"})
+
+
+@query("search_brute_force", BUILDING)
+def search_brute_force(spark, sf):
+    return scan_all(catalog.star(spark, sf, "star_str"), "building 1-urgent", ROW_KEYS, max_joins=1).select("n_joins", "row")
+
+
+@query("search_minimal", ONE)
+def search_minimal(spark, sf):
+    return found(spark, sf, "f 1-urgent", minimal=True)
+
+
+SMALL = "select 'part=' || p_partkey as \"row\" from part where list_contains(string_split_regex(lower(p_name), '[^\\p{L}\\p{N}]+'), 'small')"
+
+
+def _part(spark, sf, word: str, **options) -> DataFrame:
+    pub = catalog.publish(spark, sf, "part", {"part": ["p_name"]}, unit="token")
+    return find_rows(pub, word, keys=ROW_KEYS, **options).select("row")
+
+
+@query("search_token_scan", SMALL)
+def search_token_scan(spark, sf):
+    return _part(spark, sf, "small")
+
+
+@query("search_prefix", SMALL)
+def search_prefix(spark, sf):
+    return _part(spark, sf, "small", by="prefix", p=2)
+
+
+@query("search_fulltext", SMALL)
+def search_fulltext(spark, sf):
+    return _part(spark, sf, "small", by="fulltext")
+
+
+@query("search_substring", "select 'part=' || p_partkey as \"row\" from part where lower(p_name) like '%mal%'")
+def search_substring(spark, sf):
+    return _part(spark, sf, "mal", match="substring")
+
+
+@query("search_multi_database", "select 'people' as db, 'customer=' || c_custkey as \"row\" from customer where lower(c_mktsegment) = 'building' union all select 'star', 'customer=' || c_custkey from customer where lower(c_mktsegment) = 'building'")
+def search_multi_database(spark, sf):
+    pubs = [catalog.star(spark, sf), catalog.people(spark, sf), catalog.forum(spark, sf)]
+    return find_rows(pubs, "building", max_joins=0, keys=ROW_KEYS).select("db", "row")
+
+
+# ---- wider matches
+
+WORDS_PART = words_sql("p_name", "part.p_name", "part")
+
+
+@query("stem_variants")
+def stem_variants(spark, sf):
+    return variants(_column(spark, sf, "documents"), ["things", "token", "licensed"])
+
+
+@query("fuzzy_tokens", f"select distinct kw, levenshtein(kw, 'ting') as d from ({words_sql('title', 'pages.title', TITLE_SQL)}) where levenshtein(kw, 'ting') <= 1")
+def fuzzy_tokens(spark, sf):
+    return fuzzy(_column(spark, sf, "title"), "ting", 1).select("kw", F.col("d").cast("long").alias("d"))
+
+
+@query("synonym_search", "select p_partkey from part where (p_name like '%small%' or p_name like '%old%') and p_name like '%ring%' and list_has_any(string_split(p_name, ' '), ['small', 'old']) and list_contains(string_split(p_name, ' '), 'ring')")
+def synonym_search(spark, sf):
+    pub = catalog.publish(spark, sf, "part", {"part": ["p_name"]}, unit="token")
+    return synonym_rows(pub, "part", ["small", "ring"], spark.createDataFrame([("small", "old")], "word string, other string")).select("p_partkey")
+
+
+@query("boolean_query", "with w as (select p_partkey, string_split(p_name, ' ') as w from part) select p_partkey from w where (list_contains(w, 'small') or list_contains(w, 'red')) and not list_contains(w, 'ring')")
+def boolean_query(spark, sf):
+    pub = catalog.publish(spark, sf, "part", {"part": ["p_name"]}, unit="token")
+    return boolean_rows(pub, "part", ("and", ("or", "small", "red"), ("not", "ring"))).select("p_partkey")
+
+
+# ---- measures and workloads
+
+SELECT = f"select kw, count(*) as n from ({cells_sql()}) group by kw"
+
+
+@query("keyword_selectivity", SELECT)
+def keyword_selectivity(spark, sf):
+    return workload.selectivity(catalog.star(spark, sf))
+
+
+@query("rare_frequent_counts", f"select count(*) filter (n < 10) as rare, count(*) filter (n > 100) as frequent, count(*) as words from ({SELECT})")
+def rare_frequent_counts(spark, sf):
+    n = F.col("n")
+    return workload.selectivity(catalog.star(spark, sf)).agg(F.count(F.when(n < 10, 1)).alias("rare"), F.count(F.when(n > 100, 1)).alias("frequent"), F.count("*").alias("words"))
+
+
+def _workload_query(which: str, test: str):
+    @query(f"workload_{which}", f"select kw, row_number() over (order by md5('0:' || kw), kw) as place from ({SELECT}) where {test} qualify place <= 100")
+    def picked(spark, sf):
+        words = workload.picked(catalog.star(spark, sf), which, 100)
+        return spark.createDataFrame([(w, i + 1) for i, w in enumerate(words)], "kw string, place long")
+
+
+_workload_query("rare", "n < 10")
+_workload_query("frequent", "n > 100")
+
+
+@query("size_report_rollup", f"with c as (select string_split(col, '.')[1] as tbl, col, kw from ({cells_sql()})) select tbl, col, count(*) as cells, count(distinct kw || '@' || col) as pairs from c group by rollup (tbl, col)")
+def size_report_rollup(spark, sf):
+    pub = catalog.star(spark, sf)
+    rows = locate.column_index(pub, counts=True).withColumn("col", pub.column_name(F.col("col_id"))).withColumn("tbl", F.substring_index("col", ".", 1))
+    return rows.rollup("tbl", "col").agg(F.sum("n_occ").alias("cells"), F.count("*").alias("pairs"))
+
+
+@query("facet_counts", "select coalesce(c_mktsegment, 'all') as segment, coalesce(cast(c_nationkey as varchar), 'all') as nation, count(*) as n from customer group by rollup (c_mktsegment, c_nationkey)")
+def facet_counts(spark, sf):
+    rows = facets(catalog.people(spark, sf), "customer", ["c_mktsegment", "c_nationkey"])
+    return rows.select(F.coalesce("c_mktsegment", F.lit("all")).alias("segment"), F.coalesce(F.col("c_nationkey").cast("string"), F.lit("all")).alias("nation"), "n")
+
+
+@query("cells_of_frequent_value", "select 'cells' as what, count(*) as n from orders where lower(o_orderpriority) = '1-urgent' union all select 'columns', 1")
+def cells_of_frequent_value(spark, sf):
+    pub = catalog.publish(spark, sf, "orders", {"orders": ["o_orderpriority"]})
+    h = hashed(F.lit("1-urgent"))
+    cells = locate.cell_bitmaps(locate.cell_pairs(pub)).where(F.col("h") == h).agg(F.coalesce(F.sum(F.expr("bitmap_count(bitmap)")), F.lit(0)).alias("n")).select(F.lit("cells").alias("what"), "n")
+    return cells.unionByName(locate.column_index(pub).where(F.col("h") == h).agg(F.count("*").alias("n")).select(F.lit("columns").alias("what"), "n"))
+
+
+@query("zipf_same_index", f"select distinct kw, col from ({cells_sql('s', ('orders',))})")
+def zipf_same_index(spark, sf):
+    pub = catalog.publish(spark, sf, "orders", {"orders": ["o_orderpriority", "o_orderstatus"]})
+    pub.frames = {"orders": workload.skewed(pub, "orders", "o_orderpriority", 2.0)}
+    return named(pub, locate.column_index(pub, None))
+
+
+@query("keyword_windows", "select strftime(date_trunc('day', ts), '%Y-%m-%d') as day, lower(event_type) as kw, count(*) as n from events group by 1, 2")
+def keyword_windows(spark, sf):
+    from .streaming.maintain import keyword_counts
+
+    rows = keyword_counts(spark.read.parquet(f"{sf}/events.parquet"), "ts", "event_type")
+    return rows.select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "kw", "n")
+
+
+@query("trees_by_keywords")
+def trees_by_keywords(spark, sf):
+    return workload.w7_keywords(spark, sf, ks=(2, 4, 6), n=20, max_joins=3)
+
+
+@query("prefix_size_workload")
+def prefix_size_workload(spark, sf):
+    return workload.w10_prefix_size(spark, sf, ps=(2, 8, 16))
+
+
+@query("prefix_tuning")
+def prefix_tuning(spark, sf):
+    return locate.tune_prefix(_column(spark, sf, "part"), (2, 4, 6, 8))
