@@ -10,6 +10,7 @@ File: payload ids | keys | repeats | level sizes | level bits | slot fingerprint
 from __future__ import annotations
 
 import io
+import os
 import re
 import struct
 import uuid
@@ -168,15 +169,19 @@ class ShardReader:
 
 
 class MemoEncoder:
-    """Encodes texts with the tokenizers library, asking it once for each word that its byte-level pre-tokeniser cuts.
+    """Encodes texts with the tokenizers library, asking it once for each piece that begins at a space or line break.
 
-    A word's ids don't depend on its surroundings, so they can be kept; a text that holds a special token
-    goes to the library as a whole, and so does every text if the file's pre-tokeniser is another one.
+    The byte-level pre-tokeniser always cuts before a space or line break that is not one of several in a row, so a
+    piece's ids don't depend on its surroundings and can be kept; it also cuts between a letter and a full stop or
+    comma. New pieces go to the library many at a time, as one text; their ids part where a token begins with the space
+    or is the line break. A text with two spaces or line breaks in a row or a special token goes to the library as a
+    whole, and so does every text if the file's pre-tokeniser is another one.
     """
 
-    def __init__(self, path: str, kept: int = 1 << 18):
+    def __init__(self, path: str, kept: int = 1_000_000):
         import json
 
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -184,34 +189,87 @@ class MemoEncoder:
         self.tokenizer.no_padding()
         about = json.loads(self.tokenizer.to_str())
         pre = about["pre_tokenizer"] or {}
-        self.by_word = about["normalizer"] is None and pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space", True)
-        self.special = [t["content"] for t in about["added_tokens"]]
+        self.by_piece = about["normalizer"] is None and pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space", True)
+        special = [t["content"] for t in about["added_tokens"]]
         self.width = 2 if self.tokenizer.get_vocab_size() <= 1 << 16 else 4
+        self.kind = f"<u{self.width}"
         self.memo: dict[str, bytes] = {}
         self.kept = kept
-        if self.by_word:
-            import regex
-
-            # fixed value: the word pattern of byte-level pre-tokenisers
-            self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+").findall
-        self.is_special = re.compile("|".join(map(re.escape, self.special))).search if self.special else lambda _: None
+        self.begins = np.zeros(1 + max(self.tokenizer.get_vocab().values(), default=0), bool)
+        for token, i in self.tokenizer.get_vocab().items():
+            self.begins[i] = token.startswith("\u0120")  # the space's stand-in
+        self.breaks = np.zeros_like(self.begins)
+        self.stops: dict[str, bytes] = {}
+        if self.by_piece:
+            ids = self.tokenizer.encode("\n", add_special_tokens=False).ids
+            self.breaks[ids] = len(ids) == 1
+            self.stops = dict(zip(".,", self.alone([".", ","])))
+        self.special = special
+
+    def whole(self, text: str) -> bool:
+        return "  " in text or "\n\n" in text or any(x in text for x in self.special)
 
     def packed(self, encoding) -> bytes:
-        return np.array(encoding.ids, f"<u{self.width}").tobytes()
+        return np.array(encoding.ids, self.kind).tobytes()
+
+    def alone(self, texts: list[str]) -> list[bytes]:
+        return [self.packed(e) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _learn(self, new: set[str]) -> None:
+        """new: pieces; those that follow a space are given without it."""
+        stems, lines, later, stops = set(), [], [], self.stops
+        for p in new:
+            if p[0] == "\n":
+                lines.append(p[1:])
+            elif p[-1] in stops and p[-2:-1].isalpha():
+                stems.add(p[:-1])
+                later.append(p)
+            else:
+                stems.add(p)
+        memo = self.memo
+        memo.update(self._parted(list(stems.difference(memo)), " ", self.begins))
+        memo.update(("\n" + p, ids) for p, ids in self._parted(lines, "\n", self.breaks))
+        memo.update([(p, memo[p[:-1]] + stops[p[-1]]) for p in later])
+
+    def _parted(self, new: list[str], before: str, begins: np.ndarray) -> Iterator[tuple[str, bytes]]:
+        """Each part and its ids when a space or line break stands before it, which the ids include."""
+        for a in range(0, len(new), 2048):
+            part = new[a : a + 2048]
+            ids = np.array(self.tokenizer.encode_batch_fast([before + before.join(part)], add_special_tokens=False)[0].ids, np.int64)
+            cut = np.flatnonzero(begins[ids])
+            if len(cut) != len(part):  # can't be told apart
+                yield from zip(part, self.alone([before + p for p in part]))
+                continue
+            raw = ids.astype(self.kind).tobytes()
+            cut = (np.append(cut, len(ids)) * self.width).tolist()
+            yield from zip(part, map(raw.__getitem__, map(slice, cut, cut[1:])))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian ids of each text, self.width bytes each."""
-        if not self.by_word:
-            return [self.packed(e) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-        cut = [None if self.is_special(t) else self.words(t) for t in texts]
-        if len(self.memo) > self.kept:
-            self.memo.clear()
-        new = list(set().union(*(c for c in cut if c)).difference(self.memo))
-        for a in range(0, len(new), 4096):
-            part = new[a : a + 4096]
-            self.memo.update(zip(part, map(self.packed, self.tokenizer.encode_batch_fast(part, add_special_tokens=False))))
+        if not self.by_piece:
+            return self.alone(texts)
+        cut = [None if self.whole(t) else t.replace("\n", " \n").split(" ") for t in texts]
+        heads = self.alone([t if c is None else c[0] for t, c in zip(texts, cut)])
+        used = set().union(*(c[1:] for c in cut if c))
+        if len(self.memo) > self.kept:  # what this call needs stays
+            self.memo = {p: self.memo[p] for p in used.intersection(self.memo)}
+        new = used.difference(self.memo)
+        if "" in new:  # a space that ends its text
+            new.discard("")
+            self.memo[""] = self.alone([" "])[0]
+        self._learn(new)
         get = self.memo.__getitem__
-        return [self.packed(self.tokenizer.encode(t, add_special_tokens=False)) if c is None else b"".join(map(get, c)) for t, c in zip(texts, cut)]
+        return [h if c is None or len(c) == 1 else h + b"".join(map(get, c[1:])) for h, c in zip(heads, cut)]
+
+
+_encoders: dict[str, MemoEncoder] = {}
+
+
+def encoder_of(path: str) -> MemoEncoder:
+    """One encoder a worker process, kept between tasks."""
+    if path not in _encoders:
+        _encoders[path] = MemoEncoder(path)
+    return _encoders[path]
 
 
 # ---- the operator
@@ -226,13 +284,13 @@ def write_store(docs: DataFrame, root: str, vocabulary: str, key: str = "doc_id"
     """
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, part, seq, writer = MemoEncoder(vocabulary), TaskContext.get().partitionId(), 0, None
+        encoder, part, seq, writer = encoder_of(vocabulary), TaskContext.get().partitionId(), 0, None
         end = np.array([end_id], f"<u{encoder.width}").tobytes()
 
         def closed() -> pa.RecordBatch:
             return pa.RecordBatch.from_pylist([writer.close() | {"part": part, "seq": seq}], schema=fields)
 
-        for batch in slices(batches):
+        for batch in slices(batches, limit=2 << 20):
             texts = ["" if t is None else t for t in batch.column("text").to_pylist()]
             for k, ids in zip(batch.column("key").to_pylist(), encoder.encode(texts)):
                 if writer is not None and writer.bytes + len(ids) > shard_bytes and writer.bytes:
