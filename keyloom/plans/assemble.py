@@ -35,7 +35,8 @@ def holds(pub: Publication, c: Published, kw: str, match: str = "token", prefix:
 
 
 def holds_any(pub: Publication, columns: list[Published], kw: str, match: str = "token", prefix: str = "") -> Column:
-    return F.coalesce(reduce(lambda a, b: a | b, [F.coalesce(holds(pub, c, kw, match, prefix), F.lit(False)) for c in columns]), F.lit(False))
+    """Whether any of the cells holds the keyword; null instead of false where a cell is null, so filters reach the scan."""
+    return reduce(lambda a, b: a | b, [holds(pub, c, kw, match, prefix) for c in columns])
 
 
 def assignments(tree: JoinTree, places: Places) -> list[dict[str, str]]:
@@ -102,7 +103,7 @@ def tree_frame(pub: Publication, tree: JoinTree, places: Places, match: str = "t
                 if to == t:
                     df = restrict(df, t, kw, on(kw, t)) if restrict else df.where(holds_any(pub, on(kw, t), kw, match))
                 elif t < to and on(kw, t):
-                    df = df.where(~holds_any(pub, on(kw, t), kw, match))
+                    df = df.where(~F.coalesce(holds_any(pub, on(kw, t), kw, match), F.lit(False)))
             frames[t] = df
         first = min(set(way.values()), default=order[0])
         rows = joined(tree, reduced(tree, frames, first) if reduce_first else frames, first)

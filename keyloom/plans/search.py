@@ -229,7 +229,7 @@ def boolean_rows(pub: Publication, table: str, expression) -> DataFrame:
 
     def test(x):
         if isinstance(x, str):
-            return holds_any(pub, pub.of(table), x)
+            return F.coalesce(holds_any(pub, pub.of(table), x), F.lit(False))
         op, *rest = x
         parts = [test(r) for r in rest]
         if op == "not":
