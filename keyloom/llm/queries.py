@@ -30,4 +30,23 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_backoff_automaton": op10_backoff_automaton,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op1_shingle_join": r"""
+with recursive words as (
+    select doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') as w from documents
+), shingles as (
+    select doc_id, unnest(list_distinct(case when len(w) >= 4 then list_transform(range(1, len(w) - 2), lambda i: array_to_string(w[i : i + 3], ' ')) when len(w) > 0 then [array_to_string(w, ' ')] else [] end)) as s from words
+), sizes as (
+    select doc_id, count(*) as n from shingles group by doc_id
+), shared as (
+    select a.doc_id as u, b.doc_id as v, count(*) as c from shingles a join shingles b on a.s = b.s and a.doc_id < b.doc_id group by all
+), links as (
+    select u, v from shared join sizes x on x.doc_id = u join sizes y on y.doc_id = v where 100 * c >= 85 * (x.n + y.n - c)
+), edges as (
+    select u, v from links union all select v, u from links
+), reached as (
+    select doc_id, doc_id as other from documents union select r.doc_id, b.v from reached r join edges b on r.other = b.u
+)
+select d.doc_id, coalesce(s.n, 0) as n_shingles, c.component_id from documents d left join sizes s using (doc_id) join (select doc_id, min(other) as component_id from reached group by doc_id) c using (doc_id)
+""",
+}
