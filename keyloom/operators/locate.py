@@ -20,6 +20,24 @@ def column_index(pub: Publication, how: str | None = "xx64", counts: bool = Fals
     return rows.groupBy(key, "col_id").agg(F.count("*").alias("n_occ")) if counts else rows.select(key, "col_id").distinct()
 
 
+def key_ranges(pub: Publication) -> DataFrame:
+    """(col_id, low, high) of integer columns: what stands for a dense key instead of one entry a value.
+
+    A number inside is a possible place; the rows decide. Publish the other columns with column_index()."""
+    out = None
+    for c in pub.columns:
+        if c.kind in ("int", "bigint", "smallint", "tinyint"):
+            row = pub.frame(c.table).agg(F.min(c.column).cast("long").alias("low"), F.max(c.column).cast("long").alias("high")).select(F.lit(pub.id_of(c.name)).alias("col_id"), "low", "high")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def sparse_part(pub: Publication, index: DataFrame) -> DataFrame:
+    """An index without the columns that key_ranges() covers."""
+    ids = [i for i, c in enumerate(pub.columns) if c.kind in ("int", "bigint", "smallint", "tinyint")]
+    return index.where(~F.col("col_id").isin(ids))
+
+
 def cell_pairs(pub: Publication, how: str = "xx64", tables: list[str] | None = None) -> DataFrame:
     """(h, col_id, rid): a row a cell."""
     out = None

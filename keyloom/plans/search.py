@@ -27,10 +27,11 @@ def parse(words: str | list[str]) -> list[str]:
     return list(dict.fromkeys(p.strip().lower() for p in parts if p.strip()))
 
 
-def find_columns(pub: Publication, keywords: list[str], index: DataFrame | None = None, group_map: DataFrame | None = None, how: str = "xx64", bits: int | None = None, expand=None) -> Places:
+def find_columns(pub: Publication, keywords: list[str], index: DataFrame | None = None, group_map: DataFrame | None = None, how: str = "xx64", bits: int | None = None, expand=None, ranges: DataFrame | None = None) -> Places:
     """Where each keyword may occur: at most one row for each keyword and column reaches the driver.
 
-    The hashes are pushed to the index's scan. A collision only adds a place, which the rows then don't confirm."""
+    The hashes are pushed to the index's scan. A collision only adds a place, which the rows then don't confirm. ranges
+    (see key_ranges()) adds the integer columns whose interval holds a numeric keyword."""
     if not keywords:
         return {}
     index = locate.column_index(pub, how, bits=bits) if index is None else index
@@ -47,6 +48,11 @@ def find_columns(pub: Publication, keywords: list[str], index: DataFrame | None
     for r in rows.distinct().collect():
         for kw in h_of[r["h"]]:
             found[kw].add(r["col_id"])
+    if ranges is not None:
+        for r in ranges.collect():  # a row a column
+            for kw in keywords:
+                if kw.lstrip("-").isdecimal() and r["low"] is not None and r["low"] <= int(kw) <= r["high"]:
+                    found[kw].add(r["col_id"])
     return {kw: [pub.columns[i] for i in sorted(ids)] for kw, ids in found.items()}
 
 
@@ -134,10 +140,11 @@ def row_text(df: DataFrame, keys: dict[str, list[str]] | None = None):
 RESULT = "db string, tree string, n_joins int, row string"
 
 
-def find_rows(pubs: Publication | list[Publication], words: str | list[str], by: str = "column", match: str = "token", cover: str = "nodes", minimal: bool = False, max_joins: int | None = None, max_trees: int | None = 64, limit: int | None = None, keys: dict[str, list[str]] | None = None, p: int = 8, with_path: set[str] = frozenset(), index: DataFrame | None = None) -> DataFrame:
+def find_rows(pubs: Publication | list[Publication], words: str | list[str], by: str = "column", match: str = "token", cover: str = "nodes", minimal: bool = False, max_joins: int | None = None, max_trees: int | None = 64, limit: int | None = None, keys: dict[str, list[str]] | None = None, p: int = 8, with_path: set[str] = frozenset(), index: DataFrame | None = None, without: list[str] = (), count_only: bool = False) -> DataFrame:
     """(db, tree, n_joins, row) for every join tree of every database whose rows hold all words; fewest joins first when limited.
 
-    A word that occurs nowhere gives no rows. Ties are broken by tree and row."""
+    A word that occurs nowhere gives no rows. Ties are broken by tree and row. Rows that hold a word of `without` in any
+    published column of their tables are left out. count_only gives (db, tree, n_joins, n) instead of the rows."""
     keywords = parse(words)
     out = None
     for pub in [pubs] if isinstance(pubs, Publication) else pubs:
@@ -147,11 +154,18 @@ def find_rows(pubs: Publication | list[Publication], words: str | list[str], by:
         how = restriction(pub, by, p, with_path, match)
         for tree in join_trees(pub, places, cover, minimal, max_joins, max_trees):
             rows = tree_frame(pub, tree, places, match, how)
+            for word in without:
+                for t in sorted(tree.nodes):
+                    rows = rows.where(~F.coalesce(holds_any(pub, pub.of(t), word, match, f"{t}__"), F.lit(False)))
+            if count_only:
+                rows = rows.agg(F.count("*").alias("n")).select(F.lit(pub.name).alias("db"), F.lit(tree.signature).alias("tree"), F.lit(tree.joins).alias("n_joins"), "n")
+                out = rows if out is None else out.unionByName(rows)
+                continue
             rows = rows.select(F.lit(pub.name).alias("db"), F.lit(tree.signature).alias("tree"), F.lit(tree.joins).alias("n_joins"), row_text(rows, keys).alias("row"))
             out = rows if out is None else out.unionByName(rows)
     if out is None:
         spark = (pubs if isinstance(pubs, Publication) else pubs[0]).spark
-        return spark.createDataFrame([], RESULT)
+        return spark.createDataFrame([], RESULT.replace("row string", "n long") if count_only else RESULT)
     return by_joins(out, limit) if limit is not None else out
 
 
@@ -242,6 +256,38 @@ def boolean_rows(pub: Publication, table: str, expression) -> DataFrame:
     return pub.frame(table).where(test(expression))
 
 
+def terms(expression) -> list[tuple[list[str], list[str]]]:
+    """Disjunctive normal form of a nested expression: (words that must, words that must not occur) of each term."""
+    if isinstance(expression, str):
+        return [([expression], [])]
+    op, *rest = expression
+    if op == "not":
+        inner = rest[0]
+        if isinstance(inner, str):
+            return [([], [inner])]
+        if inner[0] == "not":
+            return terms(inner[1])
+        return terms(("or" if inner[0] == "and" else "and", *[("not", x) for x in inner[1:]]))
+    if op == "or":
+        return [t for x in rest for t in terms(x)]
+    out: list[tuple[list[str], list[str]]] = [([], [])]
+    for x in rest:
+        out = [(a + c, b + d) for a, b in out for c, d in terms(x)]
+    return out
+
+
+def find_boolean(pub: Publication, expression, **options) -> DataFrame:
+    """find_rows() for a nested ("and" | "or" | "not", ...) expression: one search a term, each row once. Every term needs
+    a word that must occur."""
+    out = None
+    for must, must_not in terms(expression):
+        if not must:
+            raise ValueError("a term of negations only would return everything else")
+        rows = find_rows(pub, [w.lower() for w in must], without=[w.lower() for w in must_not], **options)
+        out = rows if out is None else out.unionByName(rows)
+    return out.distinct()
+
+
 def stem_prefix_rows(pub: Publication, table: str, column: str, word: str, check: bool = True) -> DataFrame:
     """Rows with a token that begins with the word's stem; check keeps only tokens of that very stem."""
     own = stem(F.lit(word))

@@ -13,7 +13,7 @@ from .functions.normalize import hashed
 from .operators import compress, locate, maintain
 from .plans.assemble import tree_frame
 from .plans.graph import SchemaGraph, enumerate_trees
-from .plans.search import boolean_rows, find_columns, find_databases, find_rows, fuzzy, join_trees, matched_tables, synonym_rows, variants
+from .plans.search import boolean_rows, find_boolean, find_columns, find_databases, find_rows, fuzzy, join_trees, matched_tables, row_text, synonym_rows, variants
 from .sources import catalog
 
 QUERIES: dict = {}
@@ -579,6 +579,39 @@ def boolean_query(spark, sf):
     return boolean_rows(pub, "part", ("and", ("or", "small", "red"), ("not", "ring"))).select("p_partkey")
 
 
+NOT_F = "select 0 as n_joins, 'orders=' || o_orderkey as \"row\" from orders where (lower(o_orderpriority) = '1-urgent' and lower(o_orderstatus) <> 'f') or lower(o_orderpriority) = '5-low'"
+
+
+@query("boolean_search", NOT_F)
+def boolean_search(spark, sf):
+    pub = catalog.star(spark, sf)
+    rows = find_boolean(pub, ("or", ("and", "1-urgent", ("not", "f")), "5-low"), max_joins=0, keys=ROW_KEYS)
+    return rows.select("n_joins", "row")
+
+
+@query("search_counts", f"select 0 as n_joins, count(*) as n from ({ONE}) union all select 1, count(*) from ({TWO})")
+def search_counts(spark, sf):
+    return find_rows(catalog.star(spark, sf), "f 1-urgent", max_joins=1, count_only=True).select("n_joins", "n")
+
+
+@query("search_key_ranges", "select 'customer=' || c_custkey as \"row\" from customer where c_custkey = 77 or c_nationkey = 77 union all select 'orders=' || o_orderkey from orders where o_orderkey = 77 or o_custkey = 77")
+def search_key_ranges(spark, sf):
+    pub = catalog.publish(spark, sf, "sales", {"customer": None, "orders": None}, catalog.STAR_KEYS)
+    places = find_columns(pub, ["77"], locate.sparse_part(pub, locate.column_index(pub)), ranges=locate.key_ranges(pub))
+    out = None
+    for tree in join_trees(pub, places, max_joins=0):
+        rows = tree_frame(pub, tree, places)
+        rows = rows.select(row_text(rows, ROW_KEYS).alias("row"))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query("proposed_keys", "select * from (values ('lineitem.l_orderkey=orders.o_orderkey')) as t(fk)")
+def proposed_keys(spark, sf):
+    keys = catalog.proposed_keys(catalog.star(spark, sf), "lineitem", "orders", "o_orderkey")
+    return spark.createDataFrame([(str(k),) for k in keys if k.child_column == "l_orderkey"], "fk string")
+
+
 # ---- measures and workloads
 
 SELECT = f"select kw, count(*) as n from ({cells_sql()}) group by kw"

@@ -2,12 +2,24 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+import tempfile
+import uuid
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .catalog import Published, Publication
 
 
+def scratch(spark: SparkSession, name: str) -> str:
+    """A fresh path in the folder that all executors share (spark.checkpoint.dir), or a temporary one where none is set (tests)."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not root:
+        root = "file://" + tempfile.mkdtemp(prefix="keyloom-")
+        spark.sparkContext.setCheckpointDir(root)
+    return f"{root.rstrip('/')}/keyloom-{name}-{uuid.uuid4().hex}"
+
+
 def write_index(index: DataFrame, path: str, key: str = "h", mode: str = "overwrite", partition: str | None = None) -> None:
     """Range-partitioned and sorted by the key, with Bloom filters on it: a look-up reads a few row groups."""
     out = index.repartitionByRange(key).sortWithinPartitions(key).write.mode(mode).option(f"parquet.bloom.filter.enabled#{key}", "true")

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -14,6 +12,7 @@ from .plans.search import find_columns, find_rows, join_trees, restriction
 from .plans.assemble import tree_frame
 from .sources import catalog
 from .sources.catalog import ForeignKey, Publication
+from .sources.storage import scratch
 
 Rows = list[tuple[str, str, float]]
 
@@ -56,10 +55,10 @@ def w1_index_size(spark: SparkSession, path: str, pubs: list[Publication] | None
         pairs = locate.cell_pairs(pub)
         built = {"column": locate.column_index(pub), "plain": locate.column_index(pub, None), "pairs": pairs, "list": locate.cell_lists(pairs), "bitmap": locate.cell_bitmaps(pairs), "row": locate.row_index(pub)}
         for name, df in built.items():
-            with tempfile.TemporaryDirectory() as tmp:
-                df.write.mode("overwrite").parquet(f"file://{tmp}/index")
-                size = measure.stored_size(spark, f"file://{tmp}/index")
-                out += [(f"{pub.name}/{name}", "rows", spark.read.parquet(f"file://{tmp}/index").count()), (f"{pub.name}/{name}", "bytes", size), (f"{pub.name}/{name}", "bytes_to_base", size / base)]
+            place = scratch(spark, "index")
+            df.write.mode("overwrite").parquet(place)
+            size = measure.stored_size(spark, place)
+            out += [(f"{pub.name}/{name}", "rows", spark.read.parquet(place).count()), (f"{pub.name}/{name}", "bytes", size), (f"{pub.name}/{name}", "bytes_to_base", size / base)]
     return table(spark, out)
 
 
@@ -67,8 +66,8 @@ def w2_publish_time(spark: SparkSession, path: str, pubs: list[Publication] | No
     out: Rows = []
     for pub in pubs or publications(spark, path):
         for name, build in (("column", locate.column_index), ("bitmap", lambda p: locate.cell_bitmaps(locate.cell_pairs(p)))):
-            with tempfile.TemporaryDirectory() as tmp:
-                out += [(f"{pub.name}/{name}", k, v) for k, v in measure.publish_phases(pub, build, f"file://{tmp}/index").items()]
+            place = scratch(spark, "index")
+            out += [(f"{pub.name}/{name}", k, v) for k, v in measure.publish_phases(pub, build, place).items()]
     return table(spark, out)
 
 
@@ -110,9 +109,9 @@ def w4_cold_warm(spark: SparkSession, path: str, n: int = 20) -> DataFrame:
     words = picked(pub, "frequent", n)
     out: Rows = []
     for name, df in (("column", locate.column_index(pub)), ("bitmap", locate.cell_bitmaps(locate.cell_pairs(pub)))):
-        with tempfile.TemporaryDirectory() as tmp:
-            df.write.mode("overwrite").parquet(f"file://{tmp}/index")
-            from .functions.normalize import hashed
+        place = scratch(spark, "index")
+        df.write.mode("overwrite").parquet(place)
+        from .functions.normalize import hashed
 
             look = lambda frame: [frame.where(F.col("h") == hashed(F.lit(w))).count() for w in words]
             cold = measure.timed(lambda: look(spark.read.parquet(f"file://{tmp}/index")))[0]
@@ -246,6 +245,26 @@ def w11_frequent_value(spark: SparkSession, path: str, keyword: str = "1-urgent"
     return table(spark, [(keyword, "cells", cells), (keyword, "columns", columns)])
 
 
+def b8_no_access_path(spark: SparkSession, path: str, n: int = 10) -> DataFrame:
+    """Mean seconds of single-table searches when conditions on columns reach the scan, when they don't, and by cell."""
+    pub = catalog.star(spark, path)
+    words = picked(pub, "rare", n)
+    setting = "spark.sql.parquet.filterPushdown"
+    was = spark.conf.get(setting)
+
+    def mean(by: str) -> float:
+        return sum(measure.timed(lambda: measure.run(find_rows(pub, [w], by=by, max_joins=0)))[0] for w in words) / len(words)
+
+    out: Rows = [("column, pushed", "seconds", mean("column"))]
+    try:
+        spark.conf.set(setting, "false")
+        out.append(("column, scanned", "seconds", mean("column")))
+    finally:
+        spark.conf.set(setting, was)
+    out.append(("cell", "seconds", mean("cell")))
+    return table(spark, out)
+
+
 def chained(links: int, spark: SparkSession, path: str) -> Publication:
     """A longer schema for tests: the nation table again and again, chained by its own key."""
     pub = catalog.publish(spark, path, "chain", {"nation": ["n_name", "n_nationkey"]})
