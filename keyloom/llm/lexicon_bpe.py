@@ -13,7 +13,6 @@ import json
 import os
 import re
 import struct
-import tempfile
 from collections import Counter
 from collections.abc import Iterator
 
@@ -124,13 +123,13 @@ class Lexicon:
 
     @classmethod
     def load(cls, uri: str) -> Lexicon:
-        """Maps the file; one in a store without local paths is first copied beside the worker (its size is bounded)."""
+        """Maps the file into memory; from a store without local paths its bytes are read (their number is bounded)."""
         fs, path = filesystem(uri)
-        if fs.type_name != "local":
-            with fs.open_input_stream(path) as source, tempfile.NamedTemporaryFile(delete=False) as copy:
-                copy.write(source.read())
-            path = copy.name
-        raw = np.memmap(path, np.uint8, "r")
+        if fs.type_name == "local":
+            raw = np.memmap(path, np.uint8, "r")
+        else:
+            with fs.open_input_stream(path) as source:
+                raw = np.frombuffer(source.read(), np.uint8)
         if bytes(raw[:8]) != MAGIC:
             raise ValueError(f"not a lexicon: {uri}")
         sizes, at, parts = raw[8:56].view(np.int64), 56, []
