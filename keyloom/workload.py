@@ -6,10 +6,11 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import measure
+from .functions.normalize import hashed
 from .operators import compress, locate
-from .plans.graph import Counters, SchemaGraph, colours, enumerate_trees
-from .plans.search import find_columns, find_rows, join_trees, restriction
 from .plans.assemble import tree_frame
+from .plans.graph import Counters, SchemaGraph, colours, enumerate_trees
+from .plans.search import Cells, find_columns, find_rows, join_trees, restriction
 from .sources import catalog
 from .sources.catalog import ForeignKey, Publication
 from .sources.storage import scratch
@@ -83,15 +84,11 @@ def w3_query_time(spark: SparkSession, path: str, n: int = 100, by: tuple[str, .
         for way in by:
             how = None
             if way == "cell":
-                from .plans.search import Cells
-
                 how = Cells(pub, cells)
             sums = dict.fromkeys(("lookup_s", "generate_s", "execute_s", "trees"), 0.0)
             for words in queries:
                 t, places = measure.timed(lambda: find_columns(pub, words, index))
                 if way == "cell":  # the postings of the words, too
-                    from .functions.normalize import hashed
-
                     t += measure.timed(lambda: cells.where(F.col("h").isin([r[0] for r in spark.range(1).select(F.explode(F.array(*[hashed(F.lit(w)) for w in words]))).collect()])).agg(F.sum(F.expr("bitmap_count(bitmap)"))).collect())[0]
                 sums["lookup_s"] += t
                 t, frames = measure.timed(lambda: [tree_frame(pub, tree, places, restrict=how) for tree in join_trees(pub, places, max_joins=max_joins)] if all(places.values()) else [])
@@ -111,15 +108,13 @@ def w4_cold_warm(spark: SparkSession, path: str, n: int = 20) -> DataFrame:
     for name, df in (("column", locate.column_index(pub)), ("bitmap", locate.cell_bitmaps(locate.cell_pairs(pub)))):
         place = scratch(spark, "index")
         df.write.mode("overwrite").parquet(place)
-        from .functions.normalize import hashed
-
-            look = lambda frame: [frame.where(F.col("h") == hashed(F.lit(w))).count() for w in words]
-            cold = measure.timed(lambda: look(spark.read.parquet(f"file://{tmp}/index")))[0]
-            kept = spark.read.parquet(f"file://{tmp}/index").persist()
-            kept.count()
-            warm = measure.timed(lambda: look(kept))[0]
-            kept.unpersist()
-            out += [(name, "cold_s", cold / n), (name, "warm_s", warm / n), (name, "increase", cold / warm - 1)]
+        look = lambda frame: [frame.where(F.col("h") == hashed(F.lit(w))).count() for w in words]
+        cold = measure.timed(lambda: look(spark.read.parquet(place)))[0]
+        kept = spark.read.parquet(place).persist()
+        kept.count()
+        warm = measure.timed(lambda: look(kept))[0]
+        kept.unpersist()
+        out += [(name, "cold_s", cold / n), (name, "warm_s", warm / n), (name, "increase", cold / warm - 1)]
     return table(spark, out)
 
 
