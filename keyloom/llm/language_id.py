@@ -13,7 +13,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import column_bytes, documents, remainder, slices
@@ -21,8 +21,8 @@ from .common import column_bytes, documents, remainder, slices
 LENGTH = 256
 WIDTHS = (2, 3, 4)
 FILTERS, EMBED = 8, 8
-#: At most so many labelled texts of each language, those with the least hashes of their ids, and so many windows of each
-#: are used for training.
+#: About so many labelled texts of each language, those with the least hashes (2 * TRAIN_TEXTS on the average at the very most),
+#: and so many windows of each are used for training.
 TRAIN_TEXTS = 300
 TRAIN_WINDOWS = 6
 UNKNOWN = "und"
@@ -99,8 +99,9 @@ class ByteNet:
         rng = np.random.default_rng(seed)
         weights = [self.embed, *self.filters, self.bias, self.out, self.out_bias]
         first, second, step = [np.zeros_like(w) for w in weights], [np.zeros_like(w) for w in weights], 0
-        for _ in range(epochs):
+        for epoch in range(epochs):
             order = rng.permutation(len(x))
+            rate_now = rate / (1 + 2 * epoch)
             for a in range(0, len(x), batch):
                 rows = order[a : a + batch]
                 own, truth = x[rows], y[rows]
@@ -133,21 +134,23 @@ class ByteNet:
                 for w, g, m, v in zip(weights, grads, first, second):
                     m += 0.1 * (g - m)
                     v += 0.001 * (g * g - v)
-                    w -= rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
+                    w -= rate_now * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
         return self
 
 
 def fit(labelled: DataFrame, key: str = "doc_id", text: str = "text", label: str = "lang", per_label: int = TRAIN_TEXTS) -> ByteNet | None:
-    """A network trained on at most per_label texts of each label; None if there is nothing to learn from."""
+    """A network trained on about per_label texts of each label; None if there is nothing to learn from."""
     rows = labelled.where(F.col(label).isNotNull() & F.col(text).isNotNull())
-    order = Window.partitionBy("label").orderBy("hash", "key")
-    ids = rows.select(F.col(label).alias("label"), F.col(key).alias("key"), F.xxhash64(F.col(key)).alias("hash"))
-    ids = ids.withColumn("place", F.row_number().over(order)).where(F.col("place") <= per_label).select("key", "label")
-    picked = rows.select(F.col(key).alias("key"), F.col(label).alias("label"), F.col(text).alias("text"))
+    share = F.shiftrightunsigned(F.xxhash64(F.col(key), F.col(text)), 11).cast("double") / F.lit(float(1 << 53))
+    size = rows.groupBy(F.col(label).alias("label")).count().collect()  # a row a language
+    if not size:
+        return None
+    # about per_label texts of each label fall below this share of the hash range
+    below = F.create_map(*[F.lit(x) for r in size for x in (r["label"], per_label / r["count"])])
+    picked = rows.where(share < below[F.col(label)]).limit(2 * per_label * len(size)).select(F.col(key).alias("key"), F.col(label).alias("label"), F.col(text).alias("text"))
     gap = F.greatest(F.length("text") - LENGTH, F.lit(0)) / (TRAIN_WINDOWS - 1)  # windows are spread evenly over the whole text
     spread = F.array_distinct(F.transform(F.sequence(F.lit(0), F.lit(TRAIN_WINDOWS - 1)), lambda i: (1 + i * gap).cast("int")))
-    sample = picked.join(F.broadcast(ids), ["key", "label"], "left_semi")
-    sample = sample.select("label", "key", F.explode(F.transform(spread, lambda at: F.col("text").substr(at, F.lit(LENGTH)))).alias("text")).toArrow().sort_by([("label", "ascending"), ("key", "ascending"), ("text", "ascending")])
+    sample = picked.select("label", "key", F.explode(F.transform(spread, lambda at: F.col("text").substr(at, F.lit(LENGTH)))).alias("text")).toArrow().sort_by([("label", "ascending"), ("key", "ascending"), ("text", "ascending")])
     labels = sorted(set(sample.column("label").to_pylist()))
     if not labels:
         return None
