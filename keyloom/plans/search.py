@@ -140,20 +140,23 @@ def row_text(df: DataFrame, keys: dict[str, list[str]] | None = None):
 RESULT = "db string, tree string, n_joins int, row string"
 
 
-def find_rows(pubs: Publication | list[Publication], words: str | list[str], by: str = "column", match: str = "token", cover: str = "nodes", minimal: bool = False, max_joins: int | None = None, max_trees: int | None = 64, limit: int | None = None, keys: dict[str, list[str]] | None = None, p: int = 8, with_path: set[str] = frozenset(), index: DataFrame | None = None, without: list[str] = (), count_only: bool = False) -> DataFrame:
+def find_rows(pubs: Publication | list[Publication], words: str | list[str], by: str = "column", match: str = "token", cover: str = "nodes", minimal: bool = False, max_joins: int | None = None, max_trees: int | None = 64, limit: int | None = None, keys: dict[str, list[str]] | None = None, p: int = 8, with_path: set[str] = frozenset(), index: DataFrame | None = None, without: list[str] = (), count_only: bool = False, places: Places | None = None) -> DataFrame:
     """(db, tree, n_joins, row) for every join tree of every database whose rows hold all words; fewest joins first when limited.
 
     A word that occurs nowhere gives no rows. Ties are broken by tree and row. Rows that hold a word of `without` in any
-    published column of their tables are left out. count_only gives (db, tree, n_joins, n) instead of the rows."""
+    published column of their tables are left out; places spares the look-up. count_only gives (db, tree, n_joins, n) instead of the rows."""
     keywords = parse(words)
     out = None
     for pub in [pubs] if isinstance(pubs, Publication) else pubs:
-        places = substring_places(pub, keywords) if match == "substring" else find_columns(pub, keywords, index)
-        if not keywords or not all(places.values()):
+        if match == "substring":
+            found = substring_places(pub, keywords)
+        else:
+            found = find_columns(pub, keywords, index) if places is None else places
+        if not keywords or not all(found.values()):
             continue
         how = restriction(pub, by, p, with_path, match)
-        for tree in join_trees(pub, places, cover, minimal, max_joins, max_trees):
-            rows = tree_frame(pub, tree, places, match, how)
+        for tree in join_trees(pub, found, cover, minimal, max_joins, max_trees):
+            rows = tree_frame(pub, tree, found, match, how)
             for word in without:
                 for t in sorted(tree.nodes):
                     rows = rows.where(~F.coalesce(holds_any(pub, pub.of(t), word, match, f"{t}__"), F.lit(False)))
