@@ -12,6 +12,8 @@ from ..functions.normalize import canonical, title_of, tokens
 
 #: Row ids: number of the file in the pinned list, then the row's place in it, from 1 on (so bitmap buckets stay full).
 ROWS_PER_FILE = 1 << 40
+#: The numbers of so many files are written into the plan; those of more are joined.
+FILES_IN_PLAN = 500
 
 
 @dataclass(frozen=True)
@@ -97,6 +99,11 @@ class Publication:
         """The table with _rid: stable as long as its files are; see fingerprint()."""
         df = self.frame(table)
         files = sorted(f.rsplit("/", 1)[-1] for f in df.inputFiles())
+        if len(files) > FILES_IN_PLAN:
+            names = df.columns
+            known = self.spark.createDataFrame(list(enumerate(files)), "_number long, _file string")
+            rows = df.select("*", F.col("_metadata.file_name").alias("_file"), F.col("_metadata.row_index").alias("_row")).join(known, "_file")
+            return rows.select(*names, (F.col("_number") * ROWS_PER_FILE + F.col("_row") + 1).alias("_rid"))
         number = F.create_map(*[x for i, f in enumerate(files) for x in (F.lit(f), F.lit(i).cast("long"))])
         return df.withColumn("_rid", number[F.col("_metadata.file_name")] * ROWS_PER_FILE + F.col("_metadata.row_index") + 1)
 

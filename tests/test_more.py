@@ -98,3 +98,11 @@ def test_access_paths(spark, small, tmp_path):
     assert storage.overlap_of_files(spark.read.parquet(f"file://{tmp_path}/sorted"), "value").first()["share"] == 0
     storage.rowid_copy(pub, "part", f"file://{tmp_path}/copy")
     assert spark.read.parquet(f"file://{tmp_path}/copy").select("_rid").distinct().count() == pub.frame("part").count()
+
+
+def test_row_ids_of_many_files(spark, small, monkeypatch):
+    pub = catalog.star(spark, small, "star_str")
+    few = pairs(pub.with_row_ids("nation").select("n_nationkey", "_rid"))
+    monkeypatch.setattr(catalog, "FILES_IN_PLAN", 0)
+    assert pairs(pub.with_row_ids("nation").select("n_nationkey", "_rid")) == few
+    assert len({r for _, r in few}) == 25
