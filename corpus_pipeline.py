@@ -13,15 +13,10 @@ from keyloom.llm.private_spans import private_columns
 from keyloom.llm.shingle_join import one_of_each
 
 
-def _rows(docs: DataFrame) -> DataFrame:
-    """Each document as one struct beside its text, so that no column's name can meet an operator's."""
-    return docs.select(F.struct("*").alias("row"), F.col("text"))
-
-
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose text has a language; a missing label is filled in. Null texts and texts without a letter go."""
-    found = predicted(_rows(docs), fit(docs), keep=("row",)).where(F.col("lang_pred") != UNKNOWN)
-    return found.select(*[F.coalesce("row.lang", "lang_pred").alias(c) if c == "lang" else F.col(f"row.`{c}`").alias(c) for c in docs.columns])
+    found = predicted(docs, fit(docs), keep=tuple(docs.columns), flat=False).where(F.col("lang_pred") != UNKNOWN)
+    return found.select(*[F.coalesce("kept.lang", "lang_pred").alias(c) if c == "lang" else F.col(f"kept.`{c}`").alias(c) for c in docs.columns])
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -31,15 +26,15 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold no passage of the benchmark."""
-    found = mark_leaks(_rows(docs), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), keep=("row",))
-    return found.where("n_leaks = 0").select("row.*")
+    found = mark_leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), keep=tuple(docs.columns), flat=False)
+    return found.where("n_leaks = 0").select("kept.*")
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, each span of personal data replaced by its kind."""
-    found = private_columns(_rows(docs), keep=("row",))
+    found = private_columns(docs, keep=tuple(docs.columns), flat=False)
     new = {"text": F.col("redacted"), "n_chars": F.length("redacted").cast("long")}
-    return found.select(*[new.get(c, F.col(f"row.`{c}`")).alias(c) for c in docs.columns])
+    return found.select(*[new.get(c, F.col(f"kept.`{c}`")).alias(c) for c in docs.columns])
 
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

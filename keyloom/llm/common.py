@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -59,16 +61,51 @@ def filesystem(uri: str):
     return fs.FileSystem.from_uri(uri)
 
 
-def slices(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
-    """Cut Arrow batches into runs of rows of at most about limit bytes of text; one longer text makes a run of its own."""
+_cache: dict[str, object] = {}
+
+
+def cached(name: str, make):
+    """Something that a worker process keeps between tasks of one operator; any other operator's tasks drop it."""
+    if name not in _cache:
+        _cache.clear()
+        _cache[name] = make()
+    return _cache[name]
+
+
+def _trim() -> None:
+    """Give freed memory back to the system, where the C library can."""
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def kept_and_text(docs: DataFrame, keep, text: str) -> tuple[DataFrame, str, str | None]:
+    """(the kept columns as one struct and the text, the struct's type, the text's name if it travels inside the struct).
+
+    Within a struct no column's name can meet an operator's, and a text that is kept is sent to the workers once."""
+    kept = F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept")
+    inside = text if text in keep else None
+    source = docs.select(kept) if inside else docs.select(kept, F.col(f"`{text}`").alias("text"))
+    return source, source.schema["kept"].dataType.simpleString(), inside
+
+
+def slices(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = SLICE_BYTES, caching: bool = False, inside: str | None = None) -> Iterator[pa.RecordBatch]:
+    """Cut Arrow batches into runs of rows of at most about limit bytes of text; one longer text makes a run of its own.
+
+    inside: the field of the struct `kept` that becomes the column `text`, without a copy."""
+    if not caching and _cache:
+        _cache.clear()
+        _trim()
     for batch in batches:
         if not batch.num_rows:
             continue
+        if inside is not None:
+            batch = batch.append_column("text", pc.struct_field(batch.column("kept"), [batch.column("kept").type.get_field_index(inside)]))
         size = np.asarray(pc.fill_null(pc.binary_length(batch.column(text)), 0)).astype(np.int64)
         part = np.cumsum(size) // limit
         cuts = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), batch.num_rows]
         for a, b in zip(cuts, cuts[1:]):
             yield batch.slice(a, b - a)
+    _trim()
 
 
 def column_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -97,7 +134,7 @@ _inverse = np.ones(1, U64)
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     global _powers, _inverse
     if len(_powers) < n:
-        n = max(n, 2 * SLICE_BYTES)
+        n = max(n, SLICE_BYTES + SLICE_BYTES // 4)
         with np.errstate(over="ignore"):
             _powers = np.cumprod(np.concatenate([np.ones(1, U64), np.full(n - 1, STEP)]), dtype=U64)
             _inverse = np.cumprod(np.concatenate([np.ones(1, U64), np.full(n - 1, U64(pow(int(STEP), -1, 1 << 64)))]), dtype=U64)

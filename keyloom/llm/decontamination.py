@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, HashTable, documents, mix, slices
+from .common import U64, HashTable, documents, kept_and_text, mix, slices
 
 Q = 10
 BUDGET = 0.08
@@ -197,22 +197,25 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text:
     return out
 
 
-def mark_leaks(docs: DataFrame, benchmark: DataFrame, keep: tuple[str, ...], text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
-    """The kept columns and n_leaks, the number of items of which a window occurs in the row's text. No row is moved."""
-    now = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept"), F.col(text).alias("text"), F.lit(0).cast("long").alias("n_leaks"))
-    kind = now.schema["kept"].dataType.simpleString()
+def mark_leaks(docs: DataFrame, benchmark: DataFrame, keep: tuple[str, ...], text: str = "text", item: str = "item_id", item_text: str = "text", flat: bool = True) -> DataFrame:
+    """The kept columns (flat=False: as one struct, kept) and n_leaks, the number of items of which a window occurs in the
+    row's text. No row is moved."""
+    source, kind, inside = kept_and_text(docs, keep, text)
+    more = "" if inside else ", text string"
+    now = source.withColumn("n_leaks", F.lit(0).cast("long"))
     for part in _parts(benchmark, item, item_text):
         shared = docs.sparkSession.sparkContext.broadcast(part)
 
         def task(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             patterns = Patterns(*shared.value)
-            for batch in slices(batches):
+            for batch in slices(batches, inside=inside):
                 hits = leaks_in([t or "" for t in batch.column("text").to_pylist()], patterns)
-                n = np.asarray(batch.column("n_leaks")) + np.array([len(h) for h in hits])
-                yield pa.RecordBatch.from_arrays([batch.column("kept"), batch.column("text"), pa.array(n)], ["kept", "text", "n_leaks"])
+                n = pa.array(np.asarray(batch.column("n_leaks")) + np.array([len(h) for h in hits]))
+                sent = ["kept"] if inside else ["kept", "text"]
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in sent), n], [*sent, "n_leaks"])
 
-        now = now.mapInArrow(task, f"kept {kind}, text string, n_leaks long")
-    return now.select("kept.*", "n_leaks")
+        now = now.select(*(["kept"] if inside else ["kept", "text"]), "n_leaks").mapInArrow(task, f"kept {kind}{more}, n_leaks long")
+    return now.select("kept.*" if flat else "kept", "n_leaks")
 
 
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

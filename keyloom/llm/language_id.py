@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import column_bytes, documents, remainder, slices
+from .common import column_bytes, documents, kept_and_text, remainder, slices
 
 LENGTH = 256
 WIDTHS = (2, 3, 4)
@@ -160,16 +160,17 @@ def fit(labelled: DataFrame, key: str = "doc_id", text: str = "text", label: str
     return ByteNet.fresh(labels).train(x, y) if len(x) else None
 
 
-def predicted(docs: DataFrame, net: ByteNet | None, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The kept columns, lang_pred and score: the label with the highest mean probability over all windows, and that mean.
+def predicted(docs: DataFrame, net: ByteNet | None, text: str = "text", keep: tuple[str, ...] = ("doc_id",), flat: bool = True) -> DataFrame:
+    """The kept columns (flat=False: as one struct, kept), lang_pred and score: the label with the highest mean probability
+    over all windows, and that mean.
 
     A text that is null or has no letter, and any text where nothing was learned, is `und` with score 0."""
-    source = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept"), F.col(text).alias("text"))
+    source, kept, inside = kept_and_text(docs, keep, text)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if net is not None:
             net.tables()
-        for batch in slices(batches, limit=1 << 20):
+        for batch in slices(batches, inside=inside):
             column = batch.column("text")
             letters = np.array([bool(t and has_letter(t)) for t in column.to_pylist()])
             best, score = np.full(len(letters), -1), np.zeros(len(letters))
@@ -182,8 +183,7 @@ def predicted(docs: DataFrame, net: ByteNet | None, text: str = "text", keep: tu
                 best[full], score[full] = mean.argmax(1), mean.max(1)
             yield pa.RecordBatch.from_arrays([batch.column("kept"), pa.array([UNKNOWN if b < 0 else net.labels[b] for b in best], pa.string()), pa.array(np.clip(score, 0, 1).astype(np.float64))], ["kept", "lang_pred", "score"])
 
-    kept = source.schema["kept"].dataType.simpleString()
-    return source.mapInArrow(task, f"kept {kept}, lang_pred string, score double").select("kept.*", "lang_pred", "score")
+    return source.mapInArrow(task, f"kept {kept}, lang_pred string, score double").select("kept.*" if flat else "kept", "lang_pred", "score")
 
 
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, HashTable, documents, filesystem, mix, slices, workspace, written
+from .common import U64, HashTable, cached, documents, filesystem, mix, slices, workspace, written
 
 #: A word is frequent if at least one of 2^18 words is this word; there can't be more than 2^18 such words.
 FREQUENT = 1.0 / (1 << 18)
@@ -394,15 +394,9 @@ class LexiconBpe:
         return b" ".join(self.token[i] for i in ids).decode()
 
 
-_workers: dict[tuple[str, str], LexiconBpe] = {}
-
-
 def worker_of(lexicon: str, vocabulary: str) -> LexiconBpe:
     """One encoder a worker process for the lexicon in use, kept between tasks."""
-    if (lexicon, vocabulary) not in _workers:
-        _workers.clear()
-        _workers[lexicon, vocabulary] = LexiconBpe(Lexicon.load(lexicon), vocabulary)
-    return _workers[lexicon, vocabulary]
+    return cached(f"lexicon {lexicon} {vocabulary}", lambda: LexiconBpe(Lexicon.load(lexicon), vocabulary))
 
 
 def compile_lexicon(docs: DataFrame, vocabulary: str, text: str = "text", share: float = FREQUENT) -> str:
@@ -424,7 +418,7 @@ def encode_columns(docs: DataFrame, vocabulary: str, lexicon: str, text: str = "
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = worker_of(lexicon, vocabulary)
-        for batch in slices(batches):
+        for batch in slices(batches, limit=2 << 20, caching=True):
             done = bpe.encode(["" if t is None else t for t in batch.column("text").to_pylist()])
             columns = [batch.column("kept"), pa.array([len(i) // 4 for i, _ in done], pa.int64()), pa.array([hashlib.sha256(i).hexdigest() for i, _ in done], pa.string()), pa.array([hashlib.sha256(d).hexdigest() for _, d in done], pa.string())]
             if ids:

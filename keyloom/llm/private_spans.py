@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, slices
+from .common import documents, kept_and_text, slices
 
 BASE = ("email", "ip", "card", "phone")
 KINDS = (*BASE, "secret")
@@ -321,13 +321,13 @@ def joined(spans: list[tuple[str, int, int]]) -> str:
     return ",".join(f"{k}:{a}:{b}" for k, a, b in spans)
 
 
-def private_columns(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The kept columns and n_email, n_ip, n_card, n_phone (base spans), base_sha256, spans, redacted of each row."""
+def private_columns(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",), flat: bool = True) -> DataFrame:
+    """The kept columns (flat=False: as one struct, kept) and n_email, n_ip, n_card, n_phone (base spans), base_sha256, spans, redacted of each row."""
     field = trained()
-    source = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept"), F.col(text).alias("text"))
+    source, kept, inside = kept_and_text(docs, keep, text)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
+        for batch in slices(batches, inside=inside):
             rows: list[list] = [[] for _ in range(7)]
             for t in batch.column("text").to_pylist():
                 base, spans = find_spans(t, field)
@@ -338,9 +338,8 @@ def private_columns(docs: DataFrame, text: str = "text", keep: tuple[str, ...] =
             yield pa.RecordBatch.from_arrays([batch.column("kept"), *(pa.array(r, k) for r, k in zip(rows, kinds))], ["kept", *names])
 
     names = ["n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "redacted"]
-    kept = source.schema["kept"].dataType.simpleString()
     out = source.mapInArrow(task, f"kept {kept}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, redacted string")
-    return out.select("kept.*", *names)
+    return out.select("kept.*" if flat else "kept", *names)
 
 
 def op8_private_spans(spark: SparkSession, sf_dir: str) -> DataFrame:

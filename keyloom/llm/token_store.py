@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import U64, documents, filesystem, mix, slices, workspace, written
+from .common import U64, cached, documents, filesystem, mix, slices, workspace, written
 
 MAGIC = b"KLTOKEN1"
 FOOTER = struct.Struct("<8s7Q")
@@ -262,14 +262,9 @@ class MemoEncoder:
         return [h if c is None or len(c) == 1 else h + b"".join(map(get, c[1:])) for h, c in zip(heads, cut)]
 
 
-_encoders: dict[str, MemoEncoder] = {}
-
-
 def encoder_of(path: str) -> MemoEncoder:
     """One encoder a worker process, kept between tasks."""
-    if path not in _encoders:
-        _encoders[path] = MemoEncoder(path)
-    return _encoders[path]
+    return cached(f"encoder {path}", lambda: MemoEncoder(path))
 
 
 # ---- the operator
@@ -290,7 +285,7 @@ def write_store(docs: DataFrame, root: str, vocabulary: str, key: str = "doc_id"
         def closed() -> pa.RecordBatch:
             return pa.RecordBatch.from_pylist([writer.close() | {"part": part, "seq": seq}], schema=fields)
 
-        for batch in slices(batches, limit=2 << 20):
+        for batch in slices(batches, limit=2 << 20, caching=True):
             texts = ["" if t is None else t for t in batch.column("text").to_pylist()]
             for k, ids in zip(batch.column("key").to_pylist(), encoder.encode(texts)):
                 if writer is not None and writer.bytes + len(ids) > shard_bytes and writer.bytes:
