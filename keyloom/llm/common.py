@@ -73,7 +73,8 @@ def cached(name: str, make):
 
 
 def _trim() -> None:
-    """Give freed memory back to the system, where the C library can."""
+    """Give freed memory back to the system, where the libraries can."""
+    pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):
         ctypes.CDLL(None).malloc_trim(0)
 
@@ -105,7 +106,8 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = S
         cuts = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), batch.num_rows]
         for a, b in zip(cuts, cuts[1:]):
             yield batch.slice(a, b - a)
-    _trim()
+        del batch
+        _trim()
 
 
 def column_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
