@@ -3,10 +3,12 @@
 States are n-gram histories, arcs carry log10 probabilities of the n-grams that were kept, and a failure arc leads
 from each state to the history one word shorter with a backoff weight. A text is scored in one pass from left to
 right: the current state is the longest history that is a state. The lowest order, add-0.1 unigrams, covers every
-word of the training texts. Thresholds are shares of all training tokens, so what is broadcast has a fixed bound.
+word of the training texts. fit_tables() and score_tables() keep every n-gram over a fixed count in partitioned tables,
+which grow with the input, and join the texts' n-grams with them. fit() and score() are the automaton itself for models
+that fit into one worker: their thresholds are shares of all training tokens, so what is broadcast has a fixed bound.
 
 Words that are frequent (share >= 2^-20) are known to every worker; the others leave the workers as hashes and meet
-their counts in a join. Words are told apart by 64-bit hashes throughout.
+their counts in a join. Words and n-grams are told apart by 64-bit hashes throughout.
 """
 
 from __future__ import annotations
@@ -17,15 +19,22 @@ from dataclasses import dataclass, field
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import U64, HashTable, documents, remainder, slices, word_hashes, written
+from .common import STEP, U64, HashTable, documents, mix, remainder, slices, word_hashes, written
 
 ADD = 0.1
 DISCOUNT = 0.5
 #: A fixed value no word's hash takes in practice: the token that ends each text.
 END = U64(0x5851F42D4C957F2D)
+#: The whole model keeps an n-gram that occurs so often, on any input.
+LEAST = 2
+#: Tokens of the training texts for each part of the n-gram tables.
+PART = 2_000_000
+#: Bounds of what workers hold to spare the join work; no result depends on them.
+HELD_GRAMS = 1 << 20
+SIEVE_BITS = 1 << 27
 
 
 @dataclass(frozen=True)
@@ -298,9 +307,294 @@ def score(docs: DataFrame, model: Automaton, counts: DataFrame, key: str = "doc_
     return joined.select(F.col("key").alias(key), "n_tokens", (F.col("n_known") + F.coalesce("found", F.lit(0))).alias("n_known"), (F.col("base") + more).alias("base_score"), (F.col("log") + more).alias("score"))
 
 
+# ---- the whole model, in partitioned tables
+
+
+@dataclass
+class Tables:
+    """Every n-gram that occurs LEAST times, however large the input is.
+
+    The scores telescope: a text's is the sum of its words' log10 unigram and backoff weights, and of `value` for each
+    bigram and trigram that was kept, which swaps what the shorter history gave for the n-gram's own probability and
+    weight. So each order is looked up by one key and no state crosses a join. words, counts and weights are of the
+    frequent words only, whose number in an n-gram is their position; any other word's is its hash, made negative."""
+
+    words: np.ndarray
+    counts: np.ndarray
+    weights: np.ndarray
+    total: int
+    distinct: int
+    rare: DataFrame  # h, n, weight
+    values: DataFrame  # code, n, value
+
+    @property
+    def scale(self) -> float:
+        return self.total + ADD * (self.distinct + 1)
+
+
+def gram_codes(grams: np.ndarray) -> np.ndarray:
+    """A 64-bit hash of each row of numbers."""
+    with np.errstate(over="ignore"):
+        out = np.full(len(grams), U64(grams.shape[1]), U64)
+        for k in range(grams.shape[1]):
+            out = mix(out * STEP + grams[:, k].view(U64))
+    return out.view(np.int64)
+
+
+def numbered(h: np.ndarray, table: HashTable) -> np.ndarray:
+    at = table.find(h)
+    return np.where(at >= 0, at, (h | U64(1 << 63)).view(np.int64))
+
+
+def grams_of(numbers: np.ndarray, start: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray]:
+    """(n-grams that lie in one text, the place of each one's last token)."""
+    last = np.zeros(len(numbers), bool)
+    last[start[1:] - 1] = True
+    n = max(0, len(numbers) - order + 1)
+    good = np.ones(n, bool)
+    for k in range(order - 1):
+        good &= ~last[k : k + n]
+    at = np.flatnonzero(good)
+    return np.stack([numbers[at + k] for k in range(order)], 1), at + order - 1
+
+
+def planes(column: np.ndarray) -> bytes:
+    """Eight-byte numbers, byte by byte, which compresses what many of them have in common."""
+    return np.ascontiguousarray(column).view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def from_planes(data: bytes, kind: type = np.int64) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(8, -1).T).view(kind).reshape(-1)
+
+
+def dealt(code: np.ndarray, parts: int, then: np.ndarray, columns: list[np.ndarray]) -> pa.RecordBatch:
+    """A row a part that these codes fall into: part and the columns' planes, ordered by `then`."""
+    part = (code.view(U64) >> U64(32)).astype(np.int64) % parts
+    order = np.lexsort((then, part))
+    own, first = np.unique(part[order], return_index=True)
+    cuts = [*first.tolist(), len(order)]
+    data = [pa.array([planes(c[order[a:b]]) for a, b in zip(cuts, cuts[1:])], pa.binary()) for c in columns]
+    return pa.RecordBatch.from_arrays([pa.array(own), *data], ["part", *(f"c{k}" for k in range(len(columns)))])
+
+
+def joined_planes(table: pa.Table, k: int) -> np.ndarray:
+    return np.concatenate([from_planes(x) for x in table.column(f"c{k}").to_pylist()])
+
+
+def parts_for(total: int) -> int:
+    return max(1, -(-total // PART))
+
+
+def sieve(codes: DataFrame) -> np.ndarray:
+    """A filter of a fixed size over the codes; it only spares work."""
+    slot = F.pmod("code", F.lit(SIEVE_BITS)) + 1
+    rows = codes.groupBy(F.call_function("bitmap_bucket_number", slot).alias("bucket")).agg(F.call_function("bitmap_construct_agg", F.call_function("bitmap_bit_position", slot)).alias("bits")).toArrow()
+    out = np.zeros((SIEVE_BITS // 32768, 4096), np.uint8)
+    for bucket, bits in zip(rows.column("bucket").to_pylist(), rows.column("bits")):
+        out[bucket - 1] = np.frombuffer(bits.as_py(), np.uint8)
+    return out.reshape(-1)
+
+
+def passes(bits: np.ndarray, code: np.ndarray) -> np.ndarray:
+    slot = code & (SIEVE_BITS - 1)
+    return (bits[slot >> 3] >> (slot & 7).astype(np.uint8) & 1).astype(bool)
+
+
+def kept_grams(train: DataFrame, words: np.ndarray, order: int, total: int, text: str = "text", pairs: np.ndarray | None = None) -> DataFrame:
+    """code, the n-gram (v, w: a bigram's numbers; uv, vw: the codes of a trigram's bigrams) and n, of those that occur LEAST times.
+
+    pairs: a sieve of the kept bigrams; a trigram can't be kept unless both of its bigrams are."""
+    spark, parts = train.sparkSession, parts_for(total)
+    shared, sifted = spark.sparkContext.broadcast(words), None if pairs is None else spark.sparkContext.broadcast(pairs)
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table, held, size = HashTable(shared.value), [], 0
+
+        def flushed() -> pa.RecordBatch:
+            grams = np.concatenate(held)
+            held.clear()
+            code, first, n = np.unique(gram_codes(grams), return_index=True, return_counts=True)
+            grams = grams[first]
+            return dealt(code, parts, grams[:, 0], [*grams.T, n.astype(np.int64)])
+
+        for batch in slices(batches):
+            h, start = token_hashes(batch.column("text"))
+            grams = grams_of(numbered(h, table), start, order)[0]
+            if sifted is not None:
+                grams = grams[passes(sifted.value, gram_codes(grams[:, :2]))]
+                grams = grams[passes(sifted.value, gram_codes(grams[:, 1:]))]
+            if len(grams):
+                held.append(grams)
+                size += len(grams)
+            if size > 3_000_000:
+                yield flushed()
+                size = 0
+        if held:
+            yield flushed()
+
+    names = ("v", "w") if order == 2 else ("uv", "vw")
+
+    def summed(table: pa.Table) -> pa.Table:
+        grams = np.stack([joined_planes(table, k) for k in range(order)], 1)
+        code, first, where = np.unique(gram_codes(grams), return_index=True, return_inverse=True)
+        n = np.bincount(where, joined_planes(table, order), len(code)).astype(np.int64)
+        keep = n >= LEAST
+        grams = grams[first[keep]]
+        left, right = grams.T if order == 2 else (gram_codes(grams[:, :2]), gram_codes(grams[:, 1:]))
+        return pa.table({"code": code[keep], names[0]: left, names[1]: right, "n": n[keep]})
+
+    dealt_out = train.select(F.col(text).alias("text")).mapInArrow(task, "part long, " + ", ".join(f"c{k} binary" for k in range(order + 1)))
+    return written(dealt_out.groupBy("part").applyInArrow(summed, f"code long, {names[0]} long, {names[1]} long, n long"), f"grams{order}")
+
+
+def _attached(rows: DataFrame, by: str, table: DataFrame, x: str) -> DataFrame:
+    """rows with what the table has for their word: frequent ones are few and are broadcast, so none is a hot key; others are joined."""
+    some = rows.where(F.col(by) >= 0).join(F.broadcast(table.where(F.col(x) >= 0)), F.col(by) == F.col(x), "left")
+    return some.unionByName(rows.where(F.col(by) < 0).join(table.where(F.col(x) < 0), F.col(by) == F.col(x), "left")).drop(x)
+
+
+def fit_tables(train: DataFrame, counts: DataFrame, text: str = "text", share: float = Shares.word) -> Tables:
+    """The model of all n-grams that occur LEAST times in the training texts; counts is count_tokens() of them."""
+    spark = train.sparkSession
+    row = counts.agg(F.sum("n"), F.count("n")).first()
+    total, distinct = int(row[0] or 0), int(row[1] or 0)
+    least = max(1.0, total * share)
+    held = counts.where(F.col("n") >= least).toArrow()  # at most 1 / share rows
+    words, n = held.column("h").to_numpy().view(U64), held.column("n").to_numpy()
+    order = np.argsort(words)
+    words, n = words[order], n[order]
+    scale = total + ADD * (distinct + 1)
+    negative = F.col("h").bitwiseOR(F.lit(-(1 << 63)))
+    few = spark.createDataFrame(pa.table({"x": np.arange(len(words)), "c": n.astype(np.int64)}))
+    each = few.unionByName(counts.where(F.col("n") < least).select(negative.alias("x"), F.col("n").alias("c")))
+
+    two = kept_grams(train, words, 2, total, text)
+    rows = _attached(two, "v", each.withColumnsRenamed({"x": "x1", "c": "cv"}), "x1")
+    rows = _attached(rows, "w", each.withColumnsRenamed({"x": "x2", "c": "cw"}), "x2")
+    rows = written(rows.select("code", "v", "n", ((F.col("n") - DISCOUNT) / F.col("cv")).alias("p"), ((F.col("cw") + ADD) / scale).alias("p1")), "bigrams")
+    weight = F.log10(F.greatest((1 - F.sum("p")) / (1 - F.sum("p1")), F.lit(1e-12)))
+    weights = written(rows.groupBy(F.col("v").alias("x")).agg(weight.alias("weight")), "weights")
+
+    three = kept_grams(train, words, 3, total, text, sieve(two.select("code")))
+    three = three.join(rows.select(F.col("code").alias("vw"), F.col("p").alias("lower")), "vw").join(rows.select(F.col("code").alias("uv"), F.col("n").alias("c")), "uv")
+    own = F.sum((F.col("n") - DISCOUNT) / F.col("c")).over(Window.partitionBy("uv"))
+    under = F.sum("lower").over(Window.partitionBy("uv"))
+    three = three.withColumn("weight", F.log10(F.greatest((1 - own) / (1 - under), F.lit(1e-12))))
+    three = written(three.select("code", "uv", "n", "weight", (F.log10((F.col("n") - DISCOUNT) / F.col("c")) - F.log10("lower") - F.col("weight")).alias("value")), "trigrams")
+    after = three.groupBy(F.col("uv").alias("code")).agg(F.max("weight").alias("after"))
+    rows = _attached(rows, "v", weights, "x").join(after, "code", "left")
+    rows = rows.select("code", "n", (F.log10("p") - F.log10("p1") - F.col("weight") + F.coalesce("after", F.lit(0.0))).alias("value"))
+    values = written(rows.unionByName(three.select("code", "n", "value")), "values")
+
+    first = weights.where("x >= 0").toArrow()
+    own_weights = np.zeros(len(words))
+    own_weights[first.column("x").to_numpy()] = first.column("weight").to_numpy()
+    rare = counts.where(F.col("n") < least).join(weights.where("x < 0"), negative == F.col("x"), "left")
+    return Tables(words, n, own_weights, total, distinct, rare.select("h", "n", F.coalesce("weight", F.lit(0.0)).alias("weight")), values)
+
+
+def score_tables(docs: DataFrame, model: Tables, key: str = "doc_id", text: str = "text", most: int = HELD_GRAMS) -> DataFrame:
+    """What score() returns, under the whole model: the n-grams of all texts meet the table's, part by part.
+
+    Workers hold the most frequent n-grams, `most` at the very most, so that no key of the join is hot."""
+    spark, total, scale, parts = docs.sparkSession, model.total, model.scale, parts_for(model.total)
+    sizes = {r["k"]: r["count"] for r in model.values.groupBy(F.floor(F.log2("n")).cast("int").alias("k")).count().collect()}
+    k = max(sizes, default=0) + 1
+    while k > 0 and sum(c for j, c in sizes.items() if j >= k - 1) <= most:
+        k -= 1
+    often, others = model.values.where(F.col("n") >= 1 << k).toArrow(), model.values.where(F.col("n") < 1 << k)
+    codes = often.column("code").to_numpy().view(U64)
+    order = np.argsort(codes)
+    shared = spark.sparkContext.broadcast((model.words, np.log10((model.counts + ADD) / scale), model.weights, codes[order], often.column("value").to_numpy()[order], sieve(others.select("code"))))
+    source = docs.select(F.col(key).alias("key"), F.xxhash64(text).alias("th"), F.col(text).alias("text"))
+
+    def tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
+        words = HashTable(shared.value[0])
+        for batch in slices(batches):
+            h, start = token_hashes(batch.column("text"))
+            yield batch, h, start, words
+
+    def per_text(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        _, logs, weights, codes, values, _ = shared.value
+        table, row = HashTable(codes), TaskContext.get().partitionId() << 36
+        for batch, h, start, words in tokens(batches):
+            rows, at = len(start) - 1, words.find(h)
+            known = at >= 0
+            base, log = np.zeros(len(h)), np.zeros(len(h))
+            base[known] = logs[at[known]]
+            log[known] = base[known] + weights[at[known]]
+            numbers = numbered(h, words)
+            for size in (2, 3):
+                grams, last = grams_of(numbers, start, size)
+                spot = table.find(gram_codes(grams).view(U64))
+                hit = spot >= 0
+                log[last[hit]] += values[spot[hit]]
+            cut = np.concatenate([[0], np.cumsum(np.add.reduceat(~known, start[:-1], dtype=np.int64))]).astype(np.int32)
+            sums = [np.add.reduceat(x, start[:-1]) for x in (known.astype(np.int64), base, log)]
+            yield pa.RecordBatch.from_arrays([pa.array(row + np.arange(rows)), batch.column("key"), batch.column("th"), pa.array(np.diff(start)), *map(pa.array, sums), pa.ListArray.from_arrays(pa.array(cut), pa.array(h[~known].view(np.int64)))], ["row", "key", "th", "n_tokens", "n_known", "base", "log", "rare"])
+            row += rows
+
+    def asked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codes, bits = shared.value[3], shared.value[5]
+        table, held, size = HashTable(codes), [], 0
+
+        def flushed() -> pa.RecordBatch:
+            code, th = (np.concatenate(x) for x in zip(*held))
+            held.clear()
+            return dealt(code, parts, th, [code, th])
+
+        for batch, h, start, words in tokens(batches):
+            numbers, th = numbered(h, words), np.repeat(batch.column("th").to_numpy(zero_copy_only=False), np.diff(start))
+            for n in (2, 3):
+                grams, last = grams_of(numbers, start, n)
+                code = gram_codes(grams)
+                pick = np.flatnonzero(passes(bits, code))
+                pick = pick[table.find(code[pick].view(U64)) < 0]
+                held.append((code[pick], th[last[pick]]))
+                size += len(pick)
+            if size > 2_000_000:
+                yield flushed()
+                size = 0
+        if size:
+            yield flushed()
+
+    def answered(left: pa.Table, right: pa.Table) -> pa.Table:
+        none = pa.table({"th": pa.array([], pa.int64()), "more": pa.array([], pa.float64())})
+        if not len(left) or not len(right):
+            return none
+        code = np.concatenate([from_planes(x) for x in right.column("c0").to_pylist()])
+        value = np.concatenate([from_planes(x, np.float64) for x in right.column("c1").to_pylist()])
+        order = np.argsort(code.view(U64))
+        table, value = HashTable(code[order].view(U64)), value[order]
+        spot = table.find(joined_planes(left, 0).view(U64))
+        th, where = np.unique(joined_planes(left, 1)[spot >= 0], return_inverse=True)
+        return pa.table({"th": th, "more": np.bincount(where, value[spot[spot >= 0]], len(th))})
+
+    def stored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                code = batch.column("code").to_numpy()
+                yield dealt(code, parts, code, [code, batch.column("value").to_numpy()])
+
+    kind = source.schema["key"].dataType.simpleString()
+    seen = written(source.mapInArrow(per_text, f"row long, key {kind}, th long, n_tokens long, n_known long, base double, log double, rare array<long>"), "scored")
+    form = "part long, c0 binary, c1 binary"
+    left = source.mapInArrow(asked, form).groupBy("part")
+    right = others.select("code", "value").mapInArrow(stored, form).groupBy("part")
+    grams = left.cogroup(right).applyInArrow(answered, "th long, more double").groupBy("th").agg(F.sum("more").alias("grams"))
+    # equal texts have equal sums, so each one's is its share of what all of them gathered
+    grams = seen.groupBy("th").agg(F.count("*").alias("copies")).join(grams, "th").select("th", (F.col("grams") / F.col("copies")).alias("grams"))
+    rare = seen.select("row", F.explode("rare").alias("h")).join(model.rare, "h", "left")
+    one = F.log10((F.coalesce("n", F.lit(0)) + F.lit(ADD)) / F.lit(scale))
+    part = rare.groupBy("row").agg(F.count("n").alias("found"), F.sum(one).alias("more"), F.sum(F.coalesce("weight", F.lit(0.0))).alias("weight"))
+    joined = seen.drop("rare").join(part, "row", "left").join(grams, "th", "left")
+    zero = lambda c: F.coalesce(c, F.lit(0.0))
+    return joined.select(F.col("key").alias(key), "n_tokens", (F.col("n_known") + F.coalesce("found", F.lit(0))).alias("n_known"), (F.col("base") + zero("more")).alias("base_score"), (F.col("log") + zero("more") + zero("weight") + zero("grams")).alias("score"))
+
+
 def op10_backoff_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir).select("doc_id", "text")
     train = docs.where(remainder("doc_id", 10) != 0)
     counts = written(count_tokens(train), "counts")
-    model = fit(train, counts)
-    return score(docs, model, counts).select("doc_id", (remainder("doc_id", 10) == 0).alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score")
+    model = fit_tables(train, counts)
+    return score_tables(docs, model).select("doc_id", (remainder("doc_id", 10) == 0).alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score")

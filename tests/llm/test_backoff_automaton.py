@@ -108,3 +108,32 @@ def test_query(spark, small):
     assert {r["train_tokens"] for r in rows} == {n}
     assert {r["doc_id"] for r in rows if r["held_out"]} == {i for (i, _), use in zip(source, train) if not use}
     assert sum(r["score"] for r in rows) > sum(r["base_score"] for r in rows)
+
+
+def close(rows, want):
+    key = lambda r: (str(r["doc_id"]), r["n_tokens"], round(r["base_score"], 6))
+    a, b = ([(*key(r), r["n_known"], r["score"]) for r in sorted(x.collect(), key=key)] for x in (rows, want))
+    assert [x[:4] for x in a] == [x[:4] for x in b]
+    assert np.allclose([x[4] for x in a], [x[4] for x in b], atol=1e-6)
+
+
+def test_every_ngram_counts(spark, small):
+    """The query's scores are those of the automaton of all n-grams that occur twice, none dropped by its share."""
+    from keyloom.llm.queries import QUERIES
+
+    docs = documents(spark, small)
+    train = docs.where(remainder("doc_id", 10) != 0)
+    counts = b.count_tokens(train)
+    whole = b.score(docs, b.fit(train, counts, shares=b.Shares(0, 0, 0, 0)), counts)
+    close(QUERIES["op10_backoff_automaton"](spark, small), whole)
+
+
+def test_tables_without_what_workers_hold(spark, docs, none, monkeypatch):
+    """Rare words, many parts, repeated texts; nothing but the join has the n-grams."""
+    monkeypatch.setattr(b, "PART", 20_000)
+    counts = b.count_tokens(docs)
+    whole = b.score(docs, b.fit(docs, counts, shares=b.Shares(0, 0, 0, 0)), counts)
+    close(b.score_tables(docs, b.fit_tables(docs, counts, share=2.0**-8), most=0), whole)
+    empty = b.fit_tables(none, b.count_tokens(none))
+    assert all(abs(r["score"]) < 1e-9 for r in b.score_tables(docs, empty).collect())
+    assert b.score_tables(none, b.fit_tables(docs, counts)).count() == 0
