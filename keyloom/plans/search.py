@@ -140,7 +140,7 @@ def row_text(df: DataFrame, keys: dict[str, list[str]] | None = None):
 RESULT = "db string, tree string, n_joins int, row string"
 
 
-def find_rows(pubs: Publication | list[Publication], words: str | list[str], by: str = "column", match: str = "token", cover: str = "nodes", minimal: bool = False, max_joins: int | None = None, max_trees: int | None = 64, limit: int | None = None, keys: dict[str, list[str]] | None = None, p: int = 8, with_path: set[str] = frozenset(), index: DataFrame | None = None, without: list[str] = (), count_only: bool = False, places: Places | None = None) -> DataFrame:
+def find_rows(pubs: Publication | list[Publication], words: str | list[str], by: str = "column", match: str = "token", cover: str = "nodes", minimal: bool = False, max_joins: int | None = None, max_trees: int | None = None, limit: int | None = None, keys: dict[str, list[str]] | None = None, p: int = 8, with_path: set[str] = frozenset(), index: DataFrame | None = None, without: list[str] = (), count_only: bool = False, places: Places | None = None) -> DataFrame:
     """(db, tree, n_joins, row) for every join tree of every database whose rows hold all words; fewest joins first when limited.
 
     A word that occurs nowhere gives no rows. Ties are broken by tree and row. Rows that hold a word of `without` in any

@@ -2,6 +2,7 @@
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from keyloom.baselines import scan_all
 from keyloom.plans.assemble import tree_frame, tree_sql
@@ -85,3 +86,13 @@ def test_oracle(spark, small, name):
     columns = sorted(got.columns)
     want = con.execute(f"select {', '.join(chr(34) + c + chr(34) for c in columns)} from ({ORACLES[name]})").fetchall()
     assert sorted(map(str, (tuple(r) for r in got.select(*columns).collect()))) == sorted(map(str, want))
+
+
+def test_no_limit_keeps_every_tree(spark, small, monkeypatch):
+    """A keyword of all seven tables has more than 64 trees; each stands for its rows here, as running all takes long."""
+    for module in ("keyloom.plans.search", "keyloom.baselines"):
+        monkeypatch.setattr(f"{module}.tree_frame", lambda pub, tree, *rest: spark.range(1, numPartitions=1).select(F.lit(tree.signature).alias("region__r_regionkey")))
+    pub = catalog.star(spark, small)
+    want = rows(scan_all(pub, "1", ROW_KEYS))
+    assert len(want) > 64
+    assert rows(find_rows(pub, "1", keys=ROW_KEYS)) == want
