@@ -33,11 +33,11 @@ def workspace(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/keyloom-{name}-{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
+def written(df: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
     """df written to the shared folder and read again: lineage ends here, and each row is computed once."""
     spark = df.sparkSession
     path = workspace(spark, name)
-    df.write.parquet(path)
+    df.write.parquet(path, compression=compression)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -26,6 +26,8 @@ UNIT, PAD = 576, 255
 RATE, UP, DOWN = 8000, 4, 5
 FRAME, HOP, MELS, WINDOW = 256, 128, 20, 32
 HIGH_DB, LOW_DB = 2.0, -1.0
+#: A task begins another file after so many windows, so what it keeps until it reads them back is bounded.
+FILE_WINDOWS = 25_000
 HEADER = struct.Struct("<4sI4s4sIHHIIHH4sI")
 
 
@@ -124,11 +126,11 @@ def features(media: bytes) -> dict:
     return {"windows": windows.reshape(n, WINDOW, MELS), "spans": spans, "segments": [(second(a), second(b - 1) + FRAME / rate) for a, b in active(db)], "frames": len(mel)}
 
 
-def digest(found: dict) -> str:
-    """Frames, segments, and a hash of the tensors in steps of 1/16."""
-    steps = np.round(found["windows"] * 16).astype(np.int16)
-    spans = ",".join(f"{a:.3f}-{b:.3f}" for a, b in found["segments"])
-    return f"{found['frames']}:{len(found['segments'])}:{hashlib.sha1(steps.tobytes() + spans.encode()).hexdigest()}"
+def digest(windows: np.ndarray, spans: list[tuple[float, float]], segments: list[tuple[float, float]], frames: int) -> str:
+    """Frames, segments, and a hash of the tensors in steps of 1/16 and of the times of windows and segments."""
+    steps = np.round(windows * 16).astype(np.int16)
+    times = ";".join(",".join(f"{a:.3f}-{b:.3f}" for a, b in some) for some in (spans, segments))
+    return f"{frames}:{len(segments)}:{hashlib.sha1(steps.tobytes() + times.encode()).hexdigest()}"
 
 
 def media_table(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -145,19 +147,38 @@ def media_table(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("d
     return source.mapInArrow(task, f"kept {kept}, n_bytes long, media binary").select("kept.*", "n_bytes", "media")
 
 
-def digests(media: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """What a media table's stored bytes hold: payload and media checksums, and the features' digest."""
+def digests(media: DataFrame, keep: tuple[str, ...] = ("doc_id",), root: str | None = None) -> DataFrame:
+    """What a media table's stored bytes hold: payload and media checksums, and the digest of the stored features.
+
+    Each task writes its rows' tensors, spans and segments to files below root, reads them back, and takes the digests
+    from what it read."""
     source = media.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept"), "n_bytes", "media")
     names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
+    root = root or workspace(media.sparkSession, "tensors")
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        store, sums = TensorFile(root), []
+
+        def read_back() -> Iterator[pa.RecordBatch]:
+            store.close()
+            for (kept, n_bytes, own), feature in zip(sums, store.read()):
+                yield pa.RecordBatch.from_arrays([kept, n_bytes, *own, pa.array(feature, pa.string())], ["kept", "n_bytes", *names])
+
         for batch in slices(batches, "media"):
-            rows = []
+            if store.windows >= FILE_WINDOWS:
+                yield from read_back()
+                store, sums = TensorFile(root), []
+            rows, found = [], []
             for m in batch.column("media").to_pylist():
                 p = from_wave(m)[0]
-                rows.append((len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-32:]), len(m), hashlib.sha256(m).hexdigest(), digest(features(m))))
-            kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
-            yield pa.RecordBatch.from_arrays([batch.column("kept"), batch.column("n_bytes"), *(pa.array(c, k) for c, k in zip(zip(*rows), kinds))], ["kept", "n_bytes", *names])
+                rows.append((len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-32:]), len(m), hashlib.sha256(m).hexdigest()))
+                found.append(features(m))
+            ids = batch.column("kept").field(keep.index("doc_id")).to_pylist() if "doc_id" in keep else [None] * len(found)
+            store.write(ids, found)
+            kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string()]
+            every = np.arange(batch.num_rows)  # take() copies, so that the media are not held
+            sums.append((batch.column("kept").take(every), batch.column("n_bytes").take(every), [pa.array(c, k) for c, k in zip(zip(*rows), kinds)]))
+        yield from read_back()
 
     kept = source.schema["kept"].dataType.simpleString()
     out = source.mapInArrow(task, f"kept {kept}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
@@ -165,40 +186,79 @@ def digests(media: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
 
 
 def tensor_batch(keys: list[int | None], found: list[dict]) -> pa.RecordBatch:
-    """A row a window: doc_id, from_s, to_s, and the window as a fixed-shape tensor."""
+    """A row a window: doc_id, from_s, to_s, the window as a fixed-shape tensor, and the number of its frames that are
+    filled. A text's first window (first) also holds the text's segments."""
     count = [len(f["windows"]) for f in found]
     kind = pa.fixed_shape_tensor(pa.float32(), (WINDOW, MELS), dim_names=["frame", "mel"])
     flat = np.concatenate([f["windows"] for f in found]).reshape(-1) if found else np.zeros(0, np.float32)
     tensor = pa.ExtensionArray.from_storage(kind, pa.FixedSizeListArray.from_arrays(pa.array(flat), WINDOW * MELS))
     spans = [s for f in found for s in f["spans"]]
-    return pa.RecordBatch.from_arrays([pa.array([k for k, n in zip(keys, count) for _ in range(n)], pa.int64()), pa.array([a for a, _ in spans], pa.float64()), pa.array([b for _, b in spans], pa.float64()), tensor], ["doc_id", "from_s", "to_s", "log_mel"])
+    filled = [min(WINDOW, f["frames"] - i * WINDOW) for f, n in zip(found, count) for i in range(n)]
+    first = [i == 0 for n in count for i in range(n)]
+    segments = [[x for s in f["segments"] for x in s] if i == 0 else [] for f, n in zip(found, count) for i in range(n)]
+    columns = [pa.array([k for k, n in zip(keys, count) for _ in range(n)], pa.int64()), pa.array([a for a, _ in spans], pa.float64()), pa.array([b for _, b in spans], pa.float64()), tensor, pa.array(filled, pa.int32()), pa.array(first, pa.bool_()), pa.array(segments, pa.list_(pa.float64()))]
+    return pa.RecordBatch.from_arrays(columns, ["doc_id", "from_s", "to_s", "log_mel", "n_frames", "first", "segments"])
+
+
+class TensorFile:
+    """A task's tensors in an Arrow file below root; each batch holds whole texts."""
+
+    def __init__(self, root: str):
+        self.path = f"{root}/{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex[:12]}.arrow"
+        self.sink = self.writer = None
+        self.docs = self.windows = 0
+
+    def write(self, keys: list[int | None], found: list[dict]) -> None:
+        out = tensor_batch(keys, found)
+        if self.writer is None:
+            fs, place = filesystem(self.path)
+            fs.create_dir(place.rsplit("/", 1)[0], recursive=True)
+            self.sink = fs.open_output_stream(place)
+            self.writer = pa.ipc.new_file(self.sink, out.schema, options=pa.ipc.IpcWriteOptions(compression="zstd"))
+        self.writer.write_batch(out)
+        self.docs, self.windows = self.docs + len(found), self.windows + out.num_rows
+
+    def close(self) -> None:
+        if self.writer is not None:
+            self.writer.close()
+            self.sink.close()
+
+    def read(self) -> Iterator[list[str]]:
+        """The digests of each batch's texts, from the stored file."""
+        if self.writer is None:
+            return
+        fs, place = filesystem(self.path)
+        with fs.open_input_file(place) as source:
+            stored = pa.ipc.open_file(source)
+            for k in range(stored.num_record_batches):
+                batch = stored.get_batch(k)
+                windows = batch.column("log_mel").storage.flatten().to_numpy().reshape(-1, WINDOW, MELS)
+                spans = list(zip(batch.column("from_s").to_pylist(), batch.column("to_s").to_pylist()))
+                frames, segments = batch.column("n_frames").to_pylist(), batch.column("segments")
+                cuts = [*np.flatnonzero(batch.column("first").to_numpy(zero_copy_only=False)).tolist(), batch.num_rows]
+                out = []
+                for a, b in zip(cuts, cuts[1:]):
+                    flat = segments[a].as_py()
+                    out.append(digest(windows[a:b], spans[a:b], list(zip(flat[::2], flat[1::2])), sum(frames[a:b])))
+                yield out
 
 
 def write_tensors(media: DataFrame, root: str, key: str = "doc_id") -> DataFrame:
     """Write the tensors of a media table as Arrow files below root; return path, n_docs, n_windows of each file."""
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        path, writer, docs, windows, sink = f"{root}/{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex[:12]}.arrow", None, 0, 0, None
+        store = TensorFile(root)
         for batch in slices(batches, "media"):
-            if batch.num_rows:
-                out = tensor_batch(batch.column("key").to_pylist(), [features(m) for m in batch.column("media").to_pylist()])
-                if writer is None:
-                    fs, place = filesystem(path)
-                    fs.create_dir(place.rsplit("/", 1)[0], recursive=True)
-                    sink = fs.open_output_stream(place)
-                    writer = pa.ipc.new_file(sink, out.schema)
-                writer.write_batch(out)
-                docs, windows = docs + batch.num_rows, windows + out.num_rows
-        if writer is not None:
-            writer.close()
-            sink.close()
-            yield pa.RecordBatch.from_pylist([{"path": path, "n_docs": docs, "n_windows": windows}], schema=pa.schema([("path", pa.string()), ("n_docs", pa.int64()), ("n_windows", pa.int64())]))
+            store.write(batch.column("key").to_pylist(), [features(m) for m in batch.column("media").to_pylist()])
+        store.close()
+        if store.docs:
+            yield pa.RecordBatch.from_pylist([{"path": store.path, "n_docs": store.docs, "n_windows": store.windows}], schema=pa.schema([("path", pa.string()), ("n_docs", pa.int64()), ("n_windows", pa.int64())]))
 
     return written(media.select(F.col(key).cast("long").alias("key"), "media").mapInArrow(task, "path string, n_docs long, n_windows long"), "tensors")
 
 
 def op2_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return digests(written(media_table(documents(spark, sf_dir)), "media"))
+    return digests(written(media_table(documents(spark, sf_dir)), "media", "zstd"))
 
 
 def tensors_of(spark: SparkSession, sf_dir: str) -> DataFrame:

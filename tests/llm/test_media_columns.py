@@ -3,6 +3,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+from pyarrow.fs import FileSelector
 
 from keyloom.llm import media_columns as m
 from keyloom.llm.common import workspace
@@ -50,3 +51,29 @@ def test_tensors(docs, spark, nasty):
     assert table.schema.field("log_mel").type.shape == [m.WINDOW, m.MELS]
     assert len(table) == files[0]["n_windows"]
     assert all(a < b for a, b in zip(table.column("from_s").to_pylist(), table.column("to_s").to_pylist()))
+
+
+def test_query_stores_tensors(spark, small, monkeypatch):
+    """The registered query leaves every text's tensors, spans and segments in files, and its digests are of those."""
+    root = workspace(spark, "stored")
+    monkeypatch.setattr(m, "workspace", lambda *_: root)
+    monkeypatch.setattr(m, "FILE_WINDOWS", 100)
+    rows = m.op2_media_columns(spark, small).collect()
+    fs, path = m.filesystem(root)
+    files = [f.path for f in fs.get_file_info(FileSelector(path, recursive=True)) if f.path.endswith(".arrow")]
+    tables = []
+    for file in files:
+        with fs.open_input_file(file) as source:
+            tables.append(pa.ipc.open_file(source).read_all())
+    stored = pa.concat_tables(tables)
+    texts = {r["doc_id"]: r["text"] for r in m.documents(spark, small).collect()}
+    assert {r["doc_id"] for r in rows} == set(texts) == set(stored.column("doc_id").to_pylist())
+    ids, starts = np.array(stored.column("doc_id").to_pylist()), np.array(stored.column("from_s"))
+    tensors = stored.column("log_mel").combine_chunks().storage.flatten().to_numpy().reshape(-1, m.WINDOW, m.MELS)
+    for r in rows[:20]:
+        found = m.features(m.to_wave(m.payload_of(texts[r["doc_id"]])))
+        own = np.flatnonzero(ids == r["doc_id"])
+        own = own[np.argsort(starts[own])]
+        assert np.array_equal(tensors[own], found["windows"])
+        assert list(zip(starts[own], np.array(stored.column("to_s"))[own])) == found["spans"]
+        assert r["feature"] == m.digest(found["windows"], found["spans"], found["segments"], found["frames"])
