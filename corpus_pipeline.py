@@ -12,11 +12,16 @@ from keyloom.llm.lexicon_bpe import compile_lexicon, encode_columns
 from keyloom.llm.private_spans import private_columns
 from keyloom.llm.shingle_join import one_of_each
 
+#: The score from which the language stage trusts the network more than a label.
+SURE = 0.8
+
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose text has a language; a missing label is filled in. Null texts and texts without a letter go."""
+    """Documents whose text has a language. A missing label is filled in, one that the network contradicts with a score of
+    SURE or more is replaced. Null texts and texts without a letter go."""
     found = predicted(docs, fit(docs), keep=tuple(docs.columns), flat=False).where(F.col("lang_pred") != UNKNOWN)
-    return found.select(*[F.coalesce("kept.lang", "lang_pred").alias(c) if c == "lang" else F.col(f"kept.`{c}`").alias(c) for c in docs.columns])
+    named = F.when(F.col("kept.lang").isNull() | (F.col("score") >= SURE), F.col("lang_pred")).otherwise(F.col("kept.lang"))
+    return found.select(*[named.alias(c) if c == "lang" else F.col(f"kept.`{c}`").alias(c) for c in docs.columns])
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -52,3 +52,16 @@ def test_empty(spark, none, tmp_path):
 
 def test_stage_list():
     assert [n for n, _ in corpus_pipeline.STAGES] == ["language_id", "ngram_jaccard_join", "decontamination", "personal_data", "bpe_encoding"]
+
+
+def test_language_prediction_counts(spark, middle):
+    """A planted label that contradicts its text is replaced, a missing one is filled in, junk without a letter goes."""
+    docs = spark.read.parquet(f"{middle}/documents.parquet")
+    texts = {r["lang"]: r["text"] for r in docs.where("length(text) between 2000 and 4000").orderBy("doc_id").collect()}
+    planted = [(10_000_001, texts["fr"], "de", "src0", 1), (10_000_002, texts["es"], None, "src0", 1), (10_000_003, "## 77 %% == 0193 " * 40, "en", "src0", 1)]
+    rows = corpus_pipeline.language(spark, docs.unionByName(spark.createDataFrame(planted, docs.schema)), middle).collect()
+    lang = {r["doc_id"]: r["lang"] for r in rows}
+    assert lang[10_000_001] == "fr" and lang[10_000_002] == "es" and 10_000_003 not in lang
+    source = {r["doc_id"]: r["lang"] for r in docs.collect()}
+    assert set(lang) - {10_000_001, 10_000_002} == set(source)
+    assert sum(lang[i] != v for i, v in source.items()) <= 5  # very short texts
