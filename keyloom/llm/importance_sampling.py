@@ -60,7 +60,7 @@ def bucket_counts(marked: DataFrame, buckets: int = BUCKETS) -> tuple[np.ndarray
 
 
 def log_weights(row: np.ndarray, bucket: np.ndarray, n: np.ndarray, rows: int, raw: np.ndarray, target: np.ndarray, in_target: bool) -> np.ndarray:
-    """log(target probability / raw probability) of each row under models that have not seen that row.
+    """log(target probability / raw probability) of each row under models that have not seen that row; 0.0 without n-grams.
 
     row, bucket, n: how often a row has an n-gram of a bucket. in_target: whether the rows are in the target."""
     size = np.bincount(row, n, rows)
@@ -68,7 +68,7 @@ def log_weights(row: np.ndarray, bucket: np.ndarray, n: np.ndarray, rows: int, r
     p = (raw[bucket] - n + 1.0) / (raw.sum() - size[row] + len(raw))
     own = n if in_target else 0
     q = (np.maximum(target[bucket] - own, 0) + more * p) / (np.maximum(target.sum() - (size[row] if in_target else 0), 0) + more)
-    return np.bincount(row, n * np.log(q / p), rows)
+    return np.bincount(row, n * np.log(q / p), rows).astype(float)  # of no n-grams at all, bincount makes whole numbers
 
 
 def weighted(docs: DataFrame, raw: np.ndarray, target: np.ndarray, good: DataFrame, key: str = "doc_id", text: str = "text", seed: int = SEED) -> DataFrame:
@@ -125,7 +125,9 @@ def resample(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str
     """A sample of share * rows texts (default: the labelled texts' share of good, harmless ones).
 
     labels: (doc_id, quality, toxic); the target are texts labelled quality 1 and toxic 0. A text that is labelled
-    several times is in the target if all its labels say so."""
+    several times is in the target if all its labels say so. Null, empty and wordless texts have log weight 0 and are
+    drawn like any other; rows without a key belong to no label; ties of noise go to the least key. Without rows the
+    sample is empty, without labels it is everything."""
     good = labels.groupBy(F.col("doc_id").alias(key)).agg(F.min(F.coalesce(F.col("quality") == 1, F.lit(False)) & F.coalesce(F.col("toxic") == 0, F.lit(False))).alias("target"))
     if share is None:
         share = good.agg(F.avg(F.col("target").cast("int"))).first()[0]
