@@ -3,9 +3,11 @@
 States are n-gram histories, arcs carry log10 probabilities of the n-grams that were kept, and a failure arc leads
 from each state to the history one word shorter with a backoff weight. A text is scored in one pass from left to
 right: the current state is the longest history that is a state. The lowest order, add-0.1 unigrams, covers every
-word of the training texts. fit_tables() and score_tables() keep every n-gram over a fixed count in partitioned tables,
-which grow with the input, and join the texts' n-grams with them. fit() and score() are the automaton itself for models
-that fit into one worker: their thresholds are shares of all training tokens, so what is broadcast has a fixed bound.
+word of the training texts. A kept n-gram has its discounted share of the history's occurrences and what the history's
+backoff weight leaves it of the shorter history's probability, so each state's probabilities add up to 1. fit_tables()
+and score_tables() keep every n-gram over a fixed count in partitioned tables, which grow with the input, and join the
+texts' n-grams with them. fit() and score() are the automaton itself for models that fit into one worker: their
+thresholds are shares of all training tokens, so what is broadcast has a fixed bound.
 
 Words that are frequent (share >= 2^-20) are known to every worker; the others leave the workers as hashes and meet
 their counts in a join. Words and n-grams are told apart by 64-bit hashes throughout.
@@ -19,17 +21,17 @@ from dataclasses import dataclass, field
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import STEP, U64, HashTable, documents, mix, remainder, slices, word_hashes, written
+from .common import STEP, U64, HashTable, documents, dropped, mix, remainder, slices, word_hashes, written
 
 ADD = 0.1
 DISCOUNT = 0.5
 #: A fixed value no word's hash takes in practice: the token that ends each text.
 END = U64(0x5851F42D4C957F2D)
-#: The whole model keeps an n-gram that occurs so often, on any input.
-LEAST = 2
+#: The model keeps an n-gram of each order that occurs so often, on any input.
+LEAST = {2: 2, 3: 4}
 #: Tokens of the training texts for each part of the n-gram tables.
 PART = 2_000_000
 #: Bounds of what workers hold to spare the join work; no result depends on them.
@@ -94,11 +96,9 @@ class Automaton:
         states = 1 + m + len(pair)
         one = (self.counts[inner] + ADD) / self.scale
         # second order
-        history = self.counts[inner].astype(float)
-        p2 = (bigram_n - DISCOUNT) / history[bigrams[:, 0]] if len(pair) else np.zeros(0)
-        used = np.bincount(bigrams[:, 0], p2, m) if len(pair) else np.zeros(m)
-        lower = np.bincount(bigrams[:, 0], one[bigrams[:, 1]], m) if len(pair) else np.zeros(m)
-        bow1 = (1 - used) / (1 - lower)
+        share2 = (bigram_n - DISCOUNT) / self.counts[inner][bigrams[:, 0]] if len(pair) else np.zeros(0)
+        bow1 = 1 - np.bincount(bigrams[:, 0], share2, m) if len(pair) else np.ones(m)
+        p2 = share2 + bow1[bigrams[:, 0]] * one[bigrams[:, 1]] if len(pair) else np.zeros(0)
         backoff = np.ones(states)
         backoff[1 : 1 + m] = bow1
         failure = np.zeros(states, np.int64)
@@ -107,12 +107,14 @@ class Automaton:
         to2 = 1 + m + np.arange(len(pair))
         # third order
         if len(trigrams):
-            p3 = (trigram_n - DISCOUNT) / bigram_n[at]
+            share3 = (trigram_n - DISCOUNT) / bigram_n[at]
             under = trigrams[:, 1] * m + trigrams[:, 2]
             spot = np.searchsorted(pair, under)
             spot[spot == len(pair)] = 0
             low = np.where(pair[spot] == under, p2[spot], bow1[trigrams[:, 1]] * one[trigrams[:, 2]])
-            backoff[1 + m :] = (1 - np.bincount(at, p3, len(pair))) / (1 - np.bincount(at, low, len(pair)))
+            bow2 = 1 - np.bincount(at, share3, len(pair))
+            backoff[1 + m :] = bow2
+            p3 = share3 + bow2[at] * low
             key3 = (1 + m + at) * m + trigrams[:, 2]
             to3 = np.where(pair[spot] == under, 1 + m + spot, 1 + trigrams[:, 2])
         else:
@@ -259,7 +261,7 @@ def fit(train: DataFrame, counts: DataFrame, text: str = "text", shares: Shares
     def grams(within: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
         if not len(within):
             return np.zeros((0, size), np.int64), np.zeros(0, np.int64)
-        kept = count_ngrams(train, out.words[inner[within]], size, text).where(F.col("n") >= max(2.0, total * shares.ngram)).toArrow()
+        kept = count_ngrams(train, out.words[inner[within]], size, text).where(F.col("n") >= max(LEAST[size], total * shares.ngram)).toArrow()
         code, digits = kept.column("code").to_numpy(), []
         for _ in range(size):
             digits.append(within[code % len(within)])
@@ -301,7 +303,7 @@ def score(docs: DataFrame, model: Automaton, counts: DataFrame, key: str = "doc_
     kind = source.schema["key"].dataType.simpleString()
     seen = written(source.mapInArrow(task, f"row long, key {kind}, n_tokens long, n_known long, base double, log double, rare array<long>"), "scored")
     rare = seen.select("row", F.explode("rare").alias("h")).join(counts, "h", "left")
-    part = rare.groupBy("row").agg(F.count("n").alias("found"), F.sum(F.log10((F.coalesce("n", F.lit(0)) + F.lit(ADD)) / F.lit(model.scale))).alias("more"))
+    part = rare.groupBy("row").agg(F.count("n").alias("found"), exact_sum(F.log10((F.coalesce("n", F.lit(0)) + F.lit(ADD)) / F.lit(model.scale))).alias("more"))
     joined = seen.drop("rare").join(part, "row", "left")
     more = F.coalesce("more", F.lit(0.0))
     return joined.select(F.col("key").alias(key), "n_tokens", (F.col("n_known") + F.coalesce("found", F.lit(0))).alias("n_known"), (F.col("base") + more).alias("base_score"), (F.col("log") + more).alias("score"))
@@ -312,12 +314,13 @@ def score(docs: DataFrame, model: Automaton, counts: DataFrame, key: str = "doc_
 
 @dataclass
 class Tables:
-    """Every n-gram that occurs LEAST times, however large the input is.
+    """Every bigram and trigram that occurs LEAST times, however large the input is.
 
-    The scores telescope: a text's is the sum of its words' log10 unigram and backoff weights, and of `value` for each
-    bigram and trigram that was kept, which swaps what the shorter history gave for the n-gram's own probability and
-    weight. So each order is looked up by one key and no state crosses a join. words, counts and weights are of the
-    frequent words only, whose number in an n-gram is their position; any other word's is its hash, made negative."""
+    The scores telescope: a text's is the sum of its words' log10 unigram and backoff weights, and of the values of each
+    of its bigrams and trigrams: what the n-gram's probability adds to the shorter history's, and for a bigram that is a
+    state its backoff weight. So each order is looked up by one key and no state crosses a join; a code may have several
+    values, which are added. words, counts and weights are of the frequent words only, whose number in an n-gram is their
+    position; any other word's is its hash, made negative."""
 
     words: np.ndarray
     counts: np.ndarray
@@ -359,26 +362,28 @@ def grams_of(numbers: np.ndarray, start: np.ndarray, order: int) -> tuple[np.nda
 
 
 def planes(column: np.ndarray) -> bytes:
-    """Eight-byte numbers, byte by byte, which compresses what many of them have in common."""
-    return np.ascontiguousarray(column).view(np.uint8).reshape(-1, 8).T.tobytes()
+    """Numbers, byte by byte, which compresses what many of them have in common; before it their size and how many bytes there are."""
+    raw = np.ascontiguousarray(column).view(np.uint8).reshape(-1, column.dtype.itemsize).T.tobytes()
+    return bytes([column.dtype.itemsize]) + len(raw).to_bytes(8, "little") + pa.compress(raw, codec="zstd", asbytes=True)
 
 
 def from_planes(data: bytes, kind: type = np.int64) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(8, -1).T).view(kind).reshape(-1)
+    raw = np.frombuffer(pa.decompress(data[9:], int.from_bytes(data[1:9], "little"), codec="zstd"), np.uint8)
+    return np.ascontiguousarray(raw.reshape(data[0], -1).T).view(kind).reshape(-1)
 
 
-def dealt(code: np.ndarray, parts: int, then: np.ndarray, columns: list[np.ndarray]) -> pa.RecordBatch:
-    """A row a part that these codes fall into: part and the columns' planes, ordered by `then`."""
+def dealt(code: np.ndarray, parts: int, then: tuple[np.ndarray, ...], columns: list[np.ndarray]) -> pa.RecordBatch:
+    """A row a part that these codes fall into: part and the columns' planes, ordered by `then` (the last one first)."""
     part = (code.view(U64) >> U64(32)).astype(np.int64) % parts
-    order = np.lexsort((then, part))
+    order = np.lexsort((*then, part))
     own, first = np.unique(part[order], return_index=True)
     cuts = [*first.tolist(), len(order)]
     data = [pa.array([planes(c[order[a:b]]) for a, b in zip(cuts, cuts[1:])], pa.binary()) for c in columns]
     return pa.RecordBatch.from_arrays([pa.array(own), *data], ["part", *(f"c{k}" for k in range(len(columns)))])
 
 
-def joined_planes(table: pa.Table, k: int) -> np.ndarray:
-    return np.concatenate([from_planes(x) for x in table.column(f"c{k}").to_pylist()])
+def joined_planes(table: pa.Table, k: int, kind: type = np.int64) -> np.ndarray:
+    return np.concatenate([from_planes(x, kind) for x in table.column(f"c{k}").to_pylist()])
 
 
 def parts_for(total: int) -> int:
@@ -400,22 +405,27 @@ def passes(bits: np.ndarray, code: np.ndarray) -> np.ndarray:
     return (bits[slot >> 3] >> (slot & 7).astype(np.uint8) & 1).astype(bool)
 
 
-def kept_grams(train: DataFrame, words: np.ndarray, order: int, total: int, text: str = "text", pairs: np.ndarray | None = None) -> DataFrame:
-    """code, the n-gram (v, w: a bigram's numbers; uv, vw: the codes of a trigram's bigrams) and n, of those that occur LEAST times.
+def kept_grams(train: DataFrame, words: np.ndarray, counts: np.ndarray, order: int, total: int, text: str = "text", pairs: np.ndarray | None = None) -> DataFrame:
+    """code and n of the n-grams that occur LEAST times, and what belongs to their history.
 
-    pairs: a sieve of the kept bigrams; a trigram can't be kept unless both of its bigrams are."""
+    Bigrams: v, w (numbers of the words), share (the discounted share of v's occurrences) and left (the share of v's
+    occurrences that is in no kept bigram; null for a frequent v, whose bigrams lie in several parts). A rare word's
+    bigrams lie in one part, and as a word always has a next token their counts add up to the word's.
+    Trigrams: uv and vw, the codes of their bigrams; pairs is a sieve of the bigrams that a kept trigram can have."""
     spark, parts = train.sparkSession, parts_for(total)
-    shared, sifted = spark.sparkContext.broadcast(words), None if pairs is None else spark.sparkContext.broadcast(pairs)
+    shared, sifted = spark.sparkContext.broadcast((words, counts)), None if pairs is None else spark.sparkContext.broadcast(pairs)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, held, size = HashTable(shared.value), [], 0
+        table, held, size = HashTable(shared.value[0]), [], 0
 
         def flushed() -> pa.RecordBatch:
             grams = np.concatenate(held)
             held.clear()
             code, first, n = np.unique(gram_codes(grams), return_index=True, return_counts=True)
             grams = grams[first]
-            return dealt(code, parts, grams[:, 0], [*grams.T, n.astype(np.int64)])
+            key = np.where(grams[:, 0] < 0, mix(grams[:, 0].view(U64)), code.view(U64)) if order == 2 else code
+            n = n.astype(np.int32)
+            return dealt(key, parts, tuple(grams.T[::-1]), [*grams.T, n])
 
         for batch in slices(batches):
             h, start = token_hashes(batch.column("text"))
@@ -429,28 +439,29 @@ def kept_grams(train: DataFrame, words: np.ndarray, order: int, total: int, text
             if size > 3_000_000:
                 yield flushed()
                 size = 0
-        if held:
+        if size:
             yield flushed()
 
-    names = ("v", "w") if order == 2 else ("uv", "vw")
-
     def summed(table: pa.Table) -> pa.Table:
         grams = np.stack([joined_planes(table, k) for k in range(order)], 1)
         code, first, where = np.unique(gram_codes(grams), return_index=True, return_inverse=True)
-        n = np.bincount(where, joined_planes(table, order), len(code)).astype(np.int64)
-        keep = n >= LEAST
-        grams = grams[first[keep]]
-        left, right = grams.T if order == 2 else (gram_codes(grams[:, :2]), gram_codes(grams[:, 1:]))
-        return pa.table({"code": code[keep], names[0]: left, names[1]: right, "n": n[keep]})
-
+        n = np.bincount(where, joined_planes(table, order, np.int32), len(code)).astype(np.int64)
+        keep = n >= LEAST[order]
+        grams, most = grams[first], n
+        code, n = code[keep], n[keep]
+        if order == 3:
+            grams = grams[keep]
+            return pa.table({"code": code, "n": n, "uv": gram_codes(grams[:, :2]), "vw": gram_codes(grams[:, 1:])})
+        history, place = np.unique(grams[:, 0], return_inverse=True)
+        c = np.where(history < 0, np.bincount(place, most, len(history)), np.append(shared.value[1], 0)[history.clip(-1)])
+        grams, place = grams[keep], place[keep]
+        share = (n - DISCOUNT) / c[place]
+        left = (1 - np.bincount(place, share, len(history)))[place]
+        return pa.table({"code": code, "n": n, "v": grams[:, 0], "w": grams[:, 1], "share": share, "left": pa.array(left, mask=grams[:, 0] >= 0)})
+
+    more = "v long, w long, share double, left double" if order == 2 else "uv long, vw long"
     dealt_out = train.select(F.col(text).alias("text")).mapInArrow(task, "part long, " + ", ".join(f"c{k} binary" for k in range(order + 1)))
-    return written(dealt_out.groupBy("part").applyInArrow(summed, f"code long, {names[0]} long, {names[1]} long, n long"), f"grams{order}")
-
-
-def _attached(rows: DataFrame, by: str, table: DataFrame, x: str) -> DataFrame:
-    """rows with what the table has for their word: frequent ones are few and are broadcast, so none is a hot key; others are joined."""
-    some = rows.where(F.col(by) >= 0).join(F.broadcast(table.where(F.col(x) >= 0)), F.col(by) == F.col(x), "left")
-    return some.unionByName(rows.where(F.col(by) < 0).join(table.where(F.col(x) < 0), F.col(by) == F.col(x), "left")).drop(x)
+    return written(dealt_out.groupBy("part").applyInArrow(summed, f"code long, n long, {more}"), f"grams{order}", "zstd")
 
 
 def fit_tables(train: DataFrame, counts: DataFrame, text: str = "text", share: float = Shares.word) -> Tables:
@@ -465,32 +476,62 @@ def fit_tables(train: DataFrame, counts: DataFrame, text: str = "text", share: f
     words, n = words[order], n[order]
     scale = total + ADD * (distinct + 1)
     negative = F.col("h").bitwiseOR(F.lit(-(1 << 63)))
-    few = spark.createDataFrame(pa.table({"x": np.arange(len(words)), "c": n.astype(np.int64)}))
-    each = few.unionByName(counts.where(F.col("n") < least).select(negative.alias("x"), F.col("n").alias("c")))
-
-    two = kept_grams(train, words, 2, total, text)
-    rows = _attached(two, "v", each.withColumnsRenamed({"x": "x1", "c": "cv"}), "x1")
-    rows = _attached(rows, "w", each.withColumnsRenamed({"x": "x2", "c": "cw"}), "x2")
-    rows = written(rows.select("code", "v", "n", ((F.col("n") - DISCOUNT) / F.col("cv")).alias("p"), ((F.col("cw") + ADD) / scale).alias("p1")), "bigrams")
-    weight = F.log10(F.greatest((1 - F.sum("p")) / (1 - F.sum("p1")), F.lit(1e-12)))
-    weights = written(rows.groupBy(F.col("v").alias("x")).agg(weight.alias("weight")), "weights")
-
-    three = kept_grams(train, words, 3, total, text, sieve(two.select("code")))
-    three = three.join(rows.select(F.col("code").alias("vw"), F.col("p").alias("lower")), "vw").join(rows.select(F.col("code").alias("uv"), F.col("n").alias("c")), "uv")
-    own = F.sum((F.col("n") - DISCOUNT) / F.col("c")).over(Window.partitionBy("uv"))
-    under = F.sum("lower").over(Window.partitionBy("uv"))
-    three = three.withColumn("weight", F.log10(F.greatest((1 - own) / (1 - under), F.lit(1e-12))))
-    three = written(three.select("code", "uv", "n", "weight", (F.log10((F.col("n") - DISCOUNT) / F.col("c")) - F.log10("lower") - F.col("weight")).alias("value")), "trigrams")
-    after = three.groupBy(F.col("uv").alias("code")).agg(F.max("weight").alias("after"))
-    rows = _attached(rows, "v", weights, "x").join(after, "code", "left")
-    rows = rows.select("code", "n", (F.log10("p") - F.log10("p1") - F.col("weight") + F.coalesce("after", F.lit(0.0))).alias("value"))
-    values = written(rows.unionByName(three.select("code", "n", "value")), "values")
-
-    first = weights.where("x >= 0").toArrow()
-    own_weights = np.zeros(len(words))
-    own_weights[first.column("x").to_numpy()] = first.column("weight").to_numpy()
-    rare = counts.where(F.col("n") < least).join(weights.where("x < 0"), negative == F.col("x"), "left")
-    return Tables(words, n, own_weights, total, distinct, rare.select("h", "n", F.coalesce("weight", F.lit(0.0)).alias("weight")), values)
+
+    two = kept_grams(train, words, n, 2, total, text)
+    seen = two.where("v >= 0").groupBy("v").agg(F.sum("share").alias("share")).toArrow()  # frequent words
+    weights = np.zeros(len(words))
+    weights[seen.column("v").to_numpy()] = np.maximum(1 - seen.column("share").to_numpy(), 1e-12)
+    weights[weights == 0] = 1.0
+    first = F.broadcast(spark.createDataFrame(pa.table({"v": np.arange(len(words)), "weight": weights})))
+    second = F.broadcast(spark.createDataFrame(pa.table({"w": np.arange(len(words)), "p1": (n + ADD) / scale})))
+    others = counts.where(F.col("n") < least).select(negative.alias("w"), ((F.col("n") + ADD) / scale).alias("p1"))
+    # frequent words are few and are broadcast, so none is a hot key; others are joined
+    rows = two.join(first, "v", "left").withColumn("weight", F.greatest(F.coalesce("left", "weight"), F.lit(1e-12)))
+    rows = rows.where("w >= 0").join(second, "w").unionByName(rows.where("w < 0").join(others, "w"))
+    rows = rows.select("code", "n", "share", (F.col("weight") * F.col("p1")).alias("lower"))
+
+    grams = kept_grams(train, words, n, 3, total, text, sieve(two.where(F.col("n") >= LEAST[3]).select("code")))
+    under = rows.where(F.col("n") >= LEAST[3])
+    three = grams.join(under.select(F.col("code").alias("vw"), (F.col("share") + F.col("lower")).alias("lower")), "vw")
+    three = three.join(two.where(F.col("n") >= LEAST[3]).select(F.col("code").alias("uv"), F.col("n").alias("c")), "uv")
+    three = written(three.select("code", "n", "uv", "c", ((F.col("n") - DISCOUNT) / F.col("c")).alias("share"), "lower"), "trigrams", "zstd")
+    states = three.groupBy("uv").agg(F.max("c").alias("c"), F.greatest(1 - F.sum("share"), F.lit(1e-12)).alias("weight"))
+    gained = F.log10(F.col("share") / (F.col("weight") * F.col("lower")) + 1)
+    values = rows.select("code", "n", F.log10(F.col("share") / F.col("lower") + 1).alias("value"))
+    values = values.unionByName(states.select(F.col("uv").alias("code"), F.col("c").alias("n"), F.log10("weight").alias("value")))
+    values = values.unionByName(three.join(states.select("uv", "weight"), "uv").select("code", "n", gained.alias("value")))
+    values = written(values, "values", "zstd")
+
+    rest = two.where("v < 0").groupBy("v").agg(F.max("left").alias("left"))
+    rare = counts.where(F.col("n") < least).join(rest, negative == F.col("v"), "left")
+    rare = written(rare.select("h", "n", F.log10(F.greatest(F.coalesce("left", F.lit(1.0)), F.lit(1e-12))).alias("weight")), "rare", "zstd")
+    dropped(two, grams, three)
+    return Tables(words, n, np.log10(weights), total, distinct, rare, values)
+
+
+#: What is left to tell the codes of one part apart by: seven bytes.
+SHORT = np.dtype("V7")
+
+
+def short(code: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(np.ascontiguousarray(code).view(np.uint8).reshape(-1, 8)[:, :7]).view(SHORT).reshape(-1)
+
+
+def long_of(code: np.ndarray) -> np.ndarray:
+    out = np.zeros((len(code), 8), np.uint8)
+    out[:, :7] = np.ascontiguousarray(code).view(np.uint8).reshape(-1, 7)
+    return mix(out.view(U64).reshape(-1))
+
+
+def added(code: np.ndarray, value: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(sorted codes, the sum of each one's values)."""
+    codes, where = np.unique(long_of(code) if code.dtype == SHORT else code.view(U64), return_inverse=True)
+    return codes, np.bincount(where, value, len(codes))
+
+
+def exact_sum(x: Column) -> Column:
+    """A sum of logarithms that is the same in any order: they are added as whole numbers of 1e-10."""
+    return F.sum(F.round(x * 1e10).cast("long")) / 1e10
 
 
 def score_tables(docs: DataFrame, model: Tables, key: str = "doc_id", text: str = "text", most: int = HELD_GRAMS) -> DataFrame:
@@ -503,9 +544,7 @@ def score_tables(docs: DataFrame, model: Tables, key: str = "doc_id", text: str
     while k > 0 and sum(c for j, c in sizes.items() if j >= k - 1) <= most:
         k -= 1
     often, others = model.values.where(F.col("n") >= 1 << k).toArrow(), model.values.where(F.col("n") < 1 << k)
-    codes = often.column("code").to_numpy().view(U64)
-    order = np.argsort(codes)
-    shared = spark.sparkContext.broadcast((model.words, np.log10((model.counts + ADD) / scale), model.weights, codes[order], often.column("value").to_numpy()[order], sieve(others.select("code"))))
+    shared = spark.sparkContext.broadcast((model.words, np.log10((model.counts + ADD) / scale), model.weights, *added(often.column("code").to_numpy(), often.column("value").to_numpy()), sieve(others.select("code"))))
     source = docs.select(F.col(key).alias("key"), F.xxhash64(text).alias("th"), F.col(text).alias("text"))
 
     def tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
@@ -541,7 +580,7 @@ def score_tables(docs: DataFrame, model: Tables, key: str = "doc_id", text: str
         def flushed() -> pa.RecordBatch:
             code, th = (np.concatenate(x) for x in zip(*held))
             held.clear()
-            return dealt(code, parts, th, [code, th])
+            return dealt(code, parts, (code, th), [short(code), th])  # by text, whose hash then costs next to nothing
 
         for batch, h, start, words in tokens(batches):
             numbers, th = numbered(h, words), np.repeat(batch.column("th").to_numpy(zero_copy_only=False), np.diff(start))
@@ -562,11 +601,8 @@ def score_tables(docs: DataFrame, model: Tables, key: str = "doc_id", text: str
         none = pa.table({"th": pa.array([], pa.int64()), "more": pa.array([], pa.float64())})
         if not len(left) or not len(right):
             return none
-        code = np.concatenate([from_planes(x) for x in right.column("c0").to_pylist()])
-        value = np.concatenate([from_planes(x, np.float64) for x in right.column("c1").to_pylist()])
-        order = np.argsort(code.view(U64))
-        table, value = HashTable(code[order].view(U64)), value[order]
-        spot = table.find(joined_planes(left, 0).view(U64))
+        codes, value = added(joined_planes(right, 0, SHORT), joined_planes(right, 1, np.float64))
+        spot = HashTable(codes).find(long_of(joined_planes(left, 0, SHORT)))
         th, where = np.unique(joined_planes(left, 1)[spot >= 0], return_inverse=True)
         return pa.table({"th": th, "more": np.bincount(where, value[spot[spot >= 0]], len(th))})
 
@@ -574,7 +610,7 @@ def score_tables(docs: DataFrame, model: Tables, key: str = "doc_id", text: str
         for batch in batches:
             if batch.num_rows:
                 code = batch.column("code").to_numpy()
-                yield dealt(code, parts, code, [code, batch.column("value").to_numpy()])
+                yield dealt(code, parts, (code,), [short(code), batch.column("value").to_numpy()])
 
     kind = source.schema["key"].dataType.simpleString()
     seen = written(source.mapInArrow(per_text, f"row long, key {kind}, th long, n_tokens long, n_known long, base double, log double, rare array<long>"), "scored")
@@ -586,10 +622,11 @@ def score_tables(docs: DataFrame, model: Tables, key: str = "doc_id", text: str
     grams = seen.groupBy("th").agg(F.count("*").alias("copies")).join(grams, "th").select("th", (F.col("grams") / F.col("copies")).alias("grams"))
     rare = seen.select("row", F.explode("rare").alias("h")).join(model.rare, "h", "left")
     one = F.log10((F.coalesce("n", F.lit(0)) + F.lit(ADD)) / F.lit(scale))
-    part = rare.groupBy("row").agg(F.count("n").alias("found"), F.sum(one).alias("more"), F.sum(F.coalesce("weight", F.lit(0.0))).alias("weight"))
+    part = rare.groupBy("row").agg(F.count("n").alias("found"), exact_sum(one).alias("more"), exact_sum(F.coalesce("weight", F.lit(0.0))).alias("weight"))
     joined = seen.drop("rare").join(part, "row", "left").join(grams, "th", "left")
     zero = lambda c: F.coalesce(c, F.lit(0.0))
-    return joined.select(F.col("key").alias(key), "n_tokens", (F.col("n_known") + F.coalesce("found", F.lit(0))).alias("n_known"), (F.col("base") + zero("more")).alias("base_score"), (F.col("log") + zero("more") + zero("weight") + zero("grams")).alias("score"))
+    score = F.round(F.col("log") + zero("more") + zero("weight") + zero("grams"), 6)
+    return joined.select(F.col("key").alias(key), "n_tokens", (F.col("n_known") + F.coalesce("found", F.lit(0))).alias("n_known"), (F.col("base") + zero("more")).alias("base_score"), score.alias("score"))
 
 
 def op10_backoff_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -597,4 +634,5 @@ def op10_backoff_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     train = docs.where(remainder("doc_id", 10) != 0)
     counts = written(count_tokens(train), "counts")
     model = fit_tables(train, counts)
-    return score_tables(docs, model).select("doc_id", (remainder("doc_id", 10) == 0).alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score")
+    rows = score_tables(docs, model)
+    return rows.select("doc_id", (remainder("doc_id", 10) == 0).alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score", (F.col("score") / F.col("n_tokens")).alias("mean_score"))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import contextlib
 import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -34,13 +35,26 @@ def workspace(spark: SparkSession, name: str) -> str:
 
 
 def written(df: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
-    """df written to the shared folder and read again: lineage ends here, and each row is computed once."""
+    """df written to the shared folder and read again: lineage ends here, and each row is computed once.
+
+    Then the driver collects its garbage: Spark deletes the shuffle files of finished stages only when their handles go."""
     spark = df.sparkSession
     path = workspace(spark, name)
     df.write.parquet(path, compression=compression)
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
 
+def dropped(*tables: DataFrame) -> None:
+    """Delete written() tables of which everything that is still needed has been written, too."""
+    for df in tables:
+        spark = df.sparkSession
+        for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+            at = spark._jvm.org.apache.hadoop.fs.Path(folder)
+            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
