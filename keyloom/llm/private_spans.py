@@ -8,10 +8,12 @@ sentences that hold the kinds in many written forms beside numbers that are not
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import re
 from collections.abc import Iterator
 from functools import cache
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -101,6 +103,15 @@ def features(span: str, tokens: int, before: str) -> list[int]:
     return [i for i, x in enumerate(found) if x]
 
 
+def trimmed(text: str, a: int, b: int) -> tuple[int, int]:
+    """The span without punctuation at its ends; of nothing else, its first place."""
+    while a < b and text[a] in EDGE:
+        a += 1
+    while b > a and text[b - 1] in EDGE:
+        b -= 1
+    return a, b
+
+
 class Field:
     """Weights of a semi-Markov field: (features x labels) and (label before x label)."""
 
@@ -110,23 +121,18 @@ class Field:
         self.step = np.zeros((k, k)) if step is None else step
 
     @staticmethod
-    def segments(text: str, tokens: list[tuple[int, int]]) -> list[list[tuple[list[int], int, int]]]:
-        """For each end and length 1..MAX_TOKENS: features, start and end of the span, trimmed of punctuation."""
+    def row(text: str, tokens: list[tuple[int, int]], j: int) -> list[tuple[list[int], int, int]]:
+        """Of the segments that end with token j, by length 1..MAX_TOKENS: features, start and end of the span, trimmed of punctuation."""
         out = []
-        for j in range(len(tokens)):
-            row = []
-            for length in range(1, min(MAX_TOKENS, j + 1) + 1):
-                a, b = tokens[j - length + 1][0], tokens[j][1]
-                while a < b and text[a] in EDGE:
-                    a += 1
-                while b > a and text[b - 1] in EDGE:
-                    b -= 1
-                if b - a > 256:  # longer than any kind
-                    break
-                row.append((features(text[a:b], length, text[max(0, a - 16) : a]), a, b))
-            out.append(row or [([0], *tokens[j])])
+        for length in range(1, min(MAX_TOKENS, j + 1) + 1):
+            a, b = trimmed(text, tokens[j - length + 1][0], tokens[j][1])
+            out.append((features(text[a:b], length, text[max(0, a - 16) : a]), a, b))
         return out
 
+    @classmethod
+    def segments(cls, text: str, tokens: list[tuple[int, int]]) -> list[list[tuple[list[int], int, int]]]:
+        return [cls.row(text, tokens, j) for j in range(len(tokens))]
+
     def scores(self, segments: list) -> list[np.ndarray]:
         """(lengths x labels) for each end. Only single tokens can be of no kind."""
         out = []
@@ -136,23 +142,25 @@ class Field:
             out.append(s)
         return out
 
-    def best(self, segments: list) -> list[tuple[int, int, int]]:
-        """(label, start, end) of the segments with a kind on the best path."""
-        scores, k = self.scores(segments), len(LABELS)
-        alpha, back = [np.full(k, -np.inf)], []
+    def best(self, text: str, tokens: list[tuple[int, int]]) -> list[tuple[int, int, int]]:
+        """(label, start, end) of the segments with a kind on the best path over all tokens; a token keeps 12 bytes of the way back."""
+        k, n = len(LABELS), len(tokens)
+        alpha = [np.full(k, -np.inf)]  # of the last MAX_TOKENS places
         alpha[0][0] = 0.0
-        for j, s in enumerate(scores):
-            reach = np.array([(alpha[j - length][:, None] + self.step).max(0) for length in range(len(s))]) + s
-            length = reach.argmax(0)
-            alpha.append(reach.max(0))
-            back.append([(int(n), int((alpha[j - n][:, None] + self.step)[:, y].argmax())) for y, n in enumerate(length)])
-        out, j, y = [], len(scores), int(alpha[-1].argmax())
+        long, came = np.zeros((n, k), np.int8), np.zeros((n, k), np.int8)
+        for j in range(n):
+            s = self.scores([self.row(text, tokens, j)])[0]
+            steps = [alpha[-1 - m][:, None] + self.step for m in range(len(s))]
+            reach = np.array([x.max(0) for x in steps]) + s
+            long[j] = reach.argmax(0)
+            came[j] = [steps[m][:, y].argmax() for y, m in enumerate(long[j])]
+            alpha = [*alpha[-MAX_TOKENS + 1 :], reach.max(0)]
+        out, j, y = [], n, int(alpha[-1].argmax())
         while j > 0:
-            n, before = back[j - 1][y]
+            m = int(long[j - 1, y])
             if y:
-                _, a, b = segments[j - 1][n]
-                out.append((y, a, b))
-            j, y = j - n - 1, before
+                out.append((y, *trimmed(text, tokens[j - 1 - m][0], tokens[j - 1][1])))
+            j, y = j - m - 1, int(came[j - 1, y])
         return out[::-1]
 
     def gradient(self, segments: list, gold: list[tuple[int, int, int]]) -> tuple[float, np.ndarray, np.ndarray]:
@@ -261,36 +269,26 @@ def trained(sentences: int = 260, epochs: int = 14, seed: int = 11) -> Field:
 
 # ---- finding
 
-TRIGGER = re.compile(r"[0-9@]+|[\[({<]\s*(?:at|AT)\s*[\])}>]")
+TRIGGER = re.compile(r"[0-9@]+|[\[({<]\s*at\s*[\])}>]", re.I)
+word = re.compile(r"\S+").finditer
 
 
 def field_spans(text: str, field: Field) -> list[tuple[str, int, int]]:
-    """Spans of the best path. Every kind holds a digit, an @ or a bracketed "at", so only windows around those are searched."""
+    """Spans of the best path. Every kind holds a digit, an @ or a bracketed "at", so only the tokens around those are looked
+    at, as far as a segment can reach; tokens and texts may be of any length."""
+    if not TRIGGER.search(text):
+        return []
+    tokens = [m.span() for m in word(text)]
+    begin = [a for a, _ in tokens]
     windows: list[list[int]] = []
     for m in TRIGGER.finditer(text):
-        a, b = m.span()
-        for _ in range(MAX_TOKENS):  # the token's rest, and tokens before and after
-            while a > 0 and text[a - 1].isspace() and a > m.start() - 400:
-                a -= 1
-            while a > 0 and not text[a - 1].isspace() and a > m.start() - 400:
-                a -= 1
-            while b < len(text) and text[b].isspace() and b < m.end() + 400:
-                b += 1
-            while b < len(text) and not text[b].isspace() and b < m.end() + 400:
-                b += 1
+        a = max(0, bisect.bisect_right(begin, m.start()) - MAX_TOKENS)
+        b = min(len(tokens), bisect.bisect_right(begin, m.end() - 1) + MAX_TOKENS - 1)
         if windows and a <= windows[-1][1]:
             windows[-1][1] = b
         else:
             windows.append([a, b])
-    out = []
-    for a, b in windows:
-        tokens = [(a + m.start(), a + m.end()) for m in re.finditer(r"\S+", text[a:b])]
-        for begin in range(0, len(tokens), 400):
-            part = tokens[begin : begin + 400 + MAX_TOKENS]
-            for y, s, e in field.best(Field.segments(text, part)):
-                if not out or s >= out[-1][2]:
-                    out.append((LABELS[y], s, e))
-    return out
+    return [(LABELS[y], s, e) for a, b in windows for y, s, e in field.best(text, tokens[a:b]) if s < e]
 
 
 def find_spans(text: str | None, field: Field) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:
@@ -298,9 +296,11 @@ def find_spans(text: str | None, field: Field) -> tuple[list[tuple[str, int, int
     if not text:
         return [], []
     base = base_spans(text)
-    if not has_digit(text) and "@" not in text and "at" not in text:
-        return base, base
-    more = [x for x in field_spans(text, field) if not any(s < x[2] and x[1] < e for _, s, e in base)]
+    taken = sorted((a, b) for _, a, b in base)
+    starts = [a for a, _ in taken]
+    ends = [*accumulate((b for _, b in taken), max)]
+    free = lambda a, b: not (i := bisect.bisect_left(starts, b)) or ends[i - 1] <= a
+    more = [x for x in field_spans(text, field) if free(x[1], x[2])]
     return base, sorted([*base, *more], key=lambda x: (KINDS.index(x[0]), x[1])) if more else base
 
 
@@ -322,23 +322,24 @@ def joined(spans: list[tuple[str, int, int]]) -> str:
 
 
 def private_columns(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",), flat: bool = True) -> DataFrame:
-    """The kept columns (flat=False: as one struct, kept) and n_email, n_ip, n_card, n_phone (base spans), base_sha256, spans, redacted of each row."""
+    """The kept columns (flat=False: as one struct, kept) and n_email, n_ip, n_card, n_phone (base spans), base_sha256, spans, n_spans
+    (of all spans), redacted of each row. A null or empty text has no spans and stays as it is; equal texts have equal spans."""
     field = trained()
     source, kept, inside = kept_and_text(docs, keep, text)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, inside=inside):
-            rows: list[list] = [[] for _ in range(7)]
+            rows: list[list] = [[] for _ in range(8)]
             for t in batch.column("text").to_pylist():
                 base, spans = find_spans(t, field)
                 counts = [sum(k == kind for k, _, _ in base) for kind in BASE]
-                for column, value in zip(rows, [*counts, hashlib.sha256(joined(base).encode()).hexdigest(), joined(spans), redacted(t, spans) if spans else t]):
+                for column, value in zip(rows, [*counts, hashlib.sha256(joined(base).encode()).hexdigest(), joined(spans), len(spans), redacted(t, spans) if spans else t]):
                     column.append(value)
-            kinds = [pa.int64()] * 4 + [pa.string()] * 3
+            kinds = [pa.int64()] * 4 + [pa.string()] * 2 + [pa.int64(), pa.string()]
             yield pa.RecordBatch.from_arrays([batch.column("kept"), *(pa.array(r, k) for r, k in zip(rows, kinds))], ["kept", *names])
 
-    names = ["n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "redacted"]
-    out = source.mapInArrow(task, f"kept {kept}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, redacted string")
+    names = ["n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_spans", "redacted"]
+    out = source.mapInArrow(task, f"kept {kept}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long, redacted string")
     return out.select("kept.*" if flat else "kept", *names)
 
 

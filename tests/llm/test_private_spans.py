@@ -40,6 +40,34 @@ def test_field_adds_and_keeps():
     assert p.redacted("at a@b.co now", [("email", 3, 9)]) == "at <EMAIL> now"
 
 
+def test_spans_of_any_length_and_case():
+    field, rng = p.trained(), random.Random(4)
+    key = "".join(rng.choice("0123456789abcdef") for _ in range(320))
+    text = f"filler words and then secret = {key} and more"
+    assert ("secret", text.index(key), text.index(key) + 320) in p.find_spans(text, field)[1]
+    for at, dot in (("[at]", "[dot]"), ("[AT]", "[DOT]"), ("(At)", "(dot)")):
+        text = f"write to bob {at} corp {dot} com please"
+        assert "email" in {k for k, _, _ in p.find_spans(text, field)[1]}, at
+    # what stands after a very long token, and after very many tokens, is found as well
+    for text in ("x" * 5000 + " tel (555) 123-4567 now", "1 2 " * 3000 + "tel (555) 123-4567 now"):
+        assert ("phone", text.index("(555)"), text.index(" now")) in p.find_spans(text, field)[1]
+
+
+def test_held_out_sentences():
+    """Recall and precision on made-up sentences of another seed, by kind and place."""
+    field, hit, asked, found = p.trained(), 0, 0, 0
+    for pieces in p._sentences(600, 99):
+        text, gold = "", set()
+        for piece, label in pieces:
+            if label:
+                a, b = p.trimmed(piece, 0, len(piece))
+                gold.add((p.LABELS[label], len(text) + a, len(text) + b))
+            text += piece + " "
+        spans = set(p.find_spans(text, field)[1])
+        hit, asked, found = hit + len(gold & spans), asked + len(gold), found + len(spans)
+    assert hit / asked > 0.9 and hit / found > 0.9, (hit / asked, hit / found)
+
+
 def test_best_path_is_brute_force():
     rng = np.random.default_rng(0)
     field = p.Field(rng.normal(size=(p.FEATURES, len(p.LABELS))), rng.normal(size=(len(p.LABELS),) * 2))
@@ -59,7 +87,7 @@ def test_best_path_is_brute_force():
     every = list(paths(4))
     value, _, path = max(every)
     want = [(y, *segments[j][n - 1][1:]) for j, n, y in path if y]
-    assert field.best(segments) == want
+    assert field.best(text, [m.span() for m in re.finditer(r"\S+", text)]) == want
     total = np.logaddexp.reduce([v for v, _, _ in every])
     got, w, t = field.gradient(segments, list(path))
     assert abs(got - (value - total)) < 1e-8
@@ -73,4 +101,5 @@ def test_columns(docs, nasty, none):
     rows = p.private_columns(docs).collect()
     assert len(rows) == len(nasty)
     assert sorted(str(r["redacted"]) for r in rows if not r["spans"]) == sorted(str(t) for _, t in nasty if not p.find_spans(t, p.trained())[1])
+    assert all(r["n_spans"] == (r["spans"].count(",") + 1 if r["spans"] else 0) for r in rows)
     assert p.private_columns(none).count() == 0
