@@ -139,15 +139,17 @@ class ByteNet:
 
 
 def fit(labelled: DataFrame, key: str = "doc_id", text: str = "text", label: str = "lang", per_label: int = TRAIN_TEXTS) -> ByteNet | None:
-    """A network trained on about per_label texts of each label; None if there is nothing to learn from."""
+    """A network trained on about per_label texts of each label; None if there is nothing to learn from.
+
+    Which texts is told by a hash of the text alone, and equal ones count once, so that copies crowd nothing out."""
     rows = labelled.where(F.col(label).isNotNull() & F.col(text).isNotNull())
-    share = F.shiftrightunsigned(F.xxhash64(F.col(key), F.col(text)), 11).cast("double") / F.lit(float(1 << 53))
+    share = F.shiftrightunsigned(F.xxhash64(F.col(text)), 11).cast("double") / F.lit(float(1 << 53))
     size = rows.groupBy(F.col(label).alias("label")).count().collect()  # a row a language
     if not size:
         return None
-    # about per_label texts of each label fall below this share of the hash range
+    # at most about per_label distinct texts of each label fall below this share of the hash range
     below = F.create_map(*[F.lit(x) for r in size for x in (r["label"], per_label / r["count"])])
-    picked = rows.where(share < below[F.col(label)]).limit(2 * per_label * len(size)).select(F.col(key).alias("key"), F.col(label).alias("label"), F.col(text).alias("text"))
+    picked = rows.where(share < below[F.col(label)]).groupBy(F.col(label).alias("label"), F.col(text).alias("text")).agg(F.min(F.col(key)).alias("key"))
     gap = F.greatest(F.length("text") - LENGTH, F.lit(0)) / (TRAIN_WINDOWS - 1)  # windows are spread evenly over the whole text
     spread = F.array_distinct(F.transform(F.sequence(F.lit(0), F.lit(TRAIN_WINDOWS - 1)), lambda i: (1 + i * gap).cast("int")))
     sample = picked.select("label", "key", F.explode(F.transform(spread, lambda at: F.col("text").substr(at, F.lit(LENGTH)))).alias("text")).toArrow().sort_by([("label", "ascending"), ("key", "ascending"), ("text", "ascending")])
