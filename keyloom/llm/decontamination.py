@@ -21,31 +21,34 @@ from .common import U64, HashTable, documents, kept_and_text, mix, slices
 
 Q = 10
 BUDGET = 0.08
-WINDOW, STRIDE = 128, 64
-#: Shorter items name nothing in particular; they are never reported.
+#: A verbatim excerpt of WINDOW + STRIDE - 1 characters of a longer item holds a whole window, wherever it begins.
+WINDOW, STRIDE = 96, 16
+#: Shorter items name nothing in particular; they are found verbatim only, where they begin and end as words do.
 SHORTEST = 24
 BAND = 16
 #: Items are held by the workers in parts of at most so many characters; a larger benchmark takes several passes.
 PART_CHARS = 8 << 20
-POWERS = (U64(0x9E3779B97F4A7C15) ** np.arange(Q, dtype=U64)).astype(U64)
+#: Shared q-grams of one text that are counted at a time.
+HITS = 1 << 20
+POWERS = (U64(0x9E3779B97F4A7C15) ** np.arange(SHORTEST, dtype=U64)).astype(U64)
 
 
 def lowered(text: str) -> str:
-    low = text.lower()
-    return low if len(low) == len(text) else text
+    """In lower case, code point by code point: the capital dotted I is the one that would become two."""
+    return text.replace("\u0130", "i").lower()
 
 
 def code_points(text: str) -> np.ndarray:
     return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
 
 
-def gram_hashes(points: np.ndarray) -> np.ndarray:
+def gram_hashes(points: np.ndarray, q: int = Q) -> np.ndarray:
     """Hash of the q-gram at each place."""
-    n = max(0, len(points) - Q + 1)
+    n = max(0, len(points) - q + 1)
     out = np.zeros(n, U64)
     wide = points.astype(U64)
     with np.errstate(over="ignore"):
-        for k in range(Q):
+        for k in range(q):
             out += wide[k : k + n] * POWERS[k]
     return mix(out)
 
@@ -59,8 +62,11 @@ class Patterns:
 
     def __post_init__(self) -> None:
         self.window: list[tuple[int, str]] = []  # (item's place in items, window)
+        self.short: dict[int, dict[str, list[int]]] = {}  # by length: the short items of each text
         for i, t in enumerate(self.texts):
             if len(t) < SHORTEST:
+                if t.strip():
+                    self.short.setdefault(len(t), {}).setdefault(t, []).append(i)
                 continue
             starts = {*range(0, max(1, len(t) - WINDOW + 1), STRIDE), max(0, len(t) - WINDOW)}
             self.window += [(i, t[s : s + WINDOW]) for s in sorted(starts)]
@@ -75,6 +81,7 @@ class Patterns:
         keys, first, count = np.unique(flat[order], return_index=True, return_counts=True)
         self.owner, self.place, self.first, self.count = owner[order], place[order], first, count
         self.table = HashTable(keys)
+        self.sought: dict[int, np.ndarray] = {}
         self.sieve = np.zeros(1 << 24, bool)
         self.sieve[(keys >> U64(40)).astype(np.int64)] = True
 
@@ -88,17 +95,39 @@ class Patterns:
         if not len(at):
             return []
         count = self.count[key]
-        hit = np.repeat(self.first[key], count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-        window, diagonal = self.owner[hit], np.repeat(at, count) - self.place[hit] + WINDOW
-        k = self.budget[window]
-        band = diagonal // BAND
-        low = diagonal - band * BAND <= k  # also within reach of the band before
-        window, band = np.concatenate([window, window[low]]), np.concatenate([band, band[low] - 1])
-        code, n = np.unique(window << 40 | (band + 1), return_counts=True)
-        window, band = code >> 40, (code & ((1 << 40) - 1)) - 1
-        enough = n >= self.need[window]
+        codes, sums = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        part = np.cumsum(count) // HITS  # what many windows share is counted piece by piece
+        for cut in np.split(np.arange(len(at)), np.flatnonzero(np.diff(part)) + 1):
+            own = count[cut]
+            hit = np.repeat(self.first[key[cut]], own) + np.arange(own.sum()) - np.repeat(np.cumsum(own) - own, own)
+            window, diagonal = self.owner[hit], np.repeat(at[cut], own) - self.place[hit] + WINDOW
+            k = self.budget[window]
+            band = diagonal // BAND
+            low = diagonal - band * BAND <= k  # also within reach of the band before
+            window, band = np.concatenate([window, window[low]]), np.concatenate([band, band[low] - 1])
+            code, n = np.unique(window << 40 | (band + 1), return_counts=True)
+            codes, where = np.unique(np.concatenate([codes, code]), return_inverse=True)
+            sums = np.bincount(where, np.concatenate([sums, n]), len(codes)).astype(np.int64)
+        window, band = codes >> 40, (codes & ((1 << 40) - 1)) - 1
+        enough = sums >= self.need[window]
         return [(w, b * BAND - WINDOW, b * BAND + BAND + int(self.budget[w]) - WINDOW) for w, b in zip(window[enough].tolist(), band[enough].tolist())]
 
+    def verbatim(self, text: str, points: np.ndarray) -> list[tuple[int, int, int]]:
+        """(item's place, start, end) of the short items that stand in the text as words or between words."""
+        out = []
+        for length, known in self.short.items():
+            if length not in self.sought:
+                self.sought[length] = np.sort(np.concatenate([gram_hashes(code_points(t), length) for t in known]))
+            grams, keys = gram_hashes(points, length), self.sought[length]
+            spot = np.searchsorted(keys, grams)
+            spot[spot == len(keys)] = 0
+            for a in np.flatnonzero(keys[spot] == grams).tolist():
+                b = a + length
+                joined = lambda i: 0 < i < len(text) and text[i - 1].isalnum() and text[i].isalnum()
+                if not joined(a) and not joined(b):
+                    out += [(i, a, b) for i in known.get(text[a:b], ())]
+        return out
+
 
 def aligned(patterns: list[str], regions: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Least edit distance of each pattern to a piece of its region, and that piece's start and end; all pairs step together."""
@@ -136,7 +165,9 @@ def leaks_in(texts: list[str], patterns: Patterns) -> list[list[tuple[int, int,
     todo = []
     low = [lowered(t) for t in texts]
     for i, t in enumerate(low):
-        for w, first, last in patterns.regions(gram_hashes(code_points(t))) if len(t) >= Q else ():
+        points = code_points(t)
+        found[i] += [(item, a, b, 0) for item, a, b in patterns.verbatim(t, points)]
+        for w, first, last in patterns.regions(gram_hashes(points)):
             item, pattern = patterns.window[w]
             k = int(patterns.budget[w])
             a, b = max(0, first - k), min(len(t), last + len(pattern) + k)
@@ -172,8 +203,8 @@ def _parts(benchmark: DataFrame, item: str, text: str) -> Iterator[tuple[list[in
 def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
     """doc_id, item_id, start, end, n_windows, distance: a row for each item of which a window occurs in a document.
 
-    start and end (code points, end exclusive) span all windows found. Null texts hold nothing, null or short items are
-    never found; a document that is repeated is reported as often, an item too."""
+    start and end (code points, end exclusive) span all windows found. Null texts hold nothing, null and blank items are
+    never found, items under SHORTEST only verbatim; a document that is repeated is reported as often, an item too."""
     source = docs.select(F.col(key).alias("key"), F.col(text).alias("text"))
     kind = source.schema["key"].dataType.simpleString()
     names = ["key", "item_id", "start", "end", "n_windows", "distance"]
@@ -199,7 +230,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text:
 
 def mark_leaks(docs: DataFrame, benchmark: DataFrame, keep: tuple[str, ...], text: str = "text", item: str = "item_id", item_text: str = "text", flat: bool = True) -> DataFrame:
     """The kept columns (flat=False: as one struct, kept) and n_leaks, the number of items of which a window occurs in the
-    row's text. No row is moved."""
+    row's text, 0 for a null text. No row is moved, and of repeated rows each has its own."""
     source, kind, inside = kept_and_text(docs, keep, text)
     more = "" if inside else ", text string"
     now = source.withColumn("n_leaks", F.lit(0).cast("long"))

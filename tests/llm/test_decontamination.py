@@ -60,6 +60,34 @@ def test_edge_cases(spark, docs, none, benchmark):
     assert d.find_leaks(docs, benchmark.limit(0)).count() == 0
 
 
+def test_case_that_changes_lengths_and_short_items():
+    item = "the quick brown fox jumps over the lazy dog again and again"
+    patterns = d.Patterns([1, 2, 3, 4], [item, "ab cd", "forty-two is the answer", "x"])
+    text = "\u0130stanbul " + item.upper() + " end"
+    assert [h[0] for h in d.leaks_in([text], patterns)[0]] == [0]
+    assert [h[:3] for h in d.leaks_in(["so AB cd, and"], patterns)[0]] == [(1, 3, 8)]
+    assert d.leaks_in(["grab cd", "ab cdx", "ab  cd", "exit", ""], patterns) == [[]] * 5
+    assert [h[0] for h in d.leaks_in(["Forty-two is the answer!"], patterns)[0]] == [2]
+
+
+def test_excerpts_at_any_place():
+    rng = random.Random(8)
+    item = "".join(rng.choice("abcdefgh ") for _ in range(400))
+    patterns = d.Patterns([1], [item])
+    size = d.WINDOW + d.STRIDE - 1
+    for at in range(0, 400 - size, 7):
+        assert d.leaks_in(["zzz " + item[at : at + size] + " yyy"], patterns)[0]
+
+
+def test_grams_that_many_items_share(monkeypatch):
+    monkeypatch.setattr(d, "HITS", 50)
+    same = "all items begin with these words and then go on "
+    rng = random.Random(5)
+    items = [same + "".join(rng.choice("abcdefgh ") for _ in range(80)) for _ in range(30)]
+    patterns = d.Patterns(list(range(30)), items)
+    assert [h[0] for h in d.leaks_in(["x " + items[7] + " y"], patterns)[0] if h[4] == 0] == [7]
+
+
 def test_several_passes(monkeypatch, spark, benchmark):
     docs = made(spark, [(1, "x the quick brown fox jumps over the lazy dog again and again y")])
     two = benchmark.unionByName(spark.createDataFrame([(9, "over the lazy dog again and again")], "item_id long, text string"))
