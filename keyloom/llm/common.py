@@ -165,15 +165,19 @@ def mix(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> U64(31))
 
 
-def prefix_hashes(raw: np.ndarray) -> np.ndarray:
-    """Running sums from which span_hashes() takes the hash of any span in constant time."""
-    powers, _ = _power_tables(len(raw) + 1)
-    out = np.zeros(len(raw) + 1, U64)
+def running(codes: np.ndarray) -> np.ndarray:
+    """Running sums from which span_hashes() takes the hash of any span of the symbols with these codes in constant time."""
+    powers, _ = _power_tables(len(codes) + 1)
+    out = np.zeros(len(codes) + 1, U64)
     with np.errstate(over="ignore"):
-        np.cumsum(BYTE_CODE[raw] * powers[: len(raw)], dtype=U64, out=out[1:])
+        np.cumsum(codes * powers[: len(codes)], dtype=U64, out=out[1:])
     return out
 
 
+def prefix_hashes(raw: np.ndarray) -> np.ndarray:
+    return running(BYTE_CODE[raw])
+
+
 def span_hashes(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     _, inverse = _power_tables(len(sums))
     with np.errstate(over="ignore"):

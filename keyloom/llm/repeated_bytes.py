@@ -4,8 +4,10 @@ A string of LENGTH bytes contains the gram of least hash among its grams, and eq
 place: their anchor. A text's strings are dealt by their anchors: those that begin well before it meet all others with
 the same bytes before it, the rest meet those with the same bytes after it. Equal stretches of text become one with a
 count. What is left in a group is concatenated with its neighbours up to a bounded size, its suffix array is built, and
-runs of suffixes whose common prefixes reach LENGTH are repeats. Groups too large for a task are dealt again by whole
-strings.
+runs of suffixes whose common prefixes reach LENGTH are repeats. Groups too large for a task are first dealt again: the
+strings that begin at about the same distance from the anchor have nearly all their bytes in common, and those decide.
+
+The same with words for bytes finds the passages of over 50 words that several documents share.
 """
 
 from __future__ import annotations
@@ -18,15 +20,33 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, column_bytes, documents, mix, prefix_hashes, slices, span_hashes, written
+from .common import U64, column_bytes, documents, mix, prefix_hashes, running, slices, span_hashes, words_of, written
 from .suffix_array import common_prefixes, suffix_array
 
 LENGTH = 400
+#: Words of a passage, and bytes that stand for a word where suffixes are sorted.
+PASSAGE, WORD_BYTES = 51, 4
 BLOCK_BYTES = 2 << 20
+#: Bytes of stretches for a task that sorts suffixes.
+TASK_BYTES = 4 << 20
 LARGE_GROUP = 20_000
+#: Starts at so many distances from an anchor are dealt together when a large group is dealt again.
+NEAR = 16
 BLOOM_BITS = 1 << 26
 
 
+def symbols(column: pa.Array, words: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(running sums of the symbols' codes, symbols before each text, bytes that stand for them): bytes, or words of 28 bits each."""
+    raw, offsets = column_bytes(column)
+    sums = prefix_hashes(raw)
+    if not words:
+        return sums, offsets, raw
+    start, end, before = words_of(raw, offsets)
+    code = span_hashes(sums, start, end)
+    digits = [(code >> U64(7 * k)).astype(np.uint8) & 127 for k in range(WORD_BYTES)]
+    return running(code), before, np.stack(digits, 1).reshape(-1)
+
+
 def anchors(sums: np.ndarray, begin: int, end: int, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(anchor, first start, last start) of the strings of bytes begin..end: each start has one anchor, the leftmost gram of least hash."""
     gram = max(4, length // 8)
@@ -49,7 +69,7 @@ def anchors(sums: np.ndarray, begin: int, end: int, length: int) -> tuple[np.nda
     return begin + at[first], begin + first, begin + last
 
 
-def stretches(raw: np.ndarray, sums: np.ndarray, begin: int, end: int, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def stretches(sums: np.ndarray, begin: int, end: int, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(key, stretch, first start, number of starts): where the strings of one text are dealt to, and a hash of the bytes that they span."""
     if end - begin < length:
         none = np.zeros(0, np.int64)
@@ -73,16 +93,19 @@ def stretches(raw: np.ndarray, sums: np.ndarray, begin: int, end: int, length: i
     return key, stretch, at - begin, count
 
 
-def _occurrences(docs: DataFrame, length: int) -> DataFrame:
-    """docs: (th, size, text). A row for each stretch of each text and where it begins in it."""
+def _occurrences(docs: DataFrame, length: int, words: bool = False, only: np.ndarray | None = None) -> DataFrame:
+    """docs: (th, size, text). A row for each stretch of each text and where it begins in it; only: a filter of their keys."""
+    shared = None if only is None else docs.sparkSession.sparkContext.broadcast(only)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            raw, offsets = column_bytes(batch.column("text"))
-            sums = prefix_hashes(raw)
+            sums, offsets, _ = symbols(batch.column("text"), words)
             rows, keys, marks, counts, places, sizes = [], [], [], [], [], []
             for r, (a, b) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist())):
-                key, stretch, at, count = stretches(raw, sums, a, b, length)
+                key, stretch, at, count = stretches(sums, a, b, length)
+                if shared is not None:
+                    own = passes(shared.value, key)
+                    key, stretch, at, count = key[own], stretch[own], at[own], count[own]
                 if not len(key):
                     continue
                 order = np.argsort(stretch, kind="stable")
@@ -99,37 +122,72 @@ def _occurrences(docs: DataFrame, length: int) -> DataFrame:
     return docs.mapInArrow(task, "th long, size int, key long, stretch long, starts int, places array<int>")
 
 
-def _contents(docs: DataFrame, keys: DataFrame, length: int) -> DataFrame:
-    """(key, stretch, content) of the stretches with these keys; a Bloom filter of fixed size keeps most others in the workers."""
+def _common_keys(docs: DataFrame, length: int, words: bool) -> DataFrame:
+    """(key) of the groups that several stretches may be in; each worker sends a key of its texts at most twice."""
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+
+        def flushed() -> pa.RecordBatch:
+            key, n = np.unique(np.concatenate(held), return_counts=True)
+            held.clear()
+            return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.minimum(n, 2).astype(np.int32))], ["key", "n"])
+
+        for batch in slices(batches):
+            sums, offsets, _ = symbols(batch.column("text"), words)
+            held += [stretches(sums, a, b, length)[0] for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
+            size += len(sums)
+            if size > 8_000_000:
+                yield flushed()
+                size = 0
+        if held:
+            yield flushed()
+
+    return docs.select("text").mapInArrow(task, "key long, n int").groupBy("key").agg(F.sum("n").alias("n")).where("n > 1").select("key")
+
+
+def bloom(keys: DataFrame) -> np.ndarray:
+    """A filter of a fixed size over the keys; it only spares work."""
     slot = F.pmod("key", F.lit(BLOOM_BITS))
     bits = keys.select(slot.alias("slot")).groupBy(F.expr("bitmap_bucket_number(slot + 1)").alias("b")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(slot + 1))").alias("bits")).toArrow()
     flat = np.zeros(BLOOM_BITS // 8 + 4096, np.uint8)
     for b, part in zip(bits.column("b").to_pylist(), bits.column("bits").to_pylist()):
         flat[(b - 1) * 4096 : b * 4096] = np.frombuffer(part, np.uint8)
-    shared = docs.sparkSession.sparkContext.broadcast(flat)
+    return flat
+
+
+def passes(flat: np.ndarray, key: np.ndarray) -> np.ndarray:
+    slot = key.view(np.int64) % BLOOM_BITS
+    return (flat[slot >> 3] >> (slot & 7).astype(np.uint8) & 1).astype(bool)
+
+
+def _contents(docs: DataFrame, keys: DataFrame, length: int, words: bool = False) -> DataFrame:
+    """(key, stretch, content) of the stretches with these keys; a Bloom filter keeps most others in the workers."""
+    shared, step = docs.sparkSession.sparkContext.broadcast(bloom(keys)), WORD_BYTES if words else 1
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        flat, seen = shared.value, set()
+        seen = set()
         for batch in slices(batches):
-            raw, offsets = column_bytes(batch.column("text"))
-            sums, found = prefix_hashes(raw), ([], [], [])
+            (sums, offsets, content), found = symbols(batch.column("text"), words), ([], [], [])
             for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist()):
-                key, stretch, at, count = stretches(raw, sums, a, b, length)
-                slot = key.view(np.int64) % BLOOM_BITS
-                for i in np.flatnonzero(flat[slot >> 3] >> (slot & 7).astype(np.uint8) & 1).tolist():
+                key, stretch, at, count = stretches(sums, a, b, length)
+                for i in np.flatnonzero(passes(shared.value, key)).tolist():
                     mark = (int(key[i]), int(stretch[i]))
                     if mark not in seen:
                         seen.add(mark)
                         found[0].append(key[i]), found[1].append(stretch[i])
-                        found[2].append(raw[a + at[i] : a + at[i] + count[i] - 1 + length].tobytes())
+                        found[2].append(content[(a + at[i]) * step : (a + at[i] + count[i] - 1 + length) * step].tobytes())
             if found[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(np.array(found[0], U64).view(np.int64)), pa.array(np.array(found[1], U64).view(np.int64)), pa.array(found[2], pa.binary())], ["key", "stretch", "content"])
 
     return docs.mapInArrow(task, "key long, stretch long, content binary")
 
 
-def repeats_in(contents: list[bytes], times: np.ndarray, length: int) -> list[list[tuple[int, int]]]:
-    """Of stretches that occur so many times each: runs (first, last) of starts whose string occurs twice or more."""
+def repeats_in(contents: list[bytes], times: np.ndarray, length: int, step: int = 1, owners: np.ndarray | None = None) -> list[list[tuple[int, int]]]:
+    """Of stretches that occur so many times each: runs (first, last) of starts whose string occurs twice or more.
+
+    length and starts are in symbols of `step` bytes. owners: a text of each stretch; then a string must occur in two texts,
+    and times are those of texts."""
     size = np.array([len(c) for c in contents], np.int64)
     begin = np.cumsum(size + 1) - size - 1
     text = np.zeros(int(size.sum()) + len(size), np.uint8)
@@ -137,44 +195,52 @@ def repeats_in(contents: list[bytes], times: np.ndarray, length: int) -> list[li
     text[:] = np.where(flat == 255, 255, flat + 1)  # UTF-8 has no byte 255
     text[begin + size] = 0
     owner = np.repeat(np.arange(len(size)), size + 1)
-    inside = np.arange(len(text)) - begin[owner] <= size[owner] - length
-    order = suffix_array(text, length)
+    place = np.arange(len(text)) - begin[owner]
+    inside = (place <= size[owner] - length * step) & (place % step == 0)
+    order = suffix_array(text, length * step)
     order = order[inside[order]]
-    same = common_prefixes(text, order, length) >= length
+    if not len(order):
+        return [[] for _ in contents]
+    same = common_prefixes(text, order, length * step) >= length * step
+    same[0] = False
     group = np.cumsum(~same) - 1
-    total = np.bincount(group, times[owner[order]]) if len(order) else np.zeros(0)
-    hit = np.zeros(len(text), bool)
-    hit[order[total[group] >= 2]] = True
-    edge = np.flatnonzero(np.diff(np.concatenate([[0], hit.astype(np.int8), [0]])))
+    if owners is None:
+        good = np.bincount(group, times[owner[order]]) >= 2
+    else:
+        first, own = np.flatnonzero(~same), owners[owner[order]]
+        good = (np.maximum.reduceat(times[owner[order]], first) >= 2) | (np.minimum.reduceat(own, first) != np.maximum.reduceat(own, first))
+    hit = np.sort(order[good[group]])
     out: list[list[tuple[int, int]]] = [[] for _ in contents]
-    for a, b in zip(edge[::2].tolist(), edge[1::2].tolist()):
-        o = owner[a]
-        out[o].append((a - int(begin[o]), b - 1 - int(begin[o])))
+    edge = np.flatnonzero(np.diff(hit) != step) + 1
+    for a, b in zip(np.concatenate([[0], edge]).tolist() if len(hit) else [], [*edge.tolist(), len(hit)]):
+        o = owner[hit[a]]
+        out[o].append((int(hit[a] - begin[o]) // step, int(hit[b - 1] - begin[o]) // step))
     return out
 
 
-def _repeats(stretched: DataFrame, length: int) -> DataFrame:
-    """stretched: (key, stretch, times, content), sorted by key within partitions -> runs of repeated starts."""
+def _repeats(stretched: DataFrame, length: int, words: bool) -> DataFrame:
+    """stretched: (key, stretch, times, owner, content), sorted by key within partitions -> runs of repeated starts."""
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[tuple[int, int], tuple[int, bytes]] = {}
+        held: dict[tuple[int, int], tuple[int, int, bytes]] = {}
         size, now = 0, None
 
         def flushed() -> pa.RecordBatch:
-            found = repeats_in([c for _, c in held.values()], np.array([t for t, _ in held.values()], np.int64), length)
+            times, owner, content = zip(*held.values())
+            found = repeats_in(list(content), np.array(times, np.int64), length, WORD_BYTES if words else 1, np.array(owner, np.int64) if words else None)
             rows = [(k, s, a, b) for (k, s), runs in zip(held, found) for a, b in runs]
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names) if rows else pa.RecordBatch.from_arrays([pa.array([], t) for t in kinds], names)
 
         for batch in batches:
-            for key, stretch, times, content in zip(*(batch.column(c).to_pylist() for c in ("key", "stretch", "times", "content"))):
+            for key, stretch, *rest in zip(*(batch.column(c).to_pylist() for c in ("key", "stretch", "times", "owner", "content"))):
                 if key != now and size > BLOCK_BYTES:
                     yield flushed()
                     held.clear()
                     size = 0
                 now = key
                 if (key, stretch) not in held:
-                    held[key, stretch] = (times, content)
-                    size += len(content)
+                    held[key, stretch] = tuple(rest)
+                    size += len(rest[-1])
         if held:
             yield flushed()
 
@@ -182,38 +248,70 @@ def _repeats(stretched: DataFrame, length: int) -> DataFrame:
     return stretched.mapInArrow(task, "key long, stretch long, a int, b int")
 
 
-def _repeats_of_large(stretched: DataFrame, length: int) -> DataFrame:
-    """The same for groups of any size: every string is dealt by its own hash."""
+def _spread(stretched: DataFrame) -> DataFrame:
+    """Groups together, in as many tasks as their bytes ask for."""
+    parts = -(-(stretched.agg(F.sum(F.octet_length("content"))).first()[0] or 0) // TASK_BYTES) or 1
+    return stretched.repartition(parts, "key").sortWithinPartitions("key")
+
+
+def _pieces(stretched: DataFrame, length: int, words: bool) -> DataFrame:
+    """Large groups dealt again: key, stretch, times, owner, from, key2, stretch2, starts, content of the starts at NEAR neighbouring
+    distances before an anchor. The symbols that all those strings have make the new key."""
+    step = WORD_BYTES if words else 1
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, "content", 1 << 20):
+        for batch in slices(batches, "content"):
             raw, offsets = column_bytes(batch.column("content"))
-            sums = prefix_hashes(raw)
-            count = np.diff(offsets) - length + 1
-            row = np.repeat(np.arange(len(count)), count)
-            start = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
-            at = offsets[:-1][row] + start
-            take = pa.array(row)
-            yield pa.RecordBatch.from_arrays([batch.column("key").take(take), batch.column("stretch").take(take), batch.column("times").take(take), pa.array(start.astype(np.int32)), pa.array(span_hashes(sums, at, at + length).view(np.int64))], ["key", "stretch", "times", "a", "h"])
-
-    each = stretched.dropDuplicates(["key", "stretch"]).mapInArrow(task, "key long, stretch long, times long, a int, h long")
-    often = each.groupBy("h").agg(F.sum("times").alias("n")).where("n >= 2").select("h")
-    return each.join(often, "h", "left_semi").select("key", "stretch", "a", F.col("a").alias("b"))
-
-
-def repeated_runs(docs: DataFrame, length: int = LENGTH, large: int = LARGE_GROUP) -> DataFrame:
-    """docs: (th, size, text) -> (th, size, runs): the runs (first byte, end) that repeated strings cover, of each distinct text that has any."""
-    found = written(_occurrences(docs, length), "stretches")
+            sums = running(mix(np.ascontiguousarray(raw).view(np.uint32).astype(U64))) if words else prefix_hashes(raw)
+            rows, low, high, near, place, begin = [], [], [], [], [], []
+            for r, (a, b) in enumerate(zip((offsets[:-1] // step).tolist(), (offsets[1:] // step).tolist())):
+                for at, first, last in zip(*(x.tolist() for x in anchors(sums, a, b, length))):
+                    for n in range((at - last) // NEAR, (at - first) // NEAR + 1):
+                        rows.append(r), near.append(n), place.append(at), begin.append(a)
+                        low.append(max(first, at - n * NEAR - NEAR + 1)), high.append(min(last, at - n * NEAR))
+            low, high, near, place, begin = (np.array(x, np.int64) for x in (low, high, near, place, begin))
+            same = place - near * NEAR
+            with np.errstate(over="ignore"):
+                key = mix(span_hashes(sums, same, same - NEAR + 1 + length) + near.astype(U64) * U64(0x9E3779B97F4A7C15))
+                stretch = mix(span_hashes(sums, low, high + length) + (near << 20 | place - low).astype(U64) * U64(0x9E3779B97F4A7C15))
+            content = [raw[u:v].tobytes() for u, v in zip((low * step).tolist(), ((high + length) * step).tolist())]
+            take = pa.array(rows, pa.int64())
+            own = [batch.column(c).take(take) for c in ("key", "stretch", "times", "owner")]
+            new = [pa.array((low - begin).astype(np.int32)), pa.array(key.view(np.int64)), pa.array(stretch.view(np.int64)), pa.array((high - low + 1).astype(np.int32)), pa.array(content, pa.binary())]
+            yield pa.RecordBatch.from_arrays([*own, *new], ["key", "stretch", "times", "owner", "from", "key2", "stretch2", "starts", "content"])
+
+    return stretched.select("key", "stretch", "times", "owner", "content").mapInArrow(task, "key long, stretch long, times long, owner long, from int, key2 long, stretch2 long, starts int, content binary")
+
+
+def _repeats_of_large(stretched: DataFrame, length: int, words: bool) -> DataFrame:
+    """The same for groups of any size: dealt again by a longer context, then by suffix sorting, too."""
+    each = written(_pieces(stretched.dropDuplicates(["key", "stretch"]), length, words), "pieces")
+    times = F.when(F.min("owner") == F.max("owner"), F.max("times")).otherwise(F.sum("times")) if words else F.sum("times")
+    one = written(each.groupBy("key2", "stretch2").agg(times.alias("times"), F.min("owner").alias("owner"), F.first("content").alias("content")), "pieces")
+    runs = _repeats(_spread(one.select(F.col("key2").alias("key"), F.col("stretch2").alias("stretch"), "times", "owner", "content")), length, words)
+    runs = runs.withColumnsRenamed({"key": "key2", "stretch": "stretch2"})
+    return each.select("key", "stretch", "from", "key2", "stretch2").join(runs, ["key2", "stretch2"]).select("key", "stretch", (F.col("from") + F.col("a")).alias("a"), (F.col("from") + F.col("b")).alias("b"))
+
+
+def repeated_runs(docs: DataFrame, length: int = LENGTH, large: int = LARGE_GROUP, words: bool = False) -> DataFrame:
+    """docs: (th, size, text) -> (th, size, runs): the runs (first symbol, end) that repeated strings cover, of each distinct text that has any.
+
+    words: strings are of so many words, and repeat only if two rows of docs have them."""
+    only = bloom(_common_keys(docs, length, words)) if words else None
+    found = written(_occurrences(docs, length, words, only), "stretches")
     groups = found.groupBy("key").agg(F.sum(F.size("places")).alias("n"), F.min("stretch").alias("a"), F.max("stretch").alias("b")).where("n > 1")
     shared = written(found.join(groups.select("key", (F.col("a") != F.col("b")).alias("mixed")), "key"), "shared")
-    counted = written(shared.groupBy("key", "stretch", "mixed", "starts").agg(F.sum(F.size("places")).alias("times")), "counted")
+    times = F.count("*") if words else F.sum(F.size("places"))
+    counted = written(shared.groupBy("key", "stretch", "mixed", "starts").agg(times.alias("times"), F.min("th").alias("owner")), "counted")
     whole = counted.where("times > 1").select("key", "stretch", F.lit(0).alias("a"), (F.col("starts") - 1).alias("b"))
     mixed = counted.where("mixed")
     size = mixed.groupBy("key").agg(F.count("*").alias("members"))
-    contents = _contents(docs, size.select("key"), length)
-    members = written(mixed.select("key", "stretch", "times").join(size, "key").join(contents, ["key", "stretch"]), "members")
-    normal = members.where(F.col("members") <= large).drop("members").repartition("key").sortWithinPartitions("key")
-    runs = _repeats(normal, length).unionByName(_repeats_of_large(members.where(F.col("members") > large).drop("members"), length))
+    contents = _contents(docs, size.select("key"), length, words)
+    members = written(mixed.select("key", "stretch", "times", "owner").join(size, "key").join(contents, ["key", "stretch"]), "members")
+    runs = _repeats(_spread(members.where(F.col("members") <= large).drop("members")), length, words)
+    big = members.where(F.col("members") > large).drop("members")
+    if not big.isEmpty():
+        runs = runs.unionByName(_repeats_of_large(big, length, words))
     once = mixed.where("times = 1").select("key", "stretch")
     runs = whole.unionByName(runs.join(once, ["key", "stretch"], "left_semi"))
     placed = shared.select("th", "size", "key", "stretch", "places").distinct().join(runs, ["key", "stretch"])
@@ -221,40 +319,48 @@ def repeated_runs(docs: DataFrame, length: int = LENGTH, large: int = LARGE_GROU
     return spans.groupBy("th", "size").agg(F.collect_list("run").alias("runs"))
 
 
-def without_repeats(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",), length: int = LENGTH, large: int = LARGE_GROUP) -> DataFrame:
-    """The kept columns, n_bytes, n_removed, n_spans, kept_sha256 and kept_text of each row.
+def merged(spans: list[dict] | None) -> list[list[int]]:
+    """Maximal runs (first, end) that the spans cover together."""
+    out: list[list[int]] = []
+    for a, b in sorted((s["a"], s["b"]) for s in spans or ()):
+        if out and a <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], b)
+        else:
+            out.append([a, b])
+    return out
+
+
+def without_repeats(docs: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",), length: int = LENGTH, large: int = LARGE_GROUP, passage: int | None = PASSAGE) -> DataFrame:
+    """The kept columns, n_bytes, n_removed, n_spans, kept_sha256, kept_text, n_passages and passage_words of each row.
 
     Null texts are empty, texts under `length` bytes lose nothing, each of several equal texts of at least that many
-    loses all. Bytes are removed as they are, so kept_text (binary) may cut a character."""
+    loses all. Bytes are removed as they are, so kept_text (binary) may cut a character. n_passages counts the maximal runs,
+    and passage_words the words, that strings of `passage` words cover which another row has, too; nothing of them is removed
+    but what the bytes ask for. passage=None looks for none."""
     source = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     source = source.withColumn("th", F.xxhash64("text")).withColumn("size", F.octet_length("text"))
-    runs = repeated_runs(source.select("th", "size", "text"), length, large)
-    names = ["n_bytes", "n_removed", "n_spans", "kept_sha256", "kept_text"]
+    inputs = source.select("th", "size", "text")
+    joined = source.join(repeated_runs(inputs, length, large), ["th", "size"], "left")
+    if passage is not None:
+        joined = joined.join(repeated_runs(inputs, passage, large, True).withColumnRenamed("runs", "shared"), ["th", "size"], "left")
+    else:
+        joined = joined.withColumn("shared", F.lit(None).cast("array<struct<a:int,b:int>>"))
+    names = ["n_bytes", "n_removed", "n_spans", "kept_sha256", "kept_text", "n_passages", "passage_words"]
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             rows = []
-            for t, spans in zip(batch.column("text").to_pylist(), batch.column("runs").to_pylist()):
-                raw = t.encode()
-                if spans:
-                    ends = sorted((s["a"], s["b"]) for s in spans)
-                    merged = [list(ends[0])]
-                    for a, b in ends[1:]:
-                        if a <= merged[-1][1]:
-                            merged[-1][1] = max(merged[-1][1], b)
-                        else:
-                            merged.append([a, b])
-                    cuts = [0, *(x for m in merged for x in m), len(raw)]
-                    left = b"".join(raw[a:b] for a, b in zip(cuts[::2], cuts[1::2]))
-                else:
-                    merged, left = [], raw
-                rows.append((len(raw), len(raw) - len(left), len(merged), hashlib.sha256(left).hexdigest(), left))
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()]
+            for t, spans, shared in zip(*(batch.column(c).to_pylist() for c in ("text", "runs", "shared"))):
+                raw, gone, passages = t.encode(), merged(spans), merged(shared)
+                cuts = [0, *(x for m in gone for x in m), len(raw)]
+                left = b"".join(raw[a:b] for a, b in zip(cuts[::2], cuts[1::2]))
+                rows.append((len(raw), len(raw) - len(left), len(gone), hashlib.sha256(left).hexdigest(), left, len(passages), sum(b - a for a, b in passages)))
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary(), pa.int64(), pa.int64()]
             yield pa.RecordBatch.from_arrays([batch.column("kept"), *(pa.array(c, k) for c, k in zip(zip(*rows), kinds))], ["kept", *names])
 
-    joined = source.join(runs, ["th", "size"], "left").select("kept", "text", "runs")
     kept = source.schema["kept"].dataType.simpleString()
-    return joined.mapInArrow(task, f"kept {kept}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept_text binary").select("kept.*", *names)
+    out = joined.select("kept", "text", "runs", "shared").mapInArrow(task, f"kept {kept}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept_text binary, n_passages long, passage_words long")
+    return out.select("kept.*", *names)
 
 
 def op7_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:

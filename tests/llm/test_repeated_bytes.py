@@ -60,6 +60,38 @@ def test_removal(spark, length, large):
     assert got(made(spark, rows), length=length, large=large) == brute(rows, length)
 
 
+def passages(rows, size):
+    words = [(t or "").encode().split() for _, t in rows]
+    seen = {}
+    for r, w in enumerate(words):
+        for k in range(len(w) - size + 1):
+            seen.setdefault(tuple(w[k : k + size]), set()).add(r)
+    out = []
+    for (i, _), w in zip(rows, words):
+        on = bytearray(len(w))
+        for k in range(len(w) - size + 1):
+            if len(seen[tuple(w[k : k + size])]) > 1:
+                on[k : k + size] = b"\1" * size
+        out.append((str(i), sum(g and not (k and on[k - 1]) for k, g in enumerate(on)), sum(on)))
+    return sorted(out)
+
+
+@pytest.mark.parametrize("size, large", [(20, 20_000), (20, 3)])
+def test_passages(spark, size, large):
+    """Only what two rows share counts, not what one row repeats."""
+    rng = random.Random(size + large)
+    base = [[rng.choice("abcdé") * rng.randint(1, 3) for _ in range(120)] for _ in range(6)]
+    rows = [(0, None), (1, ""), (2, " ".join(base[0])), (3, " ".join(base[0])), (4, " ".join([*map(str, range(50))] * 2))]
+    for i in range(5, 100):
+        w = list(rng.choice(base))
+        for _ in range(rng.randint(0, 4)):
+            k = rng.randrange(len(w))
+            w[k : k + 1] = rng.choice([["x"], [], ["y", "y"], rng.choice(base)[: rng.randint(0, 40)]])
+        rows.append((i, rng.choice([" ", "  ", "\n"]).join(rng.choice([w, w, w, ["ab"] * rng.randint(1, 80)]))))
+    found = without_repeats(made(spark, rows), length=40, large=large, passage=size)
+    assert sorted((str(r["doc_id"]), r["n_passages"], r["passage_words"]) for r in found.collect()) == passages(rows, size)
+
+
 def test_edge_cases(docs, nasty, none):
     assert got(docs) == brute(nasty, 400)
     assert got(none) == []
@@ -67,4 +99,6 @@ def test_edge_cases(docs, nasty, none):
 
 def test_whole_table(spark, small):
     df = documents(spark, small)
-    assert got(df) == brute([(r["doc_id"], r["text"]) for r in df.select("doc_id", "text").collect()], 400)
+    rows = [(r["doc_id"], r["text"]) for r in df.select("doc_id", "text").collect()]
+    assert got(df) == brute(rows, 400)
+    assert sorted((str(r["doc_id"]), r["n_passages"], r["passage_words"]) for r in without_repeats(df).collect()) == passages(rows, 51)
