@@ -178,6 +178,11 @@ def prefix_hashes(raw: np.ndarray) -> np.ndarray:
     return running(BYTE_CODE[raw])
 
 
+def unpowered(n: int) -> np.ndarray:
+    """What brings a difference of running sums that begins at each of the first n places down to its first power."""
+    return _power_tables(n)[1][:n]
+
+
 def span_hashes(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     _, inverse = _power_tables(len(sums))
     with np.errstate(over="ignore"):

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, column_bytes, documents, mix, prefix_hashes, running, slices, span_hashes, words_of, written
+from .common import U64, column_bytes, documents, mix, prefix_hashes, running, slices, span_hashes, unpowered, words_of, written
 from .suffix_array import common_prefixes, suffix_array
 
 LENGTH = 400
@@ -47,50 +47,50 @@ def symbols(column: pa.Array, words: bool) -> tuple[np.ndarray, np.ndarray, np.n
     return running(code), before, np.stack(digits, 1).reshape(-1)
 
 
-def anchors(sums: np.ndarray, begin: int, end: int, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(anchor, first start, last start) of the strings of bytes begin..end: each start has one anchor, the leftmost gram of least hash."""
+def anchors(sums: np.ndarray, offsets: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, anchor, first start, last start) of the strings of all texts: each start has one anchor, the leftmost gram of least hash."""
     gram = max(4, length // 8)
     window = length - gram + 1
-    n = end - begin - gram + 1
-    starts = n - window + 1
-    place = np.arange(begin, begin + n)
-    value = span_hashes(sums, place, place + gram)
-    value = (value & ~U64((1 << 28) - 1)) | np.arange(n, dtype=U64)
+    total = len(sums) - 1
+    n = total - gram + 1
+    if n < window:
+        none = np.zeros(0, np.int64)
+        return none, none, none, none
+    with np.errstate(over="ignore"):  # leading bits order the grams
+        value = (sums[gram : gram + n] - sums[:n]) * unpowered(n) * U64(0xD6E8FEB86659FD93)
     full = -(-n // window) * window
     padded = np.full(full, ~U64(0))
-    padded[:n] = value
+    np.bitwise_or(value & ~U64((1 << 28) - 1), np.arange(n, dtype=U64), out=padded[:n])
     rows = padded.reshape(-1, window)
     left = np.minimum.accumulate(rows, 1).reshape(-1)
     right = np.minimum.accumulate(rows[:, ::-1], 1)[:, ::-1].reshape(-1)
-    least = np.minimum(right[:starts], left[window - 1 : window - 1 + starts])
-    at = (least & U64((1 << 28) - 1)).astype(np.int64)
-    first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
-    last = np.append(first[1:], starts) - 1
-    return begin + at[first], begin + first, begin + last
-
-
-def stretches(sums: np.ndarray, begin: int, end: int, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(key, stretch, first start, number of starts): where the strings of one text are dealt to, and a hash of the bytes that they span."""
-    if end - begin < length:
-        none = np.zeros(0, np.int64)
-        return none.astype(U64), none.astype(U64), none, none
-    anchor, first, last = anchors(sums, begin, end, length)
+    starts = n - window + 1
+    at = (np.minimum(right[:starts], left[window - 1 : window - 1 + starts]) & U64((1 << 28) - 1)).astype(np.int64)
+    size = np.maximum(np.diff(offsets) - length + 1, 0)  # starts of each text
+    text = np.repeat(np.arange(len(size)), size)
+    start = np.arange(len(text)) + np.repeat(offsets[:-1] - np.cumsum(size) + size, size)
+    at = at[start]
+    fresh = np.ones(len(at), bool)
+    fresh[1:] = (at[1:] != at[:-1]) | (text[1:] != text[:-1])
+    first = np.flatnonzero(fresh)
+    last = np.append(first[1:], len(at)) - 1
+    return text[first], at[first], start[first], start[last] if len(first) else first
+
+
+def stretches(sums: np.ndarray, offsets: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, key, stretch, first start in its text, number of starts): where the strings of all texts are dealt to, and a hash of the
+    symbols that they span."""
+    text, anchor, first, last = anchors(sums, offsets, length)
     half = length // 2
-    keys, froms, counts, marks = [], [], [], []
-    early = first <= anchor - half
-    if early.any():
-        a, f, t = anchor[early], first[early], np.minimum(last, anchor - half)[early]
-        keys.append(span_hashes(sums, a - half, a) ^ U64(0x5BF0A8B145769231))
-        froms.append(f), counts.append(t - f + 1), marks.append(a - f)
-    late = last > anchor - half
-    if late.any():
-        a, f, t = anchor[late], np.maximum(first, anchor - half + 1)[late], last[late]
-        keys.append(span_hashes(sums, a, a + half))
-        froms.append(f), counts.append(t - f + 1), marks.append(a - f + (1 << 20))
-    key, at, count, mark = map(np.concatenate, (keys, froms, counts, marks))
+    early, late = first <= anchor - half, last > anchor - half
+    a, f, t = anchor[early], first[early], np.minimum(last, anchor - half)[early]
+    b, g, u = anchor[late], np.maximum(first, anchor - half + 1)[late], last[late]
+    row = np.concatenate([text[early], text[late]])
+    key = np.concatenate([span_hashes(sums, a - half, a) ^ U64(0x5BF0A8B145769231), span_hashes(sums, b, b + half)])
+    at, count, mark = np.concatenate([f, g]), np.concatenate([t - f, u - g]) + 1, np.concatenate([a - f, b - g + (1 << 20)])
     with np.errstate(over="ignore"):
         stretch = mix(span_hashes(sums, at, at + count - 1 + length) + mark.astype(U64) * U64(0x9E3779B97F4A7C15))
-    return key, stretch, at - begin, count
+    return row, key, stretch, at - offsets[row], count
 
 
 def _occurrences(docs: DataFrame, length: int, words: bool = False, only: np.ndarray | None = None) -> DataFrame:
@@ -100,24 +100,18 @@ def _occurrences(docs: DataFrame, length: int, words: bool = False, only: np.nda
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             sums, offsets, _ = symbols(batch.column("text"), words)
-            rows, keys, marks, counts, places, sizes = [], [], [], [], [], []
-            for r, (a, b) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist())):
-                key, stretch, at, count = stretches(sums, a, b, length)
-                if shared is not None:
-                    own = passes(shared.value, key)
-                    key, stretch, at, count = key[own], stretch[own], at[own], count[own]
-                if not len(key):
-                    continue
-                order = np.argsort(stretch, kind="stable")
-                first = np.flatnonzero(np.concatenate([[True], stretch[order][1:] != stretch[order][:-1]]))
-                one = order[first]
-                rows.append(np.full(len(one), r))
-                keys.append(key[one]), marks.append(stretch[one]), counts.append(count[one])
-                places.append(at[order]), sizes.append(np.diff(np.append(first, len(order))))
-            if rows:
-                take = pa.array(np.concatenate(rows))
-                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(np.concatenate(sizes))]).astype(np.int32)), pa.array(np.concatenate(places).astype(np.int32)))
-                yield pa.RecordBatch.from_arrays([batch.column("th").take(take), batch.column("size").take(take), pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(marks).view(np.int64)), pa.array(np.concatenate(counts).astype(np.int32)), lists], ["th", "size", "key", "stretch", "starts", "places"])
+            row, key, stretch, at, count = stretches(sums, offsets, length)
+            if shared is not None:
+                own = passes(shared.value, key)
+                row, key, stretch, at, count = row[own], key[own], stretch[own], at[own], count[own]
+            order = np.lexsort((stretch, row))
+            row, stretch = row[order], stretch[order]
+            fresh = np.ones(len(row), bool)
+            fresh[1:] = (row[1:] != row[:-1]) | (stretch[1:] != stretch[:-1])
+            first = np.flatnonzero(fresh)
+            one, take = order[first], pa.array(row[first])
+            lists = pa.ListArray.from_arrays(pa.array(np.append(first, len(row)).astype(np.int32)), pa.array(at[order].astype(np.int32)))
+            yield pa.RecordBatch.from_arrays([batch.column("th").take(take), batch.column("size").take(take), pa.array(key[one].view(np.int64)), pa.array(stretch[first].view(np.int64)), pa.array(count[one].astype(np.int32)), lists], ["th", "size", "key", "stretch", "starts", "places"])
 
     return docs.mapInArrow(task, "th long, size int, key long, stretch long, starts int, places array<int>")
 
@@ -135,7 +129,7 @@ def _common_keys(docs: DataFrame, length: int, words: bool) -> DataFrame:
 
         for batch in slices(batches):
             sums, offsets, _ = symbols(batch.column("text"), words)
-            held += [stretches(sums, a, b, length)[0] for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
+            held.append(stretches(sums, offsets, length)[1])
             size += len(sums)
             if size > 8_000_000:
                 yield flushed()
@@ -169,14 +163,13 @@ def _contents(docs: DataFrame, keys: DataFrame, length: int, words: bool = False
         seen = set()
         for batch in slices(batches):
             (sums, offsets, content), found = symbols(batch.column("text"), words), ([], [], [])
-            for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist()):
-                key, stretch, at, count = stretches(sums, a, b, length)
-                for i in np.flatnonzero(passes(shared.value, key)).tolist():
-                    mark = (int(key[i]), int(stretch[i]))
-                    if mark not in seen:
-                        seen.add(mark)
-                        found[0].append(key[i]), found[1].append(stretch[i])
-                        found[2].append(content[(a + at[i]) * step : (a + at[i] + count[i] - 1 + length) * step].tobytes())
+            row, key, stretch, at, count = stretches(sums, offsets, length)
+            own = np.flatnonzero(passes(shared.value, key))
+            low = (offsets[row] + at)[own]
+            for k, s, a, b in zip(key[own].tolist(), stretch[own].tolist(), (low * step).tolist(), ((low + count[own] - 1 + length) * step).tolist()):
+                if (k, s) not in seen:
+                    seen.add((k, s))
+                    found[0].append(k), found[1].append(s), found[2].append(content[a:b].tobytes())
             if found[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(np.array(found[0], U64).view(np.int64)), pa.array(np.array(found[1], U64).view(np.int64)), pa.array(found[2], pa.binary())], ["key", "stretch", "content"])
 
@@ -263,14 +256,15 @@ def _pieces(stretched: DataFrame, length: int, words: bool) -> DataFrame:
         for batch in slices(batches, "content"):
             raw, offsets = column_bytes(batch.column("content"))
             sums = running(mix(np.ascontiguousarray(raw).view(np.uint32).astype(U64))) if words else prefix_hashes(raw)
-            rows, low, high, near, place, begin = [], [], [], [], [], []
-            for r, (a, b) in enumerate(zip((offsets[:-1] // step).tolist(), (offsets[1:] // step).tolist())):
-                for at, first, last in zip(*(x.tolist() for x in anchors(sums, a, b, length))):
-                    for n in range((at - last) // NEAR, (at - first) // NEAR + 1):
-                        rows.append(r), near.append(n), place.append(at), begin.append(a)
-                        low.append(max(first, at - n * NEAR - NEAR + 1)), high.append(min(last, at - n * NEAR))
-            low, high, near, place, begin = (np.array(x, np.int64) for x in (low, high, near, place, begin))
-            same = place - near * NEAR
+            offsets = offsets // step
+            row, place, first, last = anchors(sums, offsets, length)
+            least = (place - last) // NEAR
+            n = (place - first) // NEAR - least + 1
+            one = np.repeat(np.arange(len(row)), n)
+            near = least[one] + np.arange(len(one)) - np.repeat(np.cumsum(n) - n, n)
+            same = place[one] - near * NEAR
+            low, high, rows = np.maximum(first[one], same - NEAR + 1), np.minimum(last[one], same), row[one]
+            place, begin = place[one], offsets[rows]
             with np.errstate(over="ignore"):
                 key = mix(span_hashes(sums, same, same - NEAR + 1 + length) + near.astype(U64) * U64(0x9E3779B97F4A7C15))
                 stretch = mix(span_hashes(sums, low, high + length) + (near << 20 | place - low).astype(U64) * U64(0x9E3779B97F4A7C15))
