@@ -334,7 +334,7 @@ def frequent_words(docs: DataFrame, vocabulary: str, text: str = "text", share:
             for t in batch.column("text").to_pylist():
                 if t:
                     chunks.update(t.encode().split())
-            if len(chunks) > 600_000:
+            if len(chunks) > 200_000:
                 yield flushed()
         yield flushed()
 
@@ -346,11 +346,10 @@ def frequent_words(docs: DataFrame, vocabulary: str, text: str = "text", share:
 class LexiconBpe:
     """encode() and decode() in a worker, given the mapped lexicon."""
 
-    def __init__(self, lexicon: Lexicon, vocabulary: str, kept: int = 450_000):
+    def __init__(self, lexicon: Lexicon, vocabulary: str, kept: int = 300_000):
         self.lexicon, self.merger, self.cutter, self.kept = lexicon, Merger(vocabulary), Cutter(vocabulary), kept
         self.token = {i: t.encode() for t, i in self.merger.vocab.items()} | {i: t.encode() for t, i in self.cutter.special.items()}
-        self.ids: dict[bytes, bytes] = {}
-        self.shown: dict[bytes, bytes] = {}
+        self.ids: dict[bytes, bytes] = {}  # of pieces met before; decoded text comes from ids alone
 
     def _learn(self, chunks: list[bytes]) -> None:
         cut = [self.cutter.words(c) for c in chunks]
@@ -359,15 +358,9 @@ class LexiconBpe:
         new = [w for w, n in zip(distinct, number.tolist()) if n < 0]
         lists = dict(zip(new, self.merger.many(new)))
         lists.update((w, self.lexicon.ids_of(n).tolist()) for w, n in zip(distinct, number.tolist()) if n >= 0)
-        token = self.token.__getitem__
-        shown = {w: b" ".join(map(token, ids)) for w, ids in lists.items()}
         packed = {w: struct.pack(f"<{len(ids)}I", *ids) for w, ids in lists.items()}
         for c, ws in zip(chunks, cut):
-            if len(ws) == 1:
-                self.ids[c], self.shown[c] = packed[ws[0]], shown[ws[0]]
-            else:
-                self.ids[c] = b"".join([packed[w] for w in ws])
-                self.shown[c] = b" ".join([shown[w] for w in ws])
+            self.ids[c] = packed[ws[0]] if len(ws) == 1 else b"".join([packed[w] for w in ws])
 
     def encode(self, texts: list[str]) -> list[tuple[bytes, bytes]]:
         """(ids as little-endian unsigned 32-bit integers, decoded text as UTF-8) of each text."""
@@ -375,19 +368,18 @@ class LexiconBpe:
         chunks = [[p.encode().split() for p in ps] for ps in pieces]
         used = set().union(*(c for cs in chunks for c in cs))
         if len(self.ids) > self.kept:  # what this call needs stays
-            self.ids, self.shown = ({c: d[c] for c in used.intersection(d)} for d in (self.ids, self.shown))
+            self.ids = {c: self.ids[c] for c in used.intersection(self.ids)}
         self._learn(list(used.difference(self.ids)))
         out = []
         for ps, cs in zip(pieces, chunks):
-            ids, shown = [], []
+            ids = []
             for k, (p, c) in enumerate(zip(ps, cs)):
                 if k % 2:  # a special token
                     ids.append(np.array([self.cutter.special[p]], "<u4").tobytes())
-                    shown.append(p.encode())
                 else:
                     ids.extend(map(self.ids.__getitem__, c))
-                    shown.extend(map(self.shown.__getitem__, c))
-            out.append((b"".join(ids), b" ".join(shown) if all(shown) else b" ".join(filter(None, shown))))
+            packed = b"".join(ids)
+            out.append((packed, b" ".join(map(self.token.__getitem__, np.frombuffer(packed, "<u4").tolist()))))
         return out
 
     def decode(self, ids: list[int]) -> str:
@@ -408,24 +400,27 @@ def compile_lexicon(docs: DataFrame, vocabulary: str, text: str = "text", share:
     return uri
 
 
-def encode_columns(docs: DataFrame, vocabulary: str, lexicon: str, text: str = "text", keep: list[str] | None = None, ids: bool = False) -> DataFrame:
-    """The kept columns and n_tokens, ids_sha256, decoded_sha256 of each row; with ids=True also token_ids and decoded.
+def encode_columns(docs: DataFrame, vocabulary: str, lexicon: str, text: str = "text", keep: list[str] | None = None, ids: bool = False, decoded: bool = False) -> DataFrame:
+    """The kept columns and n_tokens, ids_sha256, decoded_sha256 of each row; with ids=True also token_ids, with decoded=True the text decoded.
 
     A null or empty text has no ids. The kept columns may have any names but those."""
     keep = ["doc_id"] if keep is None else keep
     source = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept"), F.col(text).alias("text"))
-    extra = ", token_ids array<int>, decoded string" if ids else ""
+    extra = ", token_ids array<int>" * ids + ", decoded string" * decoded
+    names = ["kept", "n_tokens", "ids_sha256", "decoded_sha256", *["token_ids"] * ids, *["decoded"] * decoded]
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = worker_of(lexicon, vocabulary)
-        for batch in slices(batches, limit=2 << 20, caching=True):
+        for batch in slices(batches, caching=True):
             done = bpe.encode(["" if t is None else t for t in batch.column("text").to_pylist()])
             columns = [batch.column("kept"), pa.array([len(i) // 4 for i, _ in done], pa.int64()), pa.array([hashlib.sha256(i).hexdigest() for i, _ in done], pa.string()), pa.array([hashlib.sha256(d).hexdigest() for _, d in done], pa.string())]
             if ids:
                 values = pa.array(np.frombuffer(b"".join(i for i, _ in done), "<u4").astype(np.int32))
                 offsets = pa.array(np.cumsum([0, *(len(i) // 4 for i, _ in done)]).astype(np.int32))
-                columns += [pa.ListArray.from_arrays(offsets, values), pa.array([d.decode() for _, d in done], pa.string())]
-            yield pa.RecordBatch.from_arrays(columns, ["kept", "n_tokens", "ids_sha256", "decoded_sha256", "token_ids", "decoded"][: len(columns)])
+                columns.append(pa.ListArray.from_arrays(offsets, values))
+            if decoded:
+                columns.append(pa.array([d.decode() for _, d in done], pa.string()))
+            yield pa.RecordBatch.from_arrays(columns, names)
 
     kept = source.schema["kept"].dataType.simpleString()
     out = source.mapInArrow(task, f"kept {kept}, n_tokens long, ids_sha256 string, decoded_sha256 string{extra}")
