@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.catalog import Publication
+from ..sources.storage import settled
 
 WORD = 62  # columns in one mask
 
@@ -90,6 +91,10 @@ def group_fold(index: DataFrame, keys: list[str] | None = None, columns: int = W
     sets = column_sets(index if kept is None else index.where(F.col("col_id").isin(kept)), keys, columns)
     masks = _masks(sets)
     folded = classes(sets).where(F.col("n") * F.col("m") > F.col("n") + F.col("m")).select(*masks, group_id(masks).alias("group"))
+    if len(masks) > 1:  # only then is the number a hash of the set
+        folded = settled(folded, "groups")
+        if (found := folded.agg(F.count("*"), F.count_distinct("group")).first())[0] != found[1]:
+            raise ValueError("two sets of columns have one number")
     marked = sets.join(folded, masks, "left")
     place = F.when(F.col("group").isNotNull(), F.array("group")).otherwise(members(masks).cast("array<bigint>"))
     out = marked.select(*keys, F.explode(place).alias("col_id"))

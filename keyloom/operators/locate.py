@@ -5,8 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.normalize import hashed
+from ..functions.normalize import canonical, hashed
 from ..sources.catalog import Publication
+from ..sources.storage import settled
 
 BUCKET = 32_768
 
@@ -77,43 +78,52 @@ def hybrid_index(pub: Publication, with_path: set[str]) -> tuple[DataFrame, Data
     return column_index(pub).where(F.col("col_id").isin(ids)), cell_bitmaps(cell_pairs(pub).where(~F.col("col_id").isin(ids)))
 
 
-def prefix_rows(pub: Publication, p: int) -> DataFrame:
-    """(kw, col_id, prefix): the first p characters of each cell that holds the token. p = 0 is the column index."""
+def prefix_rows(pub: Publication, p: int | tuple[int, ...], columns: list | None = None) -> DataFrame:
+    """(kw, col_id, prefix): the first p characters of each cell that holds the token. p = 0 is the column index.
+
+    Several lengths come from one scan, with a column p."""
     out = None
-    for c in pub.columns:
-        rows = pub.frame(c.table).select(F.explode(pub.keywords(c)).alias("kw"), F.lit(pub.id_of(c.name)).alias("col_id"), F.substring(F.lower(F.col(c.column).cast("string")), 1, p).alias("prefix"))
+    for c in columns or pub.columns:
+        text = F.lower(F.col(f"`{c.column}`")) if c.unit == "token" else canonical(F.col(f"`{c.column}`"), c.kind)
+        rows = pub.frame(c.table).select(F.explode(pub.keywords(c)).alias("kw"), F.lit(pub.id_of(c.name)).alias("col_id"), text.alias("text"))
+        if isinstance(p, int):
+            rows = rows.select("kw", "col_id", F.substring("text", 1, p).alias("prefix"))
+        else:  # the longest first: its distinct rows stand for all shorter ones
+            rows = rows.select("kw", "col_id", F.substring("text", 1, max(p)).alias("text")).distinct()
+            rows = rows.select("kw", "col_id", F.explode(F.array(*map(F.lit, p))).alias("p"), "text").select("kw", "col_id", "p", F.expr("substring(text, 1, p)").alias("prefix"))
         out = rows if out is None else out.unionByName(rows)
     return out
 
 
-def prefix_index(pub: Publication, p: int, how: str | None = "xx64") -> DataFrame:
-    rows = prefix_rows(pub, p).distinct()
-    return rows.select(hashed(F.col("kw"), how).alias("h"), "col_id", "prefix") if how else rows
+def prefix_index(pub: Publication, p: int | tuple[int, ...], how: str | None = "xx64", columns: list | None = None) -> DataFrame:
+    rows = prefix_rows(pub, p, columns).distinct()
+    return rows.withColumn("kw", hashed(F.col("kw"), how)).withColumnRenamed("kw", "h") if how else rows
 
 
 def adaptive_prefix_index(pub: Publication, lengths: tuple[int, ...] = (2, 4, 8, 16), fan_out: int = 32) -> DataFrame:
     """(kw, col_id, p, prefix): each token has the longest prefixes of which it needs at most fan_out (else the shortest)."""
-    out = None
-    for p in lengths:
-        rows = prefix_rows(pub, p).distinct().withColumn("p", F.lit(p))
-        out = rows if out is None else out.unionByName(rows)
-    pick = out.groupBy("kw", "col_id", "p").agg(F.count("*").alias("n")).groupBy("kw", "col_id").agg(F.coalesce(F.max(F.when(F.col("n") <= fan_out, F.col("p"))), F.min("p")).alias("p"))
-    return out.join(pick, ["kw", "col_id", "p"])
+    every = settled(prefix_index(pub, tuple(lengths), None), "prefixes")
+    pick = every.groupBy("kw", "col_id", "p").agg(F.count("*").alias("n")).groupBy("kw", "col_id").agg(F.coalesce(F.max(F.when(F.col("n") <= fan_out, F.col("p"))), F.min("p")).alias("p"))
+    return every.join(pick, ["kw", "col_id", "p"]).select("kw", "col_id", "p", "prefix")
 
 
 def tune_prefix(pub: Publication, lengths: tuple[int, ...] = tuple(range(2, 17, 2))) -> DataFrame:
     """(col_id, p, pairs, candidates): size of each index, and rows that one look-up of a token must fetch on the average."""
-    out = None
-    for p in lengths:
-        rows = prefix_rows(pub, p)
-        cells = None
-        for c in pub.columns:
-            own = pub.frame(c.table).select(F.lit(pub.id_of(c.name)).alias("col_id"), F.substring(F.lower(F.col(c.column).cast("string")), 1, p).alias("prefix")).groupBy("col_id", "prefix").agg(F.count("*").alias("rows"))
-            cells = own if cells is None else cells.unionByName(own)
-        pairs = rows.distinct().join(cells, ["col_id", "prefix"]).groupBy("col_id", "kw").agg(F.count("*").alias("pairs"), F.sum("rows").alias("rows"))
-        row = pairs.groupBy("col_id").agg(F.sum("pairs").alias("pairs"), F.avg("rows").alias("candidates")).select("col_id", F.lit(p).alias("p"), "pairs", "candidates")
-        out = row if out is None else out.unionByName(row)
-    return out
+    cells = None
+    for c in pub.columns:
+        text = F.lower(F.col(f"`{c.column}`").cast("string"))
+        own = pub.frame(c.table).select(F.lit(pub.id_of(c.name)).alias("col_id"), F.substring(text, 1, max(lengths)).alias("text")).groupBy("col_id", "text").agg(F.count("*").alias("rows"))
+        cells = own if cells is None else cells.unionByName(own)
+    cells = cells.select("col_id", F.explode(F.array(*map(F.lit, lengths))).alias("p"), "text", "rows").groupBy("col_id", "p", F.expr("substring(text, 1, p)").alias("prefix")).agg(F.sum("rows").alias("rows"))
+    pairs = prefix_index(pub, tuple(lengths), None).join(cells, ["col_id", "p", "prefix"]).groupBy("col_id", "p", "kw").agg(F.count("*").alias("pairs"), F.sum("rows").alias("rows"))
+    return pairs.groupBy("col_id", "p").agg(F.sum("pairs").alias("pairs"), F.avg("rows").alias("candidates"))
+
+
+def best_prefix(pub: Publication, lengths: tuple[int, ...] = tuple(range(2, 17, 2)), seek: float = 20.0) -> DataFrame:
+    """(col_id, p): for each column the length of least cost, a seek (a prefix to look up) costing as much as `seek` rows."""
+    words = column_index(pub, None).groupBy("col_id").agg(F.count("*").alias("words"))
+    cost = tune_prefix(pub, lengths).join(words, "col_id").withColumn("cost", F.col("candidates") + seek * F.col("pairs") / F.col("words"))
+    return cost.groupBy("col_id").agg(F.min(F.struct("cost", "p")).alias("best")).select("col_id", F.col("best.p").alias("p"))
 
 
 def fulltext_index(pub: Publication) -> DataFrame:

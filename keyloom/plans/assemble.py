@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
 from functools import reduce
 from itertools import product
 
@@ -17,21 +16,57 @@ from .graph import JoinTree
 MOST_ASSIGNMENTS = 64
 
 Places = dict[str, list[Published]]
-Restrict = Callable[[DataFrame, str, str, list[Published]], DataFrame]
+
+
+class Word(str):
+    """A keyword that other words may stand for: any of its forms counts."""
+
+    forms: tuple[str, ...]
+
+    def __new__(cls, word: str, forms=()) -> Word:
+        out = super().__new__(cls, word)
+        out.forms = tuple(dict.fromkeys((word, *forms)))
+        return out
+
+
+def forms(kw: str) -> tuple[str, ...]:
+    return kw.forms if isinstance(kw, Word) else (kw,)
+
+
+class Restrict:
+    """How a table is narrowed down to the rows that hold a keyword."""
+
+    def start(self, table: str) -> DataFrame:
+        """The table, with whatever the restriction needs beside its columns."""
+        raise NotImplementedError
+
+    def __call__(self, df: DataFrame, table: str, kw: str, columns: list[Published]) -> DataFrame:
+        raise NotImplementedError
 
 
 def holds(pub: Publication, c: Published, kw: str, match: str = "token", prefix: str = "") -> Column:
-    """Whether a cell holds the keyword. Values are compared in the column's own type, so that the test reaches the scan."""
-    col = F.col(prefix + c.column)
+    """Whether a cell holds the keyword or another of its forms. Values that are no strings are compared in the column's own
+    type, so that the test reaches the scan."""
+    col, some = F.col(f"`{prefix}{c.column}`"), forms(kw)
+    either = lambda tests: reduce(lambda a, b: a | b, tests)
     if c.unit == "token" or match == "substring":
         text = F.lower(col.cast("string"))
-        found = F.contains(text, F.lit(kw))
-        return found if match == "substring" else found & F.array_contains(tokens(col), kw)
+        found = either([F.contains(text, F.lit(str(w))) for w in some])
+        return found if match == "substring" else found & F.arrays_overlap(tokens(col), F.array(*[F.lit(str(w)) for w in some]))
     if c.kind == "string":
-        return F.lower(F.trim(col)) == kw
+        return F.lower(F.trim(col)).isin([str(w) for w in some])
     if c.kind in ("double", "float"):
-        return canonical(col, c.kind) == kw
-    return col == F.lit(kw).try_cast(c.kind)
+        return canonical(col, c.kind).isin([str(w) for w in some])
+    if c.kind in INTEGERS:  # the text of a number is one spelling of it
+        some = [w for w in some if spells_integer(w)] or [None]
+    return either([col == F.lit(None if w is None else str(w)).try_cast(c.kind) for w in some])
+
+
+INTEGERS = ("tinyint", "smallint", "int", "bigint")
+
+
+def spells_integer(word: str) -> bool:
+    return word.removeprefix("-").isascii() and word.removeprefix("-").isdecimal() and str(int(word)) == word
 
 
 def holds_any(pub: Publication, columns: list[Published], kw: str, match: str = "token", prefix: str = "") -> Column:
@@ -98,13 +133,15 @@ def tree_frame(pub: Publication, tree: JoinTree, places: Places, match: str = "t
     for way in ways:
         frames = {}
         for t in order:
-            df = pub.frame(t)
+            own = [kw for kw, to in way.items() if to == t]
+            df = restrict.start(t) if restrict and own else pub.frame(t)
+            names = pub.frame(t).columns
             for kw, to in way.items():
                 if to == t:
                     df = restrict(df, t, kw, on(kw, t)) if restrict else df.where(holds_any(pub, on(kw, t), kw, match))
                 elif t < to and on(kw, t):
                     df = df.where(~F.coalesce(holds_any(pub, on(kw, t), kw, match), F.lit(False)))
-            frames[t] = df
+            frames[t] = df.select(*[f"`{c}`" for c in names])
         first = min(set(way.values()), default=order[0])
         rows = joined(tree, reduced(tree, frames, first) if reduce_first else frames, first)
         rows = rows.select(*sorted(rows.columns))

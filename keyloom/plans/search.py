@@ -3,15 +3,16 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.normalize import hashed, stem, tokens
+from ..functions.normalize import canonical, hashed, stem, tokens
 from ..operators import locate
 from ..operators.compress import expand_groups
 from ..sources.catalog import Published, Publication
-from .assemble import Places, holds_any, tree_frame
+from .assemble import Places, Restrict, Word, forms, holds_any, spells_integer, tree_frame
 from .graph import Counters, JoinTree, SchemaGraph, colours, enumerate_trees
 
 #: With more prefixes than this, a join with the prefixes beats one test for each.
@@ -24,22 +25,26 @@ def parse(words: str | list[str]) -> list[str]:
         parts = words
     else:
         parts = [p if i % 2 else w for i, p in enumerate(words.split('"')) for w in ([p] if i % 2 else p.split())]
-    return list(dict.fromkeys(p.strip().lower() for p in parts if p.strip()))
+    return list(dict.fromkeys(p if isinstance(p, Word) else p.strip().lower() for p in parts if p.strip()))
 
 
-def find_columns(pub: Publication, keywords: list[str], index: DataFrame | None = None, group_map: DataFrame | None = None, how: str = "xx64", bits: int | None = None, expand=None, ranges: DataFrame | None = None) -> Places:
+def find_columns(pub: Publication, keywords: list[str], index: DataFrame | None = None, group_map: DataFrame | None = None, how: str = "xx64", bits: int | None = None, expand=None, ranges: DataFrame | None = None, entries=None) -> Places:
     """Where each keyword may occur: at most one row for each keyword and column reaches the driver.
 
     The hashes are pushed to the index's scan. A collision only adds a place, which the rows then don't confirm. ranges
-    (see key_ranges()) adds the integer columns whose interval holds a numeric keyword."""
+    (see key_ranges()) adds the integer columns whose interval holds a numeric keyword; entries makes (h, col_id) of stored rows."""
     if not keywords:
         return {}
     index = locate.column_index(pub, how, bits=bits) if index is None else index
-    wanted = pub.spark.range(1).select(F.explode(F.array(*map(F.lit, keywords))).alias("kw")).select("kw", hashed(F.col("kw"), how, bits).alias("h"))
+    owners: dict[str, list[str]] = {}
+    for kw in keywords:
+        for w in forms(kw):
+            owners.setdefault(str(w), []).append(kw)
     h_of: dict[int, list[str]] = {}
-    for r in wanted.collect():
-        h_of.setdefault(r["h"], []).append(r["kw"])
-    rows = index.where(F.col("h").isin(list(h_of))).select("h", "col_id")
+    for w, h in hashes(pub.spark, list(owners), how, bits).items():
+        h_of.setdefault(h, []).extend(owners[w])
+    rows = index.where(F.col("h").isin(list(h_of)))
+    rows = entries(rows) if entries is not None else rows.select("h", "col_id")
     if group_map is not None:
         rows = expand_groups(rows, group_map)
     if expand is not None:
@@ -51,7 +56,7 @@ def find_columns(pub: Publication, keywords: list[str], index: DataFrame | None
     if ranges is not None:
         for r in ranges.collect():  # a row a column
             for kw in keywords:
-                if kw.lstrip("-").isdecimal() and r["low"] is not None and r["low"] <= int(kw) <= r["high"]:
+                if r["low"] is not None and any(spells_integer(w) and r["low"] <= int(w) <= r["high"] for w in forms(kw)):
                     found[kw].add(r["col_id"])
     return {kw: [pub.columns[i] for i in sorted(ids)] for kw, ids in found.items()}
 
@@ -69,61 +74,152 @@ def join_trees(pub: Publication, places: Places, cover: str = "nodes", minimal:
         yield tree
 
 
-class Cells:
-    """Restricts a table to rows named by cell postings; the value is checked again, as hashes may collide."""
+def hashes(spark, words: list[str], how: str = "xx64", bits: int | None = None) -> dict[str, int]:
+    """Hashes of a query's own words."""
+    rows = spark.range(1).select(F.explode(F.array(*map(F.lit, words))).alias("w")).select("w", hashed(F.col("w"), how, bits).alias("h"))
+    return {r["w"]: r["h"] for r in rows.collect()}
 
-    def __init__(self, pub: Publication, bitmaps: DataFrame, how: str = "xx64", match: str = "token"):
-        self.pub, self.bitmaps, self.how, self.match = pub, bitmaps, how, match
+
+class Plain(Restrict):
+    """Conditions on the columns alone."""
+
+    def __init__(self, pub: Publication, match: str = "token"):
+        self.pub, self.match = pub, match
+
+    def start(self, table: str) -> DataFrame:
+        return self.pub.frame(table)
+
+    def __call__(self, df: DataFrame, table: str, kw: str, columns: list[Published]) -> DataFrame:
+        return df.where(holds_any(self.pub, columns, kw, self.match))
+
+
+class Cells(Restrict):
+    """Restricts a table to rows named by cell postings; the value is checked again, as hashes may collide.
+
+    copies: stored tables sorted by row id. Of those only the row groups between the least and the greatest bucket of a
+    keyword's postings are read."""
+
+    def __init__(self, pub: Publication, bitmaps: DataFrame, how: str = "xx64", match: str = "token", copies: dict[str, DataFrame] | None = None):
+        self.pub, self.bitmaps, self.how, self.match, self.copies = pub, bitmaps, how, match, copies or {}
+
+    def start(self, table: str) -> DataFrame:
+        return self.copies[table] if table in self.copies else self.pub.with_row_ids(table)
 
     def __call__(self, df: DataFrame, table: str, kw: str, columns: list[Published]) -> DataFrame:
         ids = [self.pub.id_of(c.name) for c in columns]
-        own = self.bitmaps.where((F.col("h") == hashed(F.lit(kw), self.how)) & F.col("col_id").isin(ids)).groupBy("bucket").agg(F.expr("bitmap_or_agg(bitmap)").alias("_bitmap"))
-        names = df.columns
-        if "_rid" not in names:
-            df = self.pub.with_row_ids(table)
-            names = [c for c in df.columns if c != "_rid"]
-        rows = df.withColumn("_bucket", F.call_function("bitmap_bucket_number", F.col("_rid"))).join(own, F.col("_bucket") == F.col("bucket"))
-        return rows.where(locate.holds_bit(F.col("_bitmap"), F.col("_rid"))).where(holds_any(self.pub, columns, kw, self.match)).select(*names)
+        own = self.bitmaps.where(F.col("h").isin(list(hashes(self.pub.spark, [str(w) for w in forms(kw)], self.how).values())) & F.col("col_id").isin(ids))
+        if table in self.copies:
+            low, high = own.agg(F.min("bucket"), F.max("bucket")).first()
+            df = df.where(F.col("_rid").between((low - 1) * locate.BUCKET + 1, high * locate.BUCKET)) if low is not None else df.where(F.lit(False))
+        own = own.groupBy(F.col("bucket").alias("_own")).agg(F.expr("bitmap_or_agg(bitmap)").alias("_bitmap"))
+        rows = df.withColumn("_bucket", F.call_function("bitmap_bucket_number", F.col("_rid"))).join(own, F.col("_bucket") == F.col("_own"))
+        rows = rows.where(locate.holds_bit(F.col("_bitmap"), F.col("_rid"))).drop("_bucket", "_own", "_bitmap")
+        return rows.where(holds_any(self.pub, columns, kw, self.match))
 
 
-class Prefixes:
-    """Restricts a table by the prefixes at which a token's cells begin: one seek a prefix on a sorted column."""
+class Hybrid(Restrict):
+    """Columns with an access path by their conditions, the others by cell; rows of either count."""
 
-    def __init__(self, pub: Publication, index: DataFrame, p: int, how: str = "xx64", cap: int = PREFIX_CAP):
-        self.pub, self.index, self.p, self.how, self.cap = pub, index, p, how, cap
+    def __init__(self, cells: Cells, with_path: set[str]):
+        self.cells, self.with_path = cells, with_path
+
+    def start(self, table: str) -> DataFrame:
+        return self.cells.start(table)
 
     def __call__(self, df: DataFrame, table: str, kw: str, columns: list[Published]) -> DataFrame:
-        tests = None
+        if any(c.name in self.with_path for c in columns):
+            return df.where(holds_any(self.cells.pub, columns, kw, self.cells.match))
+        return self.cells(df, table, kw, columns)
+
+
+class Prefixes(Restrict):
+    """Restricts a table by the prefixes at which a keyword's cells begin: one seek a prefix on an ordered column.
+
+    ordered: by column name, the stored (value, rid) in order of value. A column with one is searched there, and its rows
+    are fetched by id; the conditions on the value are ranges that reach the scan. Beyond `cap` prefixes they are joined."""
+
+    def __init__(self, pub: Publication, index: DataFrame, p: int, how: str = "xx64", cap: int = PREFIX_CAP, ordered: dict[str, DataFrame] | None = None):
+        self.pub, self.index, self.p, self.how, self.cap, self.ordered = pub, index, p, how, cap, ordered or {}
+
+    def start(self, table: str) -> DataFrame:
+        return self.pub.with_row_ids(table) if any(c.name in self.ordered for c in self.pub.of(table)) else self.pub.frame(table)
+
+    def own(self, kw: str, c: Published) -> DataFrame:
+        h = list(hashes(self.pub.spark, [str(w) for w in forms(kw)], self.how).values())
+        return self.index.where(F.col("h").isin(h) & (F.col("col_id") == self.pub.id_of(c.name))).select("prefix").distinct()
+
+    def _near(self, df: DataFrame, value: Column, own: DataFrame) -> DataFrame:
+        """Rows of df whose value begins with one of the prefixes; values shorter than p are prefixes themselves."""
+        some = [r[0] for r in own.limit(self.cap + 1).collect()]
+        if len(some) > self.cap:
+            return df.withColumn("_head", F.substring(value, 1, self.p)).join(own.withColumnRenamed("prefix", "_prefix"), F.col("_head") == F.col("_prefix"), "left_semi").drop("_head")
+        return df.where(reduce(lambda a, b: a | b, [F.startswith(value, F.lit(s)) for s in some], F.lit(False)))
+
+    def __call__(self, df: DataFrame, table: str, kw: str, columns: list[Published]) -> DataFrame:
+        text = lambda c: F.lower(F.col(f"`{c.column}`")) if c.unit == "token" else canonical(F.col(f"`{c.column}`"), c.kind)
+        if len(columns) == 1 and columns[0].name not in self.ordered:
+            return self._near(df, text(columns[0]), self.own(kw, columns[0])).where(holds_any(self.pub, columns, kw))
+        if "_rid" not in df.columns:  # several columns, none of them in order: one scan tests them all
+            return df.where(holds_any(self.pub, columns, kw))
+        found = []
         for c in columns:
-            own = self.index.where((F.col("h") == hashed(F.lit(kw), self.how)) & (F.col("col_id") == self.pub.id_of(c.name))).select("prefix").distinct()
-            some = [r[0] for r in own.limit(self.cap + 1).collect()]
-            text = F.lower(F.col(c.column))
-            if len(some) > self.cap:  # too many seeks: the column is scanned
-                near = F.lit(True)
-            else:
-                near = F.lit(False)
-                for s in some:
-                    near = near | F.startswith(text, F.lit(s))
-            test = near & F.contains(text, F.lit(kw)) & F.array_contains(tokens(F.col(c.column)), kw)
-            tests = test if tests is None else tests | test
-        return df.where(F.coalesce(tests, F.lit(False)))
-
-
-def restriction(pub: Publication, by: str, p: int = 8, with_path: set[str] = frozenset(), match: str = "token"):
-    """How rows are narrowed down: None for plain conditions on columns."""
+            rows, value, rid = (self.ordered[c.name], F.col("value"), "rid") if c.name in self.ordered else (df.where(holds_any(self.pub, [c], kw)), text(c), "_rid")
+            found.append(self._near(rows, value, self.own(kw, c)).select(F.col(rid).alias("_found")))
+        return df.join(reduce(DataFrame.unionByName, found), F.col("_rid") == F.col("_found"), "left_semi").where(holds_any(self.pub, columns, kw))
+
+
+class Seeks(Restrict):
+    """Whole values by the stored (value, rid) of their column in order of value: equality reaches that scan, and the rows
+    are fetched by id. Columns without one are tested in place."""
+
+    def __init__(self, pub: Publication, ordered: dict[str, DataFrame], copies: dict[str, DataFrame] | None = None):
+        self.pub, self.ordered, self.copies = pub, ordered, copies or {}
+
+    def start(self, table: str) -> DataFrame:
+        return self.copies[table] if table in self.copies else self.pub.with_row_ids(table)
+
+    def seek(self, c: Published, kw: str) -> DataFrame:
+        return self.ordered[c.name].where(F.col("value").isin([str(w) for w in forms(kw)])).select(F.col("rid").alias("_found"))
+
+    def __call__(self, df: DataFrame, table: str, kw: str, columns: list[Published]) -> DataFrame:
+        if not all(c.name in self.ordered and c.unit == "value" for c in columns):
+            return df.where(holds_any(self.pub, columns, kw))
+        found = reduce(DataFrame.unionByName, [self.seek(c, kw) for c in columns])
+        if table in self.copies:
+            low, high = found.agg(F.min("_found"), F.max("_found")).first()
+            df = df.where(F.col("_rid").between(low, high)) if low is not None else df.where(F.lit(False))
+        return df.join(found, F.col("_rid") == F.col("_found"), "left_semi")
+
+
+class ByColumn(Restrict):
+    """Each column by its own way; the ways of one keyword's columns in a table are united by row id."""
+
+    def __init__(self, pub: Publication, ways: dict[str, Restrict], otherwise: Restrict, copies: dict[str, DataFrame] | None = None):
+        self.pub, self.ways, self.otherwise, self.copies = pub, ways, otherwise, copies or {}
+
+    def start(self, table: str) -> DataFrame:
+        return self.copies[table] if table in self.copies else self.pub.frame(table)
+
+    def __call__(self, df: DataFrame, table: str, kw: str, columns: list[Published]) -> DataFrame:
+        groups: dict[int, list[Published]] = {}
+        for c in columns:
+            groups.setdefault(id(self.ways.get(c.name, self.otherwise)), []).append(c)
+        parts = [(self.ways.get(cs[0].name, self.otherwise), cs) for cs in groups.values()]
+        if len(parts) == 1:
+            return parts[0][0](df, table, kw, parts[0][1])
+        found = reduce(DataFrame.unionByName, [how(df, table, kw, cs).select(F.col("_rid").alias("_found")) for how, cs in parts])
+        return df.join(found, F.col("_rid") == F.col("_found"), "left_semi")
+
+
+def restriction(pub: Publication, by: str, p: int = 8, with_path: set[str] = frozenset(), match: str = "token") -> Restrict | None:
+    """How rows are narrowed down: None for plain conditions on columns. Indexes are built for this search alone; a Store
+    has them ready."""
     if by == "column":
         return None
     if by in ("cell", "fulltext"):
         return Cells(pub, locate.cell_bitmaps(locate.cell_pairs(pub)), match=match)
     if by == "hybrid":
-        cells = Cells(pub, locate.hybrid_index(pub, with_path)[1], match=match)
-
-        def mixed(df: DataFrame, table: str, kw: str, columns: list[Published]) -> DataFrame:
-            if any(c.name in with_path for c in columns):
-                return df.where(holds_any(pub, columns, kw, match))
-            return cells(df, table, kw, columns)
-
-        return mixed
+        return Hybrid(Cells(pub, locate.hybrid_index(pub, with_path)[1], match=match), set(with_path))
     if by == "prefix":
         return Prefixes(pub, locate.prefix_index(pub, p), p)
     raise ValueError(f"no such way: {by}")
@@ -140,11 +236,12 @@ def row_text(df: DataFrame, keys: dict[str, list[str]] | None = None):
 RESULT = "db string, tree string, n_joins int, row string"
 
 
-def find_rows(pubs: Publication | list[Publication], words: str | list[str], by: str = "column", match: str = "token", cover: str = "nodes", minimal: bool = False, max_joins: int | None = None, max_trees: int | None = None, limit: int | None = None, keys: dict[str, list[str]] | None = None, p: int = 8, with_path: set[str] = frozenset(), index: DataFrame | None = None, without: list[str] = (), count_only: bool = False, places: Places | None = None) -> DataFrame:
+def find_rows(pubs: Publication | list[Publication], words: str | list[str], by: str = "column", match: str = "token", cover: str = "nodes", minimal: bool = False, max_joins: int | None = None, max_trees: int | None = None, limit: int | None = None, keys: dict[str, list[str]] | None = None, p: int = 8, with_path: set[str] = frozenset(), index: DataFrame | None = None, without: list[str] = (), count_only: bool = False, places: Places | None = None, restrict: Restrict | None = None) -> DataFrame:
     """(db, tree, n_joins, row) for every join tree of every database whose rows hold all words; fewest joins first when limited.
 
     A word that occurs nowhere gives no rows. Ties are broken by tree and row. Rows that hold a word of `without` in any
-    published column of their tables are left out; places spares the look-up. count_only gives (db, tree, n_joins, n) instead of the rows."""
+    published column of their tables are left out; places spares the look-up, restrict (a Store's) the building of indexes.
+    count_only gives (db, tree, n_joins, n) instead of the rows. A word may be a Word, any of whose forms counts."""
     keywords = parse(words)
     out = None
     for pub in [pubs] if isinstance(pubs, Publication) else pubs:
@@ -154,7 +251,7 @@ def find_rows(pubs: Publication | list[Publication], words: str | list[str], by:
             found = find_columns(pub, keywords, index) if places is None else places
         if not keywords or not all(found.values()):
             continue
-        how = restriction(pub, by, p, with_path, match)
+        how = restrict or restriction(pub, by, p, with_path, match)
         for tree in join_trees(pub, found, cover, minimal, max_joins, max_trees):
             rows = tree_frame(pub, tree, found, match, how)
             for word in without:
@@ -172,6 +269,35 @@ def find_rows(pubs: Publication | list[Publication], words: str | list[str], by:
     return by_joins(out, limit) if limit is not None else out
 
 
+def first_rows(pub: Publication, words: str | list[str], limit: int, keys: dict[str, list[str]] | None = None, restrict: Restrict | None = None, places: Places | None = None, **options) -> DataFrame:
+    """The first rows by number of joins, as find_rows(limit=) gives them, without running what is not needed: trees run size by
+    size, smallest first, and once there are enough rows no larger tree is planned. Tables that several trees of one size
+    read are kept while they run."""
+    from itertools import groupby
+
+    keywords = parse(words)
+    places = find_columns(pub, keywords) if places is None else places
+    out, left = [], limit
+    if keywords and all(places.values()):
+        for _, trees in groupby(join_trees(pub, places, **options), key=lambda t: t.joins):
+            trees = list(trees)
+            shared = pub if restrict else shared_inputs(pub, trees, places)
+            rows = None
+            for tree in trees:
+                own = tree_frame(shared, tree, places, restrict=restrict)
+                own = own.select(F.lit(pub.name).alias("db"), F.lit(tree.signature).alias("tree"), F.lit(tree.joins).alias("n_joins"), row_text(own, keys).alias("row"))
+                rows = own if rows is None else rows.unionByName(own)
+            got = by_joins(rows, left).collect()  # at most limit rows
+            for t, df in shared.frames.items():
+                if t not in pub.frames:
+                    df.unpersist()
+            out += got
+            left -= len(got)
+            if left <= 0:
+                break
+    return pub.spark.createDataFrame([tuple(r) for r in out], RESULT)
+
+
 def by_joins(rows: DataFrame, limit: int) -> DataFrame:
     """The first rows by number of joins."""
     return rows.orderBy("n_joins", "tree", "row").limit(limit)
@@ -221,23 +347,37 @@ def variants(pub: Publication, words: list[str]) -> DataFrame:
     return pub.long_form().select("kw").distinct().withColumn("stem", stem(F.col("kw"))).where(F.array_contains(stems, F.col("stem"))).select("stem", "kw")
 
 
-def fuzzy(pub: Publication, word: str, distance: int = 1) -> DataFrame:
+def fuzzy(pub: Publication, word: str, distance: int = 1, vocabulary: DataFrame | None = None) -> DataFrame:
     """(kw, d): published tokens within an edit distance; only those of nearly the word's length are compared."""
-    near = pub.long_form().select("kw").distinct().where(F.length("kw").between(len(word) - distance, len(word) + distance))
+    near = (pub.long_form().select("kw").distinct() if vocabulary is None else vocabulary).where(F.length("kw").between(len(word) - distance, len(word) + distance))
     return near.withColumn("d", F.levenshtein("kw", F.lit(word), distance)).where(F.col("d").between(0, distance))
 
 
+def widened(pub: Publication, words: str | list[str], stems: bool = False, distance: int = 0, synonyms: DataFrame | None = None, vocabulary: DataFrame | None = None) -> list[Word]:
+    """The words of a search, each with the published words that may stand for it: those of its stem, those within an edit
+    distance, its synonyms (word, other). Pass them to find_rows() of any granularity.
+
+    vocabulary: (kw) that is at hand; else the published words are gathered. Only a query's own variants reach the driver."""
+    keywords = parse(words)
+    more: dict[str, list[str]] = {w: [] for w in keywords}
+    known = vocabulary if vocabulary is not None else pub.long_form().select("kw").distinct()
+    if stems:
+        for w in keywords:
+            more[w] += [r[0] for r in known.where(stem(F.col("kw")) == stem(F.lit(str(w)))).orderBy("kw").collect()]
+    if distance:
+        for w in keywords:
+            more[w] += [r[0] for r in fuzzy(pub, w, distance, known).orderBy("kw").select("kw").collect()]
+    if synonyms is not None:
+        for r in synonyms.where(F.col("word").isin([str(w) for w in keywords])).orderBy("word", "other").collect():
+            more[r["word"]].append(r["other"])
+    return [Word(w, more[w]) for w in keywords]
+
+
 def synonym_rows(pub: Publication, table: str, words: list[str], synonyms: DataFrame) -> DataFrame:
     """Rows of one table that hold, for every word, the word or a synonym; synonyms: (word, other)."""
-    more = {w: [w] for w in words}
-    for r in synonyms.where(F.col("word").isin(words)).collect():  # a query's own words
-        more[r["word"]].append(r["other"])
     df = pub.frame(table)
-    for w in words:
-        test = F.lit(False)
-        for x in more[w]:
-            test = test | holds_any(pub, pub.of(table), x)
-        df = df.where(test)
+    for w in widened(pub, words, synonyms=synonyms, vocabulary=synonyms.select(F.col("word").alias("kw"))):
+        df = df.where(holds_any(pub, pub.of(table), w))
     return df
 
 
@@ -279,16 +419,29 @@ def terms(expression) -> list[tuple[list[str], list[str]]]:
     return out
 
 
-def find_boolean(pub: Publication, expression, **options) -> DataFrame:
-    """find_rows() for a nested ("and" | "or" | "not", ...) expression: one search a term, each row once. Every term needs
-    a word that must occur."""
-    out = None
+def find_boolean(pub: Publication, expression, keys: dict[str, list[str]] | None = None, index: DataFrame | None = None, restrict: Restrict | None = None, **options) -> DataFrame:
+    """find_rows() for a nested ("and" | "or" | "not", ...) expression: one search a term of its disjunctive normal form (which can
+    be exponentially longer). A joined row comes once, from the first term that it fulfils; repeated base rows stay
+    repeated. Every term needs a word that must occur. options: those of join_trees()."""
+    out, earlier = None, []
     for must, must_not in terms(expression):
+        must, must_not = parse(must), parse(must_not)
         if not must:
             raise ValueError("a term of negations only would return everything else")
-        rows = find_rows(pub, [w.lower() for w in must], without=[w.lower() for w in must_not], **options)
-        out = rows if out is None else out.unionByName(rows)
-    return out.distinct()
+        places = find_columns(pub, must, index)
+        trees = list(join_trees(pub, places, **options)) if all(places.values()) else []
+        for tree in trees:
+            anywhere = lambda w, tree=tree: F.coalesce(reduce(lambda a, b: a | b, [holds_any(pub, pub.of(t), w, prefix=f"{t}__") for t in sorted(tree.nodes) if pub.of(t)]), F.lit(False))
+            rows = tree_frame(pub, tree, places, restrict=restrict)
+            for w in must_not:
+                rows = rows.where(~anywhere(w))
+            for old_must, old_not, signatures in earlier:
+                if tree.signature in signatures:
+                    rows = rows.where(~reduce(lambda a, b: a & b, [*(anywhere(w) for w in old_must), *(~anywhere(w) for w in old_not)]))
+            rows = rows.select(F.lit(pub.name).alias("db"), F.lit(tree.signature).alias("tree"), F.lit(tree.joins).alias("n_joins"), row_text(rows, keys).alias("row"))
+            out = rows if out is None else out.unionByName(rows)
+        earlier.append((must, must_not, {t.signature for t in trees}))
+    return out if out is not None else pub.spark.createDataFrame([], RESULT)
 
 
 def stem_prefix_rows(pub: Publication, table: str, column: str, word: str, check: bool = True) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import cache
 
 from pyspark.sql import DataFrame
@@ -13,8 +14,9 @@ from .functions.normalize import hashed
 from .operators import compress, locate, maintain
 from .plans.assemble import tree_frame
 from .plans.graph import SchemaGraph, enumerate_trees
-from .plans.search import boolean_rows, find_boolean, find_columns, find_databases, find_rows, fuzzy, join_trees, matched_tables, row_text, synonym_rows, variants
+from .plans.search import boolean_rows, find_boolean, find_columns, find_databases, find_rows, first_rows, fuzzy, join_trees, matched_tables, row_text, synonym_rows, variants, widened
 from .sources import catalog
+from .sources.storage import scratch, settled
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -61,9 +63,15 @@ def named(pub, df: DataFrame, key: str = "kw") -> DataFrame:
     return df.select(key, pub.column_name(F.col("col_id")).alias("col"))
 
 
-def spelled(pub, index: DataFrame) -> DataFrame:
+def indexed(pub) -> tuple[DataFrame, DataFrame]:
+    """(column index (h, col_id), its words (h, kw)): computed once and written aside, as folds use them several times."""
+    plain = settled(locate.column_index(pub, None).withColumn("h", hashed(F.col("kw"))))
+    return plain.select("h", "col_id"), plain.select("h", "kw").distinct()
+
+
+def spelled(pub, index: DataFrame, words: DataFrame | None = None) -> DataFrame:
     """(kw, col) of a hashed index: the hashes are looked up in the publication's own words."""
-    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw"))) if words is None else words
     return named(pub, index.join(words, "h"))
 
 
@@ -117,21 +125,37 @@ def cell_delta_counts(spark, sf):
 
 
 def _orders_cells(spark, sf):
+    """The operator's cells of orders, with words and order keys in place of hashes and row ids."""
     pub = catalog.star(spark, sf, "star_str")
-    return pub, pub.long_form(lambda t: [F.col("o_orderkey")], ["orders"])
+    keys = pub.with_row_ids("orders").select(F.col("_rid").alias("rid"), "o_orderkey")
+    words = pub.long_form(tables=["orders"]).select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    return pub, keys, words
 
 
 @query("cell_pairs_orders", cells_sql("s", ("orders",), ", o_orderkey"))
 def cell_pairs_orders(spark, sf):
-    pub, rows = _orders_cells(spark, sf)
-    return rows.select("kw", pub.column_name(F.col("col_id")).alias("col"), "o_orderkey")
+    pub, keys, words = _orders_cells(spark, sf)
+    return locate.cell_pairs(pub, tables=["orders"]).join(words, "h").join(keys, "rid").select("kw", pub.column_name(F.col("col_id")).alias("col"), "o_orderkey")
 
 
-@query("cell_lists_orders", f"select kw, col, string_agg(cast(o_orderkey as varchar), ',' order by o_orderkey) as cells from ({cells_sql('s', ('orders',), ', o_orderkey')}) group by kw, col")
+@query("cell_lists_orders", f"select kw, count(*) as n, min(o_orderkey) as least, max(o_orderkey) as most, cast(sum(o_orderkey) as bigint) as total from ({cells_sql('s', ('orders',), ', o_orderkey')}) group by kw")
 def cell_lists_orders(spark, sf):
-    pub, rows = _orders_cells(spark, sf)
-    lists = rows.groupBy("kw", "col_id").agg(F.sort_array(F.collect_list("o_orderkey")).alias("cells"))
-    return lists.select("kw", pub.column_name(F.col("col_id")).alias("col"), F.concat_ws(",", F.col("cells").cast("array<string>")).alias("cells"))
+    pub, keys, words = _orders_cells(spark, sf)
+    lists = locate.cell_lists(locate.cell_pairs(pub, tables=["orders"])).join(words, "h")
+    cells = lists.select("kw", F.explode("cells").alias("cell")).select("kw", "cell.rid").join(keys, "rid")
+    return cells.groupBy("kw").agg(F.count("*").alias("n"), F.min("o_orderkey").alias("least"), F.max("o_orderkey").alias("most"), F.sum("o_orderkey").alias("total"))
+
+
+@query("cells_inserted", f"select kw, col, count(*) as n from ({cells_sql('s', ('orders',))}) group by kw, col")
+def cells_inserted(spark, sf):
+    """Postings of most orders, merged with those of the others that come later."""
+    pub = catalog.publish(spark, sf, "orders", {"orders": ["o_orderpriority", "o_orderstatus"]})
+    rows = pub.with_row_ids("orders")
+    old = locate.cell_bitmaps(maintain.insert_cells(pub, "orders", rows.where("o_orderkey % 7 <> 0")))
+    new = locate.cell_bitmaps(maintain.insert_cells(pub, "orders", rows.where("o_orderkey % 7 = 0")))
+    counts = maintain.merge_bitmaps(old, new).groupBy("h", "col_id").agg(F.sum(F.expr("bitmap_count(bitmap)")).alias("n"))
+    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    return counts.join(words, "h").select("kw", pub.column_name(F.col("col_id")).alias("col"), "n")
 
 
 @query("row_index_counts", "select kw, tbl, count(*) as n_rows from (" + " union all ".join(f"select unnest(list_distinct([{', '.join(canon_sql(c, k) for c, k in cs.items() if k == 's')}])) as kw, '{t}' as tbl from {t}" for t, cs in STAR_COLUMNS.items()) + ") where kw is not null group by kw, tbl")
@@ -202,9 +226,8 @@ def prefix_size_curve(spark, sf):
     out = None
     for which in ("part", "pages_url", "title"):
         pub = _column(spark, sf, which)
-        for p in range(2, 17, 2):
-            row = locate.prefix_index(pub, p, None).agg(F.count("*").alias("pairs")).select(F.lit(pub.columns[0].name).alias("col"), F.lit(p).alias("p"), "pairs")
-            out = row if out is None else out.unionByName(row)
+        rows = locate.prefix_index(pub, tuple(range(2, 17, 2)), None).groupBy("p").agg(F.count("*").alias("pairs")).select(F.lit(pub.columns[0].name).alias("col"), "p", "pairs")
+        out = rows if out is None else out.unionByName(rows)
     return out
 
 
@@ -272,6 +295,69 @@ def update_maintenance(spark, sf):
     return named(pub, after.join(extra, "h"))
 
 
+BEFORE = cells_sql("sit", ("orders",), source={"orders": f"(select * from orders where o_orderdate < timestamp {MARK!r})"})
+
+
+@query("refold_groups", f"select distinct kw, col from ({BEFORE})")
+def refold_groups(spark, sf):
+    """A group-folded index after a delete: only the touched hashes are unfolded and placed again."""
+    pub, old, new = _orders(spark, sf)
+    index = settled(maintain.pairs_of(pub, "orders", pub.frame("orders")))
+    folded, groups = compress.group_fold(index, columns=len(pub.columns))
+    lost = settled(maintain.delete(index, pub, "orders", new, old))
+    folded, groups = maintain.refold(folded, groups, lost.select("h").distinct(), lambda rows: rows.join(lost, ["h", "col_id"], "left_anti"), len(pub.columns))
+    return spelled(pub, compress.expand_groups(folded, groups))
+
+
+def _sales(spark, sf):
+    pub = catalog.publish(spark, sf, "sales", {"customer": ["c_custkey", "c_mktsegment"], "orders": ["o_custkey", "o_orderpriority"]}, catalog.STAR_KEYS)
+    return pub, pub.frame("orders").where("o_custkey % 5 = 0"), pub.frame("orders").where("o_custkey % 5 <> 0")
+
+
+SALES = "select distinct cast(c_custkey as varchar) as kw, 'customer.c_custkey' as col from customer union select lower(c_mktsegment), 'customer.c_mktsegment' from customer union select cast(o_custkey as varchar), 'orders.o_custkey' from {o} union select lower(o_orderpriority), 'orders.o_orderpriority' from {o}"
+
+
+@query("refold_keys", SALES.format(o="(select * from orders where o_custkey % 5 <> 0)"))
+def refold_keys(spark, sf):
+    """A key-folded index after a delete: a customer whose orders are gone gets the entry of the customer table back."""
+    pub, gone, left = _sales(spark, sf)
+    index, words = indexed(pub)
+    lost = settled(maintain.delete(index, pub, "orders", gone, left))
+    folded = maintain.refold_keys(compress.key_fold(index, pub), pub, lost.select("h").distinct(), lambda rows: rows.join(lost, ["h", "col_id"], "left_anti"))
+    return spelled(pub, compress.expand_keys(folded, pub), words)
+
+
+def _store(pub, **options):
+    from .api import Store
+
+    return Store.publish(pub, scratch(pub.spark, "store"), **options)
+
+
+@query("store_delete", SALES.format(o="(select * from orders where o_custkey % 5 <> 0)"))
+def store_delete(spark, sf):
+    pub, gone, left = _sales(spark, sf)
+    store = _store(pub, fold="both")
+    store.delete("orders", gone, left)
+    return spelled(pub, store.index())
+
+
+@query("store_insert", SALES.format(o="orders"))
+def store_insert(spark, sf):
+    """Published without some orders, which are inserted; then everything is merged and folded again."""
+    pub, new, old = _sales(spark, sf)
+    store = _store(replace(pub, frames={"orders": old}), fold="both")
+    store.insert("orders", new)
+    store.compact()
+    return spelled(pub, store.index())
+
+
+@query("store_unpublish", SALES.format(o="orders").replace("union select lower(c_mktsegment), 'customer.c_mktsegment' from customer ", ""))
+def store_unpublish(spark, sf):
+    store = _store(_sales(spark, sf)[0], fold="both")
+    store.unpublish("customer.c_mktsegment")
+    return spelled(store.whole, store.index())
+
+
 EVENTS_SQL = "select lower(trim(event_type)) as kw, 'events.event_type' as col, ts from events union all select cast(user_id as varchar), 'events.user_id', ts from events union all select json_extract_string(props, '$.k'), 'events.props_k', ts from events"
 
 
@@ -307,13 +393,15 @@ KEY_FOLD = f"with i as ({INDEX}), a as ({_above_sql()}) select kw, col from i wh
 @query("key_fold_rows", KEY_FOLD)
 def key_fold_rows(spark, sf):
     pub = catalog.star(spark, sf)
-    return spelled(pub, compress.key_fold(locate.column_index(pub), pub))
+    index, words = indexed(pub)
+    return spelled(pub, compress.key_fold(index, pub), words)
 
 
 @query("key_fold_expanded", INDEX)
 def key_fold_expanded(spark, sf):
     pub = catalog.star(spark, sf)
-    return spelled(pub, compress.expand_keys(compress.key_fold(locate.column_index(pub), pub), pub))
+    index, words = indexed(pub)
+    return spelled(pub, compress.expand_keys(compress.key_fold(index, pub), pub), words)
 
 
 def _set_names(pub, masks: list[str]):
@@ -337,8 +425,8 @@ def _group_names(pub, folded: DataFrame, groups: DataFrame) -> DataFrame:
 @query("group_fold_rows", f"with s as ({SETS}), c as ({CLASSES}) select s.kw, unnest(case when n * c.m > n + c.m then [s.cols] else string_split(s.cols, ',') end) as place from s join c using (cols)")
 def group_fold_rows(spark, sf):
     pub = catalog.star(spark, sf)
-    folded, groups = compress.group_fold(locate.column_index(pub), columns=len(pub.columns))
-    words = pub.long_form().select("kw").distinct().withColumn("h", hashed(F.col("kw")))
+    index, words = indexed(pub)
+    folded, groups = compress.group_fold(index, columns=len(pub.columns))
     return _group_names(pub, folded, groups).join(words, "h").select("kw", "place")
 
 
@@ -354,15 +442,15 @@ def group_map(spark, sf):
 @query("group_fold_expanded", INDEX)
 def group_fold_expanded(spark, sf):
     pub = catalog.star(spark, sf)
-    folded, groups = compress.group_fold(locate.column_index(pub), columns=len(pub.columns))
-    return spelled(pub, compress.expand_groups(folded, groups))
+    index, words = indexed(pub)
+    return spelled(pub, compress.expand_groups(*compress.group_fold(index, columns=len(pub.columns))), words)
 
 
 @query("both_folds_expanded", INDEX)
 def both_folds_expanded(spark, sf):
     pub = catalog.star(spark, sf)
-    folded, groups = compress.both(locate.column_index(pub), pub)
-    return spelled(pub, compress.expand_keys(compress.expand_groups(folded, groups), pub))
+    index, words = indexed(pub)
+    return spelled(pub, compress.expand_keys(compress.expand_groups(*compress.both(index, pub)), pub), words)
 
 
 URL_TITLE = f"{_prefix_sql('pages_url', 4)} union all {_prefix_sql('title', 4)}"
@@ -378,14 +466,14 @@ def prefix_group_fold(spark, sf):
 @query("significant_columns", f"with g as (select unnest(string_split(cols, ',')) as col, (n * m - n - m) / m as gain from ({CLASSES}) where n * m > n + m), s as (select col, sum(gain) as saving from g group by col), r as (select col, saving, coalesce(sum(saving) over (order by saving desc, col rows between unbounded preceding and 1 preceding), 0) as before, sum(saving) over () as total from s) select col from r where before < 0.8 * total")
 def significant_columns(spark, sf):
     pub = catalog.star(spark, sf)
-    kept = compress.significant_columns(locate.column_index(pub), pub)
+    kept = compress.significant_columns(settled(locate.column_index(pub)), pub)
     return spark.createDataFrame([(pub.columns[i].name,) for i in kept], "col string")
 
 
 @query("compression_report", f"with c as ({CLASSES}), k as ({KEY_FOLD}) select 'none' as fold, cast(sum(n * m) as bigint) as n_rows from c union all select 'group', cast(sum(case when n * m > n + m then n + m else n * m end) as bigint) from c union all select 'key', count(*) from k")
 def compression_report(spark, sf):
     pub = catalog.star(spark, sf)
-    index = locate.column_index(pub)
+    index = settled(locate.column_index(pub))
     folded, groups = compress.group_fold(index, columns=len(pub.columns))
     parts = [("none", index.select("h")), ("group", folded.select("h").unionByName(groups.select(F.col("group").alias("h")))), ("key", compress.key_fold(index, pub).select("h"))]
     out = None
@@ -403,7 +491,7 @@ LOOKED = ("asia", "building", "1-urgent", "small ring", "f", "7")
 @query("lookup_columns", f"select distinct kw, col from ({cells_sql()}) where kw in {LOOKED}")
 def lookup_columns(spark, sf):
     pub = catalog.star(spark, sf)
-    folded, groups = compress.group_fold(locate.column_index(pub), columns=len(pub.columns))
+    folded, groups = compress.group_fold(settled(locate.column_index(pub)), columns=len(pub.columns))
     places = find_columns(pub, list(LOOKED), folded, groups)
     return spark.createDataFrame([(kw, c.name) for kw, cs in places.items() for c in cs], "kw string, col string")
 
@@ -521,6 +609,9 @@ def search_minimal(spark, sf):
 SMALL = "select 'part=' || p_partkey as \"row\" from part where list_contains(string_split_regex(lower(p_name), '[^\\p{L}\\p{N}]+'), 'small')"
 
 
+SMALL_RING = SMALL + " and list_contains(string_split_regex(lower(p_name), '[^\\p{L}\\p{N}]+'), 'ring')"
+
+
 def _part(spark, sf, word: str, **options) -> DataFrame:
     pub = catalog.publish(spark, sf, "part", {"part": ["p_name"]}, unit="token")
     return find_rows(pub, word, keys=ROW_KEYS, **options).select("row")
@@ -541,6 +632,62 @@ def search_fulltext(spark, sf):
     return _part(spark, sf, "small", by="fulltext")
 
 
+def _two_word_query(by: str):
+    """Two words in one table, over trees of no and of one join, and two tokens of one cell; every way gives the same rows."""
+    if by != "fulltext":
+
+        @query(f"search_two_words_{by}", f"{ONE} union all {TWO}")
+        def two_words(spark, sf):
+            return found(spark, sf, "f 1-urgent", max_joins=1, by=by, p=4, with_path={"orders.o_orderstatus", "lineitem.l_returnflag"})
+
+    @query(f"search_two_tokens_{by}", SMALL_RING)
+    def two_tokens(spark, sf):
+        return _part(spark, sf, "small ring", by=by, p=8, with_path={"part.p_name"})
+
+
+for _by in ("column", "cell", "hybrid", "prefix", "fulltext"):
+    _two_word_query(_by)
+
+
+@query("search_prefix_values", "select 0 as n_joins, 'part=' || p_partkey as \"row\" from part where lower(trim(p_name)) = 'small ring'")
+def search_prefix_values(spark, sf):
+    return found(spark, sf, ["small ring"], max_joins=0, by="prefix", p=4)
+
+
+PATHS_OF_STORE = {"ordered": ["orders.o_orderpriority", "customer.c_mktsegment", "part.p_brand"], "cells": ["orders.o_orderstatus", "lineitem.l_linestatus", "part.p_type"], "prefix": {"part.p_name": 8}}
+
+
+def _searchable(spark, sf):
+    return _store(catalog.publish(spark, sf, "sales", dict.fromkeys(("customer", "lineitem", "orders", "part")), catalog.STAR_KEYS, unit={"p_name": "token"}), fold="both", **PATHS_OF_STORE)
+
+
+@query("store_search", f"{ONE} union all {TWO}")
+def store_search(spark, sf):
+    """Each column by the way that the store has for it: ordered values, postings, conditions."""
+    return _searchable(spark, sf).find_rows("f 1-urgent", max_joins=1, keys=ROW_KEYS).select("n_joins", "row")
+
+
+@query("store_search_prefix", f"select 1 as n_joins, {LINE} || ' part=' || p_partkey as \"row\" from lineitem join part on p_partkey = l_partkey where lower(l_returnflag) = 'r' and (lower(p_type) = 'small' or list_contains(string_split_regex(lower(p_name), '[^\\p{{L}}\\p{{N}}]+'), 'small')) and list_contains(string_split_regex(lower(p_name), '[^\\p{{L}}\\p{{N}}]+'), 'ring')")
+def store_search_prefix(spark, sf):
+    return _searchable(spark, sf).find_rows("small ring r", max_joins=1, keys=ROW_KEYS).where("n_joins = 1").select("n_joins", "row")
+
+
+@query("first_rows", f"select n_joins, \"row\" from ({ONE} union all {TWO}) order by n_joins, \"row\" limit 1200")
+def first_rows_of_trees(spark, sf):
+    return first_rows(catalog.star(spark, sf), "f 1-urgent", 1200, ROW_KEYS, max_joins=1).select("n_joins", "row")
+
+
+EDGES = " union all ".join(f"select '{k.child}' as a, '{k.parent}' as b, '{k}' as e" for k in catalog.STAR_KEYS)
+
+
+@query("every_join_tree", f"with recursive g as ({EDGES}), t as (select [n] as nodes, []::varchar[] as edges from (select a as n from g union select b from g) union select list_sort(list_append(nodes, case when list_contains(nodes, a) then b else a end)), list_sort(list_append(edges, e)) from t join g on list_contains(nodes, a) <> list_contains(nodes, b)) select array_to_string(nodes, '+') as tables, len(edges) as n_joins, count(*) as n from t group by all")
+def every_join_tree(spark, sf):
+    """A word that all seven tables hold: every connected subgraph without a cycle is a join tree, and none is left out."""
+    pub = catalog.star(spark, sf)
+    trees = join_trees(pub, find_columns(pub, ["1"]))
+    return spark.createDataFrame([("+".join(sorted(t.nodes)), t.joins) for t in trees], "tables string, n_joins long").groupBy("tables", "n_joins").agg(F.count("*").alias("n"))
+
+
 @query("search_substring", "select 'part=' || p_partkey as \"row\" from part where lower(p_name) like '%mal%'")
 def search_substring(spark, sf):
     return _part(spark, sf, "mal", match="substring")
@@ -557,7 +704,10 @@ def search_multi_database(spark, sf):
 WORDS_PART = words_sql("p_name", "part.p_name", "part")
 
 
-@query("stem_variants")
+STEM = "regexp_replace(regexp_replace(regexp_replace({0}, '^(.{{3,}})ies$', '\\1y'), '^(.{{3,}}[^s])s$', '\\1'), '^(.{{3,}})(?:ing|edly|ed|ly)$', '\\1')"
+
+
+@query("stem_variants", f"with w as (select distinct {STEM.format('w')} as stem from (select unnest(['things', 'token', 'licensed']) as w)), k as (select distinct kw from ({words_sql('text', 'documents.text', 'documents')})) select stem, kw from (select kw, {STEM.format('kw')} as stem from k) join w using (stem)")
 def stem_variants(spark, sf):
     return variants(_column(spark, sf, "documents"), ["things", "token", "licensed"])
 
@@ -573,6 +723,26 @@ def synonym_search(spark, sf):
     return synonym_rows(pub, "part", ["small", "ring"], spark.createDataFrame([("small", "old")], "word string, other string")).select("p_partkey")
 
 
+@query("search_synonyms", "with w as (select *, string_split_regex(lower(p_name), '[^\\p{L}\\p{N}]+') as w from part) select 'part=' || p_partkey as \"row\" from w where list_has_any(w, ['small', 'old']) and list_contains(w, 'ring')")
+def search_synonyms(spark, sf):
+    """Synonyms in a search, through cell postings."""
+    pub = catalog.publish(spark, sf, "part", {"part": ["p_name"]}, unit="token")
+    words = widened(pub, "small ring", synonyms=spark.createDataFrame([("small", "old")], "word string, other string"))
+    return find_rows(pub, words, by="cell", keys=ROW_KEYS).select("row")
+
+
+@query("search_fuzzy", f"select distinct 'part=' || p_partkey as \"row\" from (select p_partkey, unnest(string_split_regex(lower(p_name), '[^\\p{{L}}\\p{{N}}]+')) as kw from part) where levenshtein(kw, 'rong') <= 1")
+def search_fuzzy(spark, sf):
+    pub = catalog.publish(spark, sf, "part", {"part": ["p_name"]}, unit="token")
+    return find_rows(pub, widened(pub, "rong", distance=1), by="prefix", p=4, keys=ROW_KEYS).select("row")
+
+
+@query("search_stems", f"select distinct 'documents=' || doc_id as \"row\" from (select doc_id, unnest(string_split_regex(lower(text), '[^\\p{{L}}\\p{{N}}]+')) as kw from documents) where {STEM.format('kw')} = {STEM.format(chr(39) + 'licenses' + chr(39))}")
+def search_stems(spark, sf):
+    pub = _column(spark, sf, "documents")
+    return find_rows(pub, widened(pub, "licenses", stems=True), by="fulltext", keys={"documents": ["doc_id"]}).select("row")
+
+
 @query("boolean_query", "with w as (select p_partkey, string_split(p_name, ' ') as w from part) select p_partkey from w where (list_contains(w, 'small') or list_contains(w, 'red')) and not list_contains(w, 'ring')")
 def boolean_query(spark, sf):
     pub = catalog.publish(spark, sf, "part", {"part": ["p_name"]}, unit="token")
@@ -606,10 +776,13 @@ def search_key_ranges(spark, sf):
     return out
 
 
-@query("proposed_keys", "select * from (values ('lineitem.l_orderkey=orders.o_orderkey')) as t(fk)")
+LINE_COLUMNS = ("l_orderkey", "l_partkey", "l_suppkey")
+
+
+@query("proposed_keys", " union all ".join(f"select 'lineitem.{c}=orders.o_orderkey' as fk where not exists (select 1 from lineitem where {c} is not null and {c} not in (select o_orderkey from orders))" for c in LINE_COLUMNS))
 def proposed_keys(spark, sf):
     keys = catalog.proposed_keys(catalog.star(spark, sf), "lineitem", "orders", "o_orderkey")
-    return spark.createDataFrame([(str(k),) for k in keys if k.child_column == "l_orderkey"], "fk string")
+    return spark.createDataFrame([(str(k),) for k in keys], "fk string")
 
 
 # ---- measures and workloads
@@ -677,14 +850,31 @@ def keyword_windows(spark, sf):
 
 @query("trees_by_keywords")
 def trees_by_keywords(spark, sf):
-    return workload.w7_keywords(spark, sf, ks=(2, 4, 6), n=20, max_joins=3)
+    return workload.w7_drawn(spark)
+
+
+@query("seed_rule")
+def seed_rule(spark, sf):
+    return workload.seed_rule(spark, sf)
+
+
+SIZED = (("p_name", "part.p_name", "part"), ("url", "pages.url", "pages"), ("title", "pages.title", TITLE_SQL), ("c_name", "customer.c_name", "customer"))
 
 
-@query("prefix_size_workload")
+@query("prefix_size_workload", " union all ".join(f"select '{name}/p={p}' as config, 'pairs' as metric, cast(count(*) as double) as value from (select distinct kw, prefix from ({words_sql(c, name, source, f', substr(lower({c}), 1, {p}) as prefix')}))" for c, name, source in SIZED for p in range(2, 17, 2)))
 def prefix_size_workload(spark, sf):
-    return workload.w10_prefix_size(spark, sf, ps=(2, 8, 16))
+    return workload.w10_prefix_size(spark, sf)
 
 
-@query("prefix_tuning")
+def _tuned_sql(p: int) -> str:
+    return f"select 0 as col_id, {p} as p, cast(sum(pairs) as bigint) as pairs, avg(n) as candidates from (select kw, count(*) as pairs, sum(n) as n from ({_prefix_sql('part', p)}) join (select substr(lower(p_name), 1, {p}) as prefix, count(*) as n from part group by 1) using (prefix) group by kw)"
+
+
+@query("prefix_tuning", " union all ".join(_tuned_sql(p) for p in range(2, 17, 2)))
 def prefix_tuning(spark, sf):
-    return locate.tune_prefix(_column(spark, sf, "part"), (2, 4, 6, 8))
+    return locate.tune_prefix(_column(spark, sf, "part"))
+
+
+@query("best_prefix", "with t as (" + " union all ".join(_tuned_sql(p) for p in range(2, 17, 2)) + f"), w as (select count(distinct kw) as words from ({WORDS_PART})) select col_id, arg_min(p, (candidates + 20.0 * pairs / words, p)) as p from t, w group by col_id")
+def best_prefix(spark, sf):
+    return locate.best_prefix(_column(spark, sf, "part"))

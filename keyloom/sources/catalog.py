@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
+from urllib.parse import unquote
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,6 +16,12 @@ from ..functions.normalize import canonical, title_of, tokens
 ROWS_PER_FILE = 1 << 40
 #: The numbers of so many files are written into the plan; those of more are joined.
 FILES_IN_PLAN = 500
+#: Scheme and leading slashes of a file's URI.
+SCHEME = "^[A-Za-z][A-Za-z0-9+.-]*:/+"
+
+
+def local(uri: str) -> str:
+    return re.sub(SCHEME, "/", uri)
 
 
 @dataclass(frozen=True)
@@ -83,29 +91,34 @@ class Publication:
         return F.when(text.isNotNull(), F.array(text))
 
     def long_form(self, extra: Callable[[str], list[Column]] | None = None, tables: list[str] | None = None, case: str = "fold") -> DataFrame:
-        """(col_id, kw, extra...): a row for each keyword of each cell; every table is scanned once."""
+        """(col_id, kw, extra...): a row for each keyword of each cell. Each column is a scan of its own that reads nothing else,
+        so whole values cost no exploded array; the scans of a table together read it once."""
         out = None
         for table in tables or self.tables:
-            own = self.of(table)
-            cells = F.array(*[F.struct(F.lit(self.id_of(c.name)).alias("col_id"), F.coalesce(self.keywords(c, case), F.array().cast("array<string>")).alias("kws")) for c in own])
-            more = extra(table) if extra else []
-            rows = self.frame(table).select(*more, F.explode(cells).alias("cell"))
-            names = rows.columns[:-1]
-            rows = rows.select(*names, F.col("cell.col_id").alias("col_id"), F.explode("cell.kws").alias("kw"))
-            out = rows if out is None else out.unionByName(rows)
+            for c in self.of(table):
+                more, kws = extra(table) if extra else [], self.keywords(c, case)
+                if c.unit == "token":
+                    rows = self.frame(table).select(*more, F.lit(self.id_of(c.name)).alias("col_id"), F.explode(kws).alias("kw"))
+                else:
+                    rows = self.frame(table).select(*more, F.lit(self.id_of(c.name)).alias("col_id"), canonical(F.col(f"`{c.column}`"), c.kind, case).alias("kw")).where("kw is not null")
+                out = rows if out is None else out.unionByName(rows)
         return out
 
     def with_row_ids(self, table: str) -> DataFrame:
-        """The table with _rid: stable as long as its files are; see fingerprint()."""
+        """The table with _rid: stable as long as its files are; see fingerprint(). Files are told apart by their whole path."""
         df = self.frame(table)
-        files = sorted(f.rsplit("/", 1)[-1] for f in df.inputFiles())
+        if "_rid" in df.columns:
+            return df
+        spelled = lambda f: {local(f), local(unquote(f))}  # noqa: E731  names with odd characters come encoded or not
+        files = [(i, name) for i, f in enumerate(sorted(df.inputFiles())) for name in sorted(spelled(f))]
+        path = F.regexp_replace(F.col("_metadata.file_path"), SCHEME, "/")
         if len(files) > FILES_IN_PLAN:
             names = df.columns
-            known = self.spark.createDataFrame(list(enumerate(files)), "_number long, _file string")
-            rows = df.select("*", F.col("_metadata.file_name").alias("_file"), F.col("_metadata.row_index").alias("_row")).join(known, "_file")
-            return rows.select(*names, (F.col("_number") * ROWS_PER_FILE + F.col("_row") + 1).alias("_rid"))
-        number = F.create_map(*[x for i, f in enumerate(files) for x in (F.lit(f), F.lit(i).cast("long"))])
-        return df.withColumn("_rid", number[F.col("_metadata.file_name")] * ROWS_PER_FILE + F.col("_metadata.row_index") + 1)
+            known = self.spark.createDataFrame(files, "_number long, _file string")
+            rows = df.select("*", path.alias("_file"), F.col("_metadata.row_index").alias("_row")).join(known, "_file")
+            return rows.select(*[f"`{c}`" for c in names], (F.col("_number") * ROWS_PER_FILE + F.col("_row") + 1).alias("_rid"))
+        number = F.create_map(*[x for i, f in files for x in (F.lit(f), F.lit(i).cast("long"))])
+        return df.withColumn("_rid", number[path] * ROWS_PER_FILE + F.col("_metadata.row_index") + 1)
 
     def fingerprint(self, table: str) -> str:
         """Names of a table's files; cells stored under another fingerprint are stale."""

@@ -8,18 +8,34 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.normalize import canonical
 from .catalog import Published, Publication
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh path in the folder that all executors share (spark.checkpoint.dir), or a temporary one where none is set (tests)."""
+    """A fresh path in the folder that all executors share (spark.checkpoint.dir); where none is set, a temporary one if all
+    run on one machine (tests)."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         root = "file://" + tempfile.mkdtemp(prefix="keyloom-")
         spark.sparkContext.setCheckpointDir(root)
     return f"{root.rstrip('/')}/keyloom-{name}-{uuid.uuid4().hex}"
 
 
+def settled(df: DataFrame, name: str = "index") -> DataFrame:
+    """df written aside and read again: what uses it several times computes it once."""
+    path = scratch(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def write_index(index: DataFrame, path: str, key: str = "h", mode: str = "overwrite", partition: str | None = None) -> None:
     """Range-partitioned and sorted by the key, with Bloom filters on it: a look-up reads a few row groups."""
     out = index.repartitionByRange(key).sortWithinPartitions(key).write.mode(mode).option(f"parquet.bloom.filter.enabled#{key}", "true")
@@ -27,8 +43,9 @@ def write_index(index: DataFrame, path: str, key: str = "h", mode: str = "overwr
 
 
 def sorted_projection(pub: Publication, c: Published) -> DataFrame:
-    """(value, rid) in order of value: row groups' least and greatest values give the seek."""
-    rows = pub.with_row_ids(c.table).select(F.lower(F.col(c.column)).alias("value") if c.kind == "string" else F.col(c.column).alias("value"), F.col("_rid").alias("rid"))
+    """(value, rid) in order of value, which is the canonical text: row groups' least and greatest values give the seek."""
+    text = canonical(F.col(f"`{c.column}`"), c.kind) if c.unit == "value" else F.lower(F.col(f"`{c.column}`"))
+    rows = pub.with_row_ids(c.table).select(text.alias("value"), F.col("_rid").alias("rid"))
     return rows.repartitionByRange("value").sortWithinPartitions("value")
 
 
@@ -58,5 +75,5 @@ def overlap_of_files(df: DataFrame, column: str) -> Column:
     """Share of files whose range of the column meets the range of the file before it: near 0 where the column is ordered."""
     from pyspark.sql import Window
 
-    ranges = df.groupBy(F.col("_metadata.file_name").alias("f")).agg(F.min(column).alias("low"), F.max(column).alias("high"))
+    ranges = df.groupBy(F.col("_metadata.file_path").alias("f")).agg(F.min(column).alias("low"), F.max(column).alias("high"))
     return ranges.withColumn("meets", F.col("low") < F.lag("high").over(Window.orderBy("low"))).agg(F.avg(F.coalesce("meets", F.lit(False)).cast("int")).alias("share"))

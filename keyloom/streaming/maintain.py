@@ -15,6 +15,11 @@ def read_index(pub: Publication, path: str) -> DataFrame:
     return pub.spark.read.schema("h long, col_id int, batch long").parquet(path)
 
 
+def exists(pub: Publication, path: str) -> bool:
+    at = pub.spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(pub.spark._jsc.hadoopConfiguration()).exists(at)
+
+
 def index_stream(pub: Publication, table: str, source: str, index: str, checkpoint: str, how: str = "xx64") -> StreamingQuery:
     """Append the entries that new files of a table bring. A batch that is done again writes its own folder again, and
     what earlier batches hold is looked up in the index, so no state grows."""
@@ -22,15 +27,10 @@ def index_stream(pub: Publication, table: str, source: str, index: str, checkpoi
 
     def batch(df: DataFrame, number: int) -> None:
         new = pairs_of(pub, table, df, how)
-        try:
-            known = read_index(pub, index).where(F.col("batch") < number)
-            known.schema
+        if exists(pub, index):  # the first batch finds no index yet
+            known = read_index(pub, index).where(F.col("batch") < number).join(new.select("h").distinct(), "h", "left_semi")
             new = new.join(known.select("h", "col_id"), ["h", "col_id"], "left_anti")
-            new.write.mode("overwrite").parquet(f"{index}/batch={number}")
-        except Exception as e:  # the first batch finds no index yet
-            if "PATH_NOT_FOUND" not in str(e):
-                raise
-            pairs_of(pub, table, df, how).write.mode("overwrite").parquet(f"{index}/batch={number}")
+        new.write.mode("overwrite").parquet(f"{index}/batch={number}")
 
     rows = pub.spark.readStream.schema(schema).parquet(source)
     return rows.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -2,18 +2,21 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import measure
+from .baselines import unpruned
 from .functions.normalize import hashed
 from .operators import compress, locate
 from .plans.assemble import tree_frame
 from .plans.graph import Counters, SchemaGraph, colours, enumerate_trees
-from .plans.search import Cells, find_columns, find_rows, join_trees, restriction
+from .plans.search import Cells, find_columns, find_rows, join_trees, matched_tables
 from .sources import catalog
 from .sources.catalog import ForeignKey, Publication
-from .sources.storage import scratch
+from .sources.storage import scratch, settled
 
 Rows = list[tuple[str, str, float]]
 
@@ -66,7 +69,7 @@ def w1_index_size(spark: SparkSession, path: str, pubs: list[Publication] | None
 def w2_publish_time(spark: SparkSession, path: str, pubs: list[Publication] | None = None) -> DataFrame:
     out: Rows = []
     for pub in pubs or publications(spark, path):
-        for name, build in (("column", locate.column_index), ("bitmap", lambda p: locate.cell_bitmaps(locate.cell_pairs(p)))):
+        for name, build in (("column", locate.column_index), ("group fold", lambda p: compress.group_fold(locate.column_index(p), columns=len(p.columns))[0]), ("row", locate.row_index), ("pairs", locate.cell_pairs), ("bitmap", lambda p: locate.cell_bitmaps(locate.cell_pairs(p)))):
             place = scratch(spark, "index")
             out += [(f"{pub.name}/{name}", k, v) for k, v in measure.publish_phases(pub, build, place).items()]
     return table(spark, out)
@@ -125,36 +128,64 @@ def scaled(pub: Publication, percent: int) -> Publication:
     return Publication(pub.name, pub.spark, pub.path, pub.columns, pub.keys, pub.derived, {"orders": orders, "lineitem": lines})
 
 
-def w5_scale(spark: SparkSession, path: str, percents: tuple[int, ...] = (20, 40, 60, 80, 100)) -> DataFrame:
+def w5_scale(spark: SparkSession, path: str, percents: tuple[int, ...] = (20, 40, 60, 80, 100), n: int = 100, max_joins: int = 3) -> DataFrame:
+    """Rows, bytes and seconds of the column index, and mean seconds of the rare query set, by share of the orders; each also as a
+    multiple of the smallest share's."""
     out: Rows = []
+    queries = keyword_queries(scaled(catalog.star(spark, path), percents[0]), "rare", n)
+    first: dict[str, float] = {}
     for p in percents:
-        pub = scaled(catalog.star(spark, path), p)
-        t, n = measure.timed(lambda: locate.column_index(pub).count())
-        out += [(f"{p}%", "index_rows", n), (f"{p}%", "publish_s", t), (f"{p}%", "query_s", measure.timed(lambda: find_rows(pub, "asia building", max_joins=2).count())[0])]
+        pub, place = scaled(catalog.star(spark, path), p), scratch(spark, "index")
+        seconds = measure.timed(lambda: locate.column_index(pub).write.parquet(place))[0]
+        index = spark.read.parquet(place)
+        query = measure.timed(lambda: [measure.run(find_rows(pub, q, max_joins=max_joins, index=index)) for q in queries])[0] / len(queries)
+        for name, value in (("rows", index.count()), ("bytes", measure.stored_size(spark, place)), ("publish_s", seconds), ("query_s", query)):
+            out += [(f"{p}%", name, value), (f"{p}%", f"{name}_ratio", value / (first.setdefault(name, value) or 1))]
     return table(spark, out)
 
 
+def ranked(values: DataFrame, column: str, parts: int = 4096) -> DataFrame:
+    """(column, place 1..n) in the order of a hash: places within a part of the hash range, after the sizes of the parts before."""
+    rows = values.withColumn("_m", F.xxhash64(F.col(column).cast("string"), F.lit(7))).withColumn("_part", F.shiftrightunsigned("_m", 64 - parts.bit_length() + 1))
+    sizes = {r["_part"]: r["count"] for r in rows.groupBy("_part").count().collect()}  # at most `parts` rows
+    before, sums = 0, []
+    for part in sorted(sizes):
+        sums.append((part, before))
+        before += sizes[part]
+    known = values.sparkSession.createDataFrame(sums, "_part long, _before long")
+    within = F.row_number().over(Window.partitionBy("_part").orderBy("_m", column))
+    return rows.withColumn("_within", within).join(F.broadcast(known), "_part").select(column, (F.col("_before") + F.col("_within")).alias("place"))
+
+
 def skewed(pub: Publication, name: str, column: str, z: float) -> DataFrame:
-    """A table whose column is drawn anew with Zipf weights; the first rows keep each value once, so the values stay the same."""
+    """A table whose column is drawn anew, the k-th value with a chance of about 1 / k^z; one row of each value keeps it, so the
+    values stay the same. Places are drawn by the inverse of the bounded power law and joined with their values."""
     df = pub.frame(name)
-    values = df.select(column).distinct().withColumn("place", F.row_number().over(Window.orderBy(F.md5(F.col(column).cast("string"))))).withColumn("weight", 1 / F.pow("place", F.lit(z)))
-    total = values.agg(F.sum("weight")).first()[0]
-    values = values.withColumn("to", F.sum("weight").over(Window.orderBy("place")) / F.lit(total)).withColumn("from", F.col("to") - F.col("weight") / F.lit(total)).select(F.col(column).alias("_value"), "from", "to")
-    once = df.withColumn("_first", F.row_number().over(Window.partitionBy(column).orderBy(*[c for c in df.columns if c != column])))
+    values = settled(ranked(df.select(column).where(F.col(column).isNotNull()).distinct(), column), "values")
+    n = values.count()
+    once = df.withColumn("_h", F.xxhash64(*df.columns))
+    keep = once.groupBy(column).agg(F.min("_h").alias("_h")).withColumn("_keep", F.lit(True))
     u = (F.pmod(F.xxhash64(*df.columns, F.lit(z)), F.lit(1_000_003)) + 0.5) / 1_000_003.0
-    moved = once.withColumn("_u", u).join(F.broadcast(values), (F.col("_first") > 1) & (F.col("_u") > F.col("from")) & (F.col("_u") <= F.col("to")), "left")
+    drawn = F.pow(F.lit(float(n + 1)), u) if z == 1 else F.pow(1 + u * (float(n + 1) ** (1 - z) - 1), F.lit(1 / (1 - z)))
+    moved = once.join(keep, [column, "_h"], "left").withColumn("place", F.when(F.col("_keep").isNull(), F.least(F.floor(drawn), F.lit(n))))
+    moved = moved.join(values.withColumnRenamed(column, "_value"), "place", "left")
     return moved.withColumn(column, F.coalesce("_value", column)).select(*df.columns)
 
 
-def w6_skew(spark: SparkSession, path: str, zipf: tuple[float, ...] = (0, 1, 2, 3)) -> DataFrame:
-    """Index rows and time when order priorities and market segments are drawn with ever more skew."""
+def w6_skew(spark: SparkSession, path: str, zipf: tuple[float, ...] = (0, 1, 2, 3), n: int = 20) -> DataFrame:
+    """Index rows, seconds to publish and mean seconds of searches when columns are drawn with ever more skew."""
     out: Rows = []
+    queries = keyword_queries(catalog.star(spark, path, "star_str"), "any", n, kmax=2)
     for z in zipf:
         pub = catalog.star(spark, path, "star_str")
         if z:
-            pub.frames = {"orders": skewed(pub, "orders", "o_orderpriority", z), "lineitem": skewed(pub, "lineitem", "l_returnflag", z)}
-        t, n = measure.timed(lambda: locate.column_index(pub).count())
-        out += [(f"zipf {z:g}", "index_rows", n), (f"zipf {z:g}", "publish_s", t)]
+            drawn = {t: settled(skewed(pub, t, c, z), "skewed") for t, c in (("orders", "o_orderpriority"), ("lineitem", "l_returnflag"), ("part", "p_name"), ("customer", "c_mktsegment"))}
+            pub.frames = drawn
+        place = scratch(spark, "index")
+        t = measure.timed(lambda: locate.column_index(pub).write.parquet(place))[0]
+        index = spark.read.parquet(place)
+        s = measure.timed(lambda: [measure.run(find_rows(pub, q, max_joins=2, index=index)) for q in queries])[0] / len(queries)
+        out += [(f"zipf {z:g}", "index_rows", index.count()), (f"zipf {z:g}", "bytes", measure.stored_size(spark, place)), (f"zipf {z:g}", "publish_s", t), (f"zipf {z:g}", "search_s", s)]
     return table(spark, out)
 
 
@@ -168,25 +199,56 @@ def wide_graph(copies: int = 12) -> SchemaGraph:
     return SchemaGraph.from_pairs(pairs)
 
 
-def w7_keywords(spark: SparkSession, path: str, ks: tuple[int, ...] = (2, 4, 6, 8, 10), n: int = 100, max_joins: int = 4) -> DataFrame:
-    """Trees and states by number of keywords, on three schemas of growing size."""
+def w7_keywords(spark: SparkSession, path: str, ks: tuple[int, ...] = (2, 4, 6, 8, 10), n: int = 100, max_joins: int = 4, execute: bool = False) -> DataFrame:
+    """Trees and states by number of random published keywords, and look-up and enumeration seconds as multiples of those of the
+    fewest; execute adds the seconds to run the statements. A third schema of 84 tables has drawn places."""
+    out: Rows = []
+    for pub in (catalog.people(spark, path), catalog.star(spark, path)):
+        index, first = settled(locate.column_index(pub)), {}
+        for k in ks:
+            counters, sums = Counters(), dict.fromkeys(("lookup_s", "generate_s", "execute_s")[: 2 + execute], 0.0)
+            for words in keyword_queries(pub, "any", n, k, k, seed=k):
+                t, places = measure.timed(lambda: find_columns(pub, words, index))
+                sums["lookup_s"] += t
+                t, trees = measure.timed(lambda: list(join_trees(pub, places, max_joins=max_joins, counters=counters)) if all(places.values()) else [])
+                sums["generate_s"] += t
+                if execute:
+                    sums["execute_s"] += measure.timed(lambda: [measure.run(tree_frame(pub, tree, places)) for tree in trees])[0]
+            out += [(f"{pub.name}/{k}", "trees", counters.trees / n), (f"{pub.name}/{k}", "states", counters.states / n)]
+            for name, value in sums.items():
+                out += [(f"{pub.name}/{k}", name, value / n), (f"{pub.name}/{k}", f"{name}_ratio", value / (first.setdefault(name, value) or 1))]
+    return table(spark, out).unionByName(w7_drawn(spark, ks, n, max_joins))
+
+
+def w7_drawn(spark: SparkSession, ks: tuple[int, ...] = (2, 4, 6, 8, 10), n: int = 100, max_joins: int = 4) -> DataFrame:
+    """Trees and states of a schema of 84 tables, with one or two places a keyword, and without pruning and the seed rule."""
     import random
 
     out: Rows = []
-    star = catalog.star(spark, path)
-    graphs = {"people": SchemaGraph.of(catalog.people(spark, path)), "star": SchemaGraph.of(star), "wide84": wide_graph()}
-    for name, graph in graphs.items():
-        nodes = sorted(graph.nodes)
-        for k in ks:
-            rng, counters = random.Random(k), Counters()
-            for _ in range(n):
-                masks = colours({str(i): set(rng.sample(nodes, rng.choice((1, 1, 2)))) for i in range(k)}, [str(i) for i in range(k)])
-                for _ in enumerate_trees(graph, masks, k, max_joins=max_joins, counters=counters):
-                    pass
-            out += [(f"{name}/{k}", "trees", counters.trees / n), (f"{name}/{k}", "states", counters.states / n)]
+    graph = wide_graph()
+    nodes = sorted(graph.nodes)
+    for k in ks:
+        rng, counters = random.Random(k), Counters()
+        for _ in range(n):
+            masks = colours({str(i): set(rng.sample(nodes, rng.choice((1, 1, 2)))) for i in range(k)}, [str(i) for i in range(k)])
+            for _ in enumerate_trees(graph, masks, k, max_joins=max_joins, counters=counters):
+                pass
+        out += [(f"wide84/{k}", "trees", counters.trees / n), (f"wide84/{k}", "states", counters.states / n)]
     return table(spark, out)
 
 
+def seed_rule(spark: SparkSession, path: str, n: int = 20, kmax: int = 3) -> DataFrame:
+    """Mean states of the enumeration with pruning and seeds, and without either, over random frequent keywords of the star."""
+    pub = catalog.star(spark, path)
+    index, graph, out = settled(locate.column_index(pub)), SchemaGraph.of(pub), {"ruled": 0, "unruled": 0}
+    for words in keyword_queries(pub, "frequent", n, kmax=kmax):
+        masks, counters = colours(matched_tables(find_columns(pub, words, index)), words), Counters()
+        list(enumerate_trees(graph, masks, len(words), counters=counters))
+        out["ruled"] += counters.states
+        out["unruled"] += unpruned(graph, masks, len(words)).states
+    return table(spark, [("star", name, v / n) for name, v in out.items()])
+
+
 def w8_compression(spark: SparkSession, path: str, pubs: list[Publication] | None = None) -> DataFrame:
     """Rows (group map included) and seconds without a fold, with each fold, with both, and with the significance cut."""
     out: Rows = []
@@ -194,10 +256,20 @@ def w8_compression(spark: SparkSession, path: str, pubs: list[Publication] | Non
         index = locate.column_index(pub).persist()
         out.append((f"{pub.name}/none", "rows", index.count()))
 
-        def folded(name: str, make) -> None:
-            t, n = measure.timed(lambda: sum(df.count() for df in make()))
-            out.extend([(f"{pub.name}/{name}", "rows", n), (f"{pub.name}/{name}", "seconds", t)])
+        place = scratch(spark, "index")
+        index.write.parquet(place)
+        out.append((f"{pub.name}/none", "bytes", measure.stored_size(spark, place)))
+        words = [r[0] for r in index.select("h").distinct().orderBy(F.hash("h")).limit(20).collect()]
 
+        def folded(name: str, make) -> None:
+            places = [scratch(spark, "index") for _ in range(2)]
+            t = measure.timed(lambda: [df.write.parquet(at) for df, at in zip(make(), places)])[0]
+            parts = [spark.read.parquet(at) for at, _ in zip(places, make())]
+            out.extend([(f"{pub.name}/{name}", "rows", sum(p.count() for p in parts)), (f"{pub.name}/{name}", "seconds", t), (f"{pub.name}/{name}", "bytes", sum(measure.stored_size(spark, at) for at, _ in zip(places, parts)))])
+            own = parts[0].where(F.col("h").isin(words))
+            out.append((f"{pub.name}/{name}", "lookup_s", measure.timed(lambda: (compress.expand_groups(own, parts[1]) if len(parts) > 1 else compress.expand_keys(own, pub)).collect())[0] / len(words)))
+
+        out.append((f"{pub.name}/none", "lookup_s", measure.timed(lambda: spark.read.parquet(place).where(F.col("h").isin(words)).collect())[0] / len(words)))
         folded("key", lambda: [compress.key_fold(index, pub)])
         folded("group", lambda: compress.group_fold(index, columns=len(pub.columns)))
         folded("both", lambda: compress.both(index, pub))
@@ -210,29 +282,44 @@ def one_column(spark: SparkSession, path: str, name: str, column: str) -> Public
     return catalog.publish(spark, path, f"{name}.{column}", {name: [column]}, unit="token", derived=catalog.TITLE)
 
 
-def w9_prefix_search(spark: SparkSession, path: str, column: tuple[str, str] = ("part", "p_name"), ps: tuple[int, ...] = tuple(range(2, 17, 2)), n: int = 20) -> DataFrame:
-    """Mean seconds of a token search by prefix length, beside cell and plain column granularity."""
-    pub = one_column(spark, path, *column)
-    words = picked(pub, "any", n)
-    out: Rows = []
+def w9_prefix_search(spark: SparkSession, path: str, columns: tuple[tuple[str, str], ...] = (("pages", "url"), ("part", "p_name"), ("conversations", "text")), ps: tuple[int, ...] = tuple(range(2, 17, 2)), n: int = 100) -> DataFrame:
+    """Mean seconds of a token search by prefix length over a stored, ordered column, beside stored postings (cell and full-text
+    granularity) and the plain column; also as multiples of the plain column's. The last column is wide."""
+    from .api import Store
 
-    def mean(how) -> float:
-        t = 0.0
-        for w in words:
-            places = {w: pub.columns}
-            tree = next(join_trees(pub, places))
-            t += measure.timed(lambda: measure.run(tree_frame(pub, tree, places, restrict=how)))[0]
-        return t / len(words)
-
-    out.append(("plain", "seconds", mean(None)))
-    out.append(("cell", "seconds", mean(restriction(pub, "cell"))))
-    for p in ps:
-        out += [(f"p={p}", "seconds", mean(restriction(pub, "prefix", p))), (f"p={p}", "pairs", locate.prefix_index(pub, p, None).count())]
+    out: Rows = []
+    for name, column in columns:
+        pub = one_column(spark, path, name, column)
+        words, whole = picked(pub, "any", n), f"{name}.{column}"
+
+        def mean(how) -> float:
+            t = 0.0
+            for w in words:
+                tree = next(join_trees(pub, {w: pub.columns}))
+                t += measure.timed(lambda: measure.run(tree_frame(pub, tree, {w: pub.columns}, restrict=how)))[0]
+            return t / len(words)
+
+        plain = mean(None)
+        out += [(f"{whole}/plain", "seconds", plain), (f"{whole}/plain", "ratio", 1.0)]
+        posted = Store.publish(pub, scratch(spark, "store"), fulltext=[whole])
+        for way in ("cell", "fulltext"):
+            t = mean(posted.restriction(way))
+            out += [(f"{whole}/{way}", "seconds", t), (f"{whole}/{way}", "ratio", t / plain)]
+        for p in ps:
+            store = Store.publish(pub, scratch(spark, "store"), prefix={whole: p})
+            t = mean(store.restriction("prefix"))
+            out += [(f"{whole}/p={p}", "seconds", t), (f"{whole}/p={p}", "ratio", t / plain), (f"{whole}/p={p}", "bytes", measure.stored_size(spark, f"{store.path}/prefix/{whole}"))]
     return table(spark, out)
 
 
 def w10_prefix_size(spark: SparkSession, path: str, columns=(("part", "p_name"), ("pages", "url"), ("pages", "title"), ("customer", "c_name")), ps: tuple[int, ...] = tuple(range(2, 17, 2))) -> DataFrame:
-    return table(spark, [(f"{t}.{c}/p={p}", "pairs", locate.prefix_index(one_column(spark, path, t, c), p, None).count()) for t, c in columns for p in ps])
+    """Pairs of the prefix index by length; one scan a column for all lengths."""
+    out = None
+    for t, c in columns:
+        rows = locate.prefix_index(one_column(spark, path, t, c), tuple(ps), None).groupBy("p").agg(F.count("*").cast("double").alias("value"))
+        rows = rows.select(F.concat(F.lit(f"{t}.{c}/p="), F.col("p").cast("string")).alias("config"), F.lit("pairs").alias("metric"), "value")
+        out = rows if out is None else out.unionByName(rows)
+    return out
 
 
 def w11_frequent_value(spark: SparkSession, path: str, keyword: str = "1-urgent") -> DataFrame:
@@ -240,24 +327,21 @@ def w11_frequent_value(spark: SparkSession, path: str, keyword: str = "1-urgent"
     return table(spark, [(keyword, "cells", cells), (keyword, "columns", columns)])
 
 
-def b8_no_access_path(spark: SparkSession, path: str, n: int = 10) -> DataFrame:
-    """Mean seconds of single-table searches when conditions on columns reach the scan, when they don't, and by cell."""
+def b8_no_access_path(spark: SparkSession, path: str, n: int = 10, columns: tuple[str, ...] = ("customer.c_name", "part.p_name", "supplier.s_name")) -> DataFrame:
+    """Mean seconds of single-table searches for rare values of these columns: with an ordered access path, without, and by cell."""
+    from .api import Store
+
     pub = catalog.star(spark, path)
-    words = picked(pub, "rare", n)
-    setting = "spark.sql.parquet.filterPushdown"
-    was = spark.conf.get(setting)
+    own = replace(pub, columns=[c for c in pub.columns if c.name in columns])
+    words = picked(own, "rare", n)
+    store = Store.publish(own, scratch(spark, "store"), ordered=list(columns), cells=list(columns))
+    places = {w: store.find_columns([w])[w] for w in words}
 
     def mean(by: str) -> float:
-        return sum(measure.timed(lambda: measure.run(find_rows(pub, [w], by=by, max_joins=0)))[0] for w in words) / len(words)
-
-    out: Rows = [("column, pushed", "seconds", mean("column"))]
-    try:
-        spark.conf.set(setting, "false")
-        out.append(("column, scanned", "seconds", mean("column")))
-    finally:
-        spark.conf.set(setting, was)
-    out.append(("cell", "seconds", mean("cell")))
-    return table(spark, out)
+        how = store.restriction(by)
+        return sum(measure.timed(lambda: measure.run(find_rows(own, [w], max_joins=0, places={w: places[w]}, restrict=how)))[0] for w in words) / len(words)
+
+    return table(spark, [(name, "seconds", mean(by)) for name, by in (("column, ordered", "ordered"), ("column, scanned", "column"), ("cell", "cell"))])
 
 
 def chained(links: int, spark: SparkSession, path: str) -> Publication:

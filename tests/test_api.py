@@ -13,6 +13,10 @@ def pairs(df):
     return sorted((r["h"], r["col_id"]) for r in df.collect())
 
 
+def named(df, pub):
+    return sorted((r["h"], pub.columns[r["col_id"]].name) for r in df.collect())
+
+
 def rows(df):
     return sorted(map(tuple, df.collect()))
 
@@ -22,7 +26,7 @@ def test_round_trip(spark, small, tmp_path, fold):
     pub = catalog.star(spark, small)
     Store.publish(pub, f"file://{tmp_path}/s", fold)
     store = Store.open(spark, f"file://{tmp_path}/s")
-    assert pairs(store.expanded(store.stored())) == pairs(locate.column_index(pub))
+    assert pairs(store.index()) == pairs(locate.column_index(pub))
     words = ["asia", "building", "7"]
     assert store.find_columns(words) == find_columns(pub, words)
     assert rows(store.find_rows("asia building", max_joins=2, keys=ROW_KEYS)) == rows(find_rows(pub, "asia building", max_joins=2, keys=ROW_KEYS))
@@ -35,13 +39,18 @@ def test_changes(spark, small, tmp_path):
     part = catalog.Publication("o", spark, small, pub.columns, frames={"orders": old})
     store = Store.publish(part, f"file://{tmp_path}/s")
     store.insert("orders", new)
-    assert pairs(store.expanded(store.stored())) == pairs(locate.column_index(pub))
+    assert pairs(store.index()) == pairs(locate.column_index(pub))
     store.delete("orders", new, old)
-    assert pairs(store.expanded(store.stored())) == pairs(locate.column_index(part))
+    assert pairs(store.index()) == pairs(locate.column_index(part))
     store.unpublish("orders.o_custkey")
     again = Store.open(spark, f"file://{tmp_path}/s")
     assert [c.column for c in again.pub.columns] == ["o_orderpriority", "o_orderstatus"]
-    assert pairs(again.expanded(again.stored())) == pairs(locate.column_index(part.without("orders.o_custkey")))
+    left = part.without("orders.o_custkey")
+    assert named(again.index(), again.whole) == named(locate.column_index(left), left)
+    again.compact()
+    assert named(Store.open(spark, f"file://{tmp_path}/s").index(), again.whole) == named(locate.column_index(left), left)
+    with pytest.raises(StopIteration):
+        store.unpublish("orders.nothing")
 
 
 def test_many_databases(spark, small, tmp_path):
