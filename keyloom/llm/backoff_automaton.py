@@ -35,7 +35,7 @@ LEAST = {2: 2, 3: 4}
 #: Tokens of the training texts for each part of the n-gram tables.
 PART = 2_000_000
 #: Bounds of what workers hold to spare the join work; no result depends on them.
-HELD_GRAMS = 1 << 20
+HELD_GRAMS = 1 << 21
 SIEVE_BITS = 1 << 27
 
 
@@ -509,17 +509,17 @@ def fit_tables(train: DataFrame, counts: DataFrame, text: str = "text", share: f
     return Tables(words, n, np.log10(weights), total, distinct, rare, values)
 
 
-#: What is left to tell the codes of one part apart by: seven bytes.
-SHORT = np.dtype("V7")
+#: What is left to tell the codes of one part, which holds some PART of them, apart by: six bytes.
+SHORT = np.dtype("V6")
 
 
 def short(code: np.ndarray) -> np.ndarray:
-    return np.ascontiguousarray(np.ascontiguousarray(code).view(np.uint8).reshape(-1, 8)[:, :7]).view(SHORT).reshape(-1)
+    return np.ascontiguousarray(np.ascontiguousarray(code).view(np.uint8).reshape(-1, 8)[:, :6]).view(SHORT).reshape(-1)
 
 
 def long_of(code: np.ndarray) -> np.ndarray:
     out = np.zeros((len(code), 8), np.uint8)
-    out[:, :7] = np.ascontiguousarray(code).view(np.uint8).reshape(-1, 7)
+    out[:, :6] = np.ascontiguousarray(code).view(np.uint8).reshape(-1, 6)
     return mix(out.view(U64).reshape(-1))
 
 
