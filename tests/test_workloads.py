@@ -37,13 +37,13 @@ def test_keyword_counts_grow_slowly(spark, small):
 
 
 def test_skew_changes_no_index(spark, small):
-    got = values(workload.w6_skew(spark, small, (0, 2)))
+    got = values(workload.w6_skew(spark, small, (0, 2), n=2))
     assert got["zipf 0", "index_rows"] == got["zipf 2", "index_rows"]
 
 
 def test_scale(spark, small):
-    got = values(workload.w5_scale(spark, small, (50, 100)))
-    assert got["50%", "index_rows"] < got["100%", "index_rows"]
+    got = values(workload.w5_scale(spark, small, (50, 100), n=2, max_joins=1))
+    assert got["50%", "rows"] < got["100%", "rows"] and got["50%", "query_s_ratio"] == 1
 
 
 def test_queries_of_a_workload(spark, middle):
