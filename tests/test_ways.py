@@ -92,8 +92,8 @@ def test_filters_reach_the_ordered_scan(spark, small, tmp_path, capsys):
     how.ways["part.p_name"].seek(pub.columns[0], "small ring").explain("formatted")
     plan = capsys.readouterr().out
     assert "EqualTo(value,small ring)" in plan or "In(value, [small ring])" in plan
-    assert store.find_rows("small ring").count() == pub.frame("part").where(F.lower("p_name") == "small ring").count()
-    tree = next(join_trees(pub, store.find_columns("small ring")))
+    assert store.find_rows(["small ring"]).count() == pub.frame("part").where(F.lower("p_name") == "small ring").count()
+    tree = next(join_trees(pub, store.find_columns(["small ring"])))
     assert tree.nodes == {"part"}
 
 
