@@ -618,6 +618,7 @@ def score_tables(docs: DataFrame, model: Tables, key: str = "doc_id", text: str
     left = source.mapInArrow(asked, form).groupBy("part")
     right = others.select("code", "value").mapInArrow(stored, form).groupBy("part")
     grams = left.cogroup(right).applyInArrow(answered, "th long, more double").groupBy("th").agg(F.sum("more").alias("grams"))
+    grams = written(grams, "sums")  # the n-grams' shuffles, most of the disk, go before the next ones begin
     # equal texts have equal sums, so each one's is its share of what all of them gathered
     grams = seen.groupBy("th").agg(F.count("*").alias("copies")).join(grams, "th").select("th", (F.col("grams") / F.col("copies")).alias("grams"))
     rare = seen.select("row", F.explode("rare").alias("h")).join(model.rare, "h", "left")
