@@ -6,7 +6,8 @@ columns come first, by tables of frequent columns and words that are bounded by
 each column the rows are paired with one of them, so the number of pairs is linear in the entries; a few rounds take
 other centres for rows that are still apart, and what a column then still holds in different components meets in full, tile
 by tile, so that no link is lost. Pairs are discarded by the bounds that follow from their sizes and from block sums of
-their rows; what is left is multiplied out in blocks of rows that share a left side.
+their rows, in more blocks the larger the row is; what is left is multiplied out in blocks of rows that share a left
+side. Links are counted last: they lie within components, whose rows are multiplied out tile by tile.
 """
 
 from __future__ import annotations
@@ -25,10 +26,12 @@ WORDS, NUMERATOR, DENOMINATOR = 4, 85, 100
 #: A column is frequent if it makes up this share of all entries; so there are at most 2^21 of them.
 FREQUENT = 2.0**-21
 BLOOM_BITS = 1 << 26
+#: A row's entries are summed up in at least so many blocks of columns, and in a block for every two to four entries.
 BLOCKS = 256
 CENTRES = 2
-COARSE = 128
 TILE = 1024
+#: Links are counted among at most about so many rows and entries at once.
+LINK_ROWS, LINK_ENTRIES = 1024, 1 << 20
 
 
 def shingle_sets(column: pa.Array, size: int = WORDS, levels=None) -> tuple[list[np.ndarray], list[np.ndarray], np.ndarray]:
@@ -63,11 +66,17 @@ def shingle_sets(column: pa.Array, size: int = WORDS, levels=None) -> tuple[list
     return sets, commons, word
 
 
+def n_blocks(n: int) -> int:
+    """Blocks of a row of n entries: a power of two, so that the blocks of a larger row add up to those of a smaller one."""
+    return max(BLOCKS, 1 << max(0, -(-n // 4) - 1).bit_length())
+
+
 def block_sums(shingles: np.ndarray) -> bytes:
-    """Entries in each of BLOCKS blocks of columns; a row too large for 16 bits a block says nothing (all at the top)."""
+    """Entries in each block of columns; a row too large for 16 bits a block says nothing (all at the top)."""
     if len(shingles) > 65_535:
         return b"\xff\xff" * BLOCKS
-    return np.bincount((shingles >> U64(56)).astype(np.int64), minlength=BLOCKS).astype("<u2").tobytes()
+    k = n_blocks(len(shingles))
+    return np.bincount((shingles >> U64(65 - k.bit_length())).astype(np.int64), minlength=k).astype("<u2").tobytes()
 
 
 def node_of(shingles: np.ndarray) -> int:
@@ -195,9 +204,17 @@ def _bounded(pairs: DataFrame, rows: DataFrame, ratio: tuple[int, int]) -> DataF
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "right"):
-            left, right = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(-1, BLOCKS).astype(np.int64) for c in ("left", "right"))
-            most, size = np.minimum(left, right).sum(1), left.sum(1) + right.sum(1)
-            keep = (ratio[1] * most >= ratio[0] * (size - most)) | (left[:, 0] == 65_535) | (right[:, 0] == 65_535)
+            left, right = batch.column("left").to_pylist(), batch.column("right").to_pylist()
+            shape = np.array([(len(x), len(y)) for x, y in zip(left, right)], np.int64).reshape(-1, 2)
+            keep = np.zeros(len(left), bool)
+            for one in np.unique(shape, axis=0):
+                k = int(one.min()) // 2
+                for rows in np.array_split(some := np.flatnonzero((shape == one).all(1)), 1 + len(some) * k // (1 << 21)):
+                    x, y = (np.frombuffer(b"".join([side[r] for r in rows]), "<u2").reshape(len(rows), k, -1) for side in (left, right))
+                    unknown = (x[:, 0, 0] == 65_535) | (y[:, 0, 0] == 65_535)
+                    x, y = x.sum(2, dtype=np.int64), y.sum(2, dtype=np.int64)
+                    most, size = np.minimum(x, y).sum(1), x.sum(1) + y.sum(1)
+                    keep[rows] = (ratio[1] * most >= ratio[0] * (size - most)) | unknown
             some = batch.filter(pa.array(keep))
             yield pa.RecordBatch.from_arrays([some.column("u"), some.column("v")], ["u", "v"])
 
@@ -206,13 +223,12 @@ def _bounded(pairs: DataFrame, rows: DataFrame, ratio: tuple[int, int]) -> DataF
 
 
 def _coarse(blocks: DataFrame) -> DataFrame:
-    """(node, coarse): block sums of COARSE wider blocks, in a byte each; a sum at the top says nothing."""
+    """(node, coarse): sums of half as many blocks, in a byte each; a sum at the top says nothing."""
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fine = np.frombuffer(b"".join(batch.column("blocks").to_pylist()), "<u2").reshape(-1, COARSE, BLOCKS // COARSE).astype(np.int64)
-            sums = np.minimum(fine.sum(2), 255).astype(np.uint8)
-            yield pa.RecordBatch.from_arrays([batch.column("node"), pa.array([s.tobytes() for s in sums], pa.binary())], ["node", "coarse"])
+            sums = [np.minimum(np.frombuffer(b, "<u2").reshape(-1, 2).sum(1, dtype=np.int64), 255).astype(np.uint8).tobytes() for b in batch.column("blocks").to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column("node"), pa.array(sums, pa.binary())], ["node", "coarse"])
 
     return blocks.mapInArrow(task, "node long, coarse binary")
 
@@ -233,22 +249,32 @@ def _close_pairs(apart: DataFrame, ratio: tuple[int, int]) -> DataFrame:
                 return
             node = np.array([n for n, _, _ in held], np.int64)
             root = np.array([r for _, r, _ in held], np.int64)
-            sums = np.frombuffer(b"".join(c for _, _, c in held), np.uint8).reshape(-1, COARSE)
-            size = sums.sum(1, dtype=np.int64)
-            known = sums.max(1) < 255
-            order = np.argsort(size, kind="stable")
-            node, root, sums, size, known = node[order], root[order], sums[order], size[order], known[order]
-            for a in range(0, len(node), TILE):
-                for b in range(a, len(node), TILE):
-                    if known[a : a + TILE].all() and known[b : b + TILE].all() and ratio[1] * size[min(a + TILE, len(size)) - 1] < ratio[0] * size[b]:
-                        break  # sizes only grow from here on
-                    left, right = sums[a : a + TILE], sums[b : b + TILE]
-                    differ = root[a : a + TILE, None] != root[None, b : b + TILE]
+            rows = [np.frombuffer(c, np.uint8) for _, _, c in held]
+            size = np.array([c.sum(dtype=np.int64) for c in rows])
+            known = np.array([c.max() < 255 for c in rows])
+            width = np.array([len(c) for c in rows])
+            order = np.lexsort((size, width))
+            node, root, size, known, width = node[order], root[order], size[order], known[order], width[order]
+            cuts = [0, *(np.flatnonzero(np.diff(width)) + 1).tolist(), len(node)]
+            tiles = [(s, min(s + TILE, stop)) for start, stop in zip(cuts, cuts[1:]) for s in range(start, stop, TILE)]
+            sums = [np.stack([rows[r] for r in order[a:b]]) for a, b in tiles]
+            for n, (a, enda) in enumerate(tiles):
+                left, k = sums[n], width[a]
+                for right, (b, endb) in zip(sums[n:], tiles[n:]):
+                    if known[a:enda].all() and known[b:endb].all() and ratio[1] * size[a:enda].max() < ratio[0] * size[b:endb].min():
+                        continue
+                    differ = root[a:enda, None] != root[None, b:endb]
                     if a == b:
                         differ = np.triu(differ, 1)
                     i, j = np.nonzero(differ)
-                    for s in range(0, len(i), 200_000):
-                        x, y = i[s : s + 200_000], j[s : s + 200_000]
+                    fits = ratio[1] * np.minimum(size[a + i], size[b + j]) >= ratio[0] * np.maximum(size[a + i], size[b + j])
+                    fits |= ~known[a + i] | ~known[b + j]
+                    i, j = i[fits], j[fits]
+                    if len(i) and right.shape[1] > k:
+                        right = right.reshape(len(right), k, -1).sum(2, dtype=np.uint16)
+                    step = max(1, 25_600_000 // int(k))
+                    for s in range(0, len(i), step):
+                        x, y = i[s : s + step], j[s : s + step]
                         most = np.minimum(left[x], right[y]).sum(1, dtype=np.int64)
                         total = size[a + x] + size[b + y]
                         keep = (ratio[1] * most >= ratio[0] * (total - most)) | ~known[a + x] | ~known[b + y]
@@ -276,8 +302,8 @@ def _close_pairs(apart: DataFrame, ratio: tuple[int, int]) -> DataFrame:
     return apart.mapInArrow(task, "u long, v long")
 
 
-def _product(pairs: DataFrame, docs: DataFrame, text: str, size: int, ratio: tuple[int, int]) -> DataFrame:
-    """Of pairs (u, v), those whose overlap reaches the bound of their sizes, with the overlap.
+def _product(pairs: DataFrame, docs: DataFrame, text: str, size: int, ratio: tuple[int, int]) -> tuple[DataFrame, DataFrame]:
+    """Of pairs (u, v), those whose overlap reaches the bound of their sizes, with the overlap; and (node, set) of all their rows.
 
     A node's set may come from several tasks; which one is met doesn't matter, so copies are dropped after the product."""
 
@@ -302,13 +328,64 @@ def _product(pairs: DataFrame, docs: DataFrame, text: str, size: int, ratio: tup
 
     sets = _sets(docs, text, size, pairs.select(F.col("u").alias("node")).unionByName(pairs.select(F.col("v").alias("node"))))
     rows = pairs.join(sets.select(F.col("node").alias("v"), F.col("set").alias("right")), "v").join(sets.select(F.col("node").alias("u"), F.col("set").alias("left")), "u")
-    return written(rows.select("u", "v", "left", "right").mapInArrow(task, "u long, v long, overlap long").dropDuplicates(["u", "v"]), "links")
+    return written(rows.select("u", "v", "left", "right").mapInArrow(task, "u long, v long, overlap long").dropDuplicates(["u", "v"]), "links"), sets
+
+
+def _count_links(members: DataFrame, sets: DataFrame, ratio: tuple[int, int]) -> DataFrame:
+    """(node, found): the number of rows in other nodes that each node links with. members: (node, root, n, copies) of all
+    nodes that have a link; sets: (node, set), where a node may occur several times.
+
+    A component of many rows or entries is cut into tiles, each of which meets each; no pair ever leaves a task."""
+    per = members.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / LINK_ROWS), F.ceil(F.sum("n") / LINK_ENTRIES)).alias("tiles"))
+    dealt = members.join(per, "root").withColumn("tile", F.pmod(F.xxhash64("node"), F.col("tiles"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)))
+    dealt = dealt.select("node", "copies", "tile", "root", F.least("tile", "other").alias("a"), F.greatest("tile", "other").alias("b"))
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, tuple[int, int, np.ndarray]] = {}
+        now = None
+
+        def meet() -> pa.RecordBatch:
+            node = np.array(list(held), np.int64)
+            copies, tile = (np.array([v[k] for v in held.values()], np.int64) for k in (0, 1))
+            size = np.array([len(v[2]) for v in held.values()], np.int64)
+            row = np.repeat(np.arange(len(node)), size)
+            _, column, count = np.unique(np.concatenate([v[2] for v in held.values()]), return_inverse=True, return_counts=True)
+            some = count > 1
+            row, column = row[some[column]], (np.cumsum(some) - 1)[column[some[column]]]
+            order = np.argsort(column, kind="stable")
+            row, column = row[order], column[order]
+            kind = np.float32 if size.max() < 1 << 24 else np.float64  # counts stay exact
+            overlap = np.zeros((len(node), len(node)), kind)
+            for c in range(0, int(some.sum()), TILE):
+                a, b = np.searchsorted(column, (c, c + TILE))
+                part = np.zeros((len(node), TILE), kind)
+                part[row[a:b], column[a:b] - c] = 1
+                overlap += part @ part.T
+            link = (ratio[0] + ratio[1]) * overlap.astype(np.int64) >= ratio[0] * (size[:, None] + size)
+            np.fill_diagonal(link, False)
+            if now[1] != now[2]:
+                link &= tile[:, None] != tile
+            return pa.RecordBatch.from_arrays([pa.array(node), pa.array(link @ copies)], ["node", "found"])
+
+        for batch in slices(batches, "set", 8 << 20):
+            for node, copies, tile, found, *group in zip(*(batch.column(c).to_pylist() for c in ("node", "copies", "tile", "set", "root", "a", "b"))):
+                if group != now:
+                    if len(held) > 1:
+                        yield meet()
+                    held.clear()
+                    now = group
+                if node not in held:
+                    held[node] = copies, tile, np.frombuffer(found, U64)
+        if len(held) > 1:
+            yield meet()
+
+    met = dealt.join(sets, "node").repartition("root", "a", "b").sortWithinPartitions("root", "a", "b")
+    return met.mapInArrow(task, "node long, found long").groupBy("node").agg(F.sum("found").alias("found"))
 
 
-def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = WORDS, ratio: tuple[int, int] = (NUMERATOR, DENOMINATOR)) -> DataFrame:
-    """key, text_hash, n_shingles, component_id (least key reachable by links), n_links (links found of the row's set
-    with other sets: a lower bound, as rows already in one component are not compared again),
-    component (a number of the component's own, null without shingles).
+def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = WORDS, ratio: tuple[int, int] = (NUMERATOR, DENOMINATOR), counted: bool = True) -> DataFrame:
+    """key, text_hash, n_shingles, component_id (least key reachable by links), n_links (the number of other rows that
+    this one links with; only if counted), component (a number of the component's own, null without shingles).
 
     Null and blank texts have no shingles and their own key as component. Null keys take part in links; a component of
     null keys alone has a null id. Equal texts are linked, repeated rows too."""
@@ -333,7 +410,7 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", si
     blocks = rows.join(shared.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("blocks").alias("blocks"), F.count("*").alias("copies"))
     blocks = written(blocks, "blocks")
     fits = F.lit(ratio[1]) * F.least("un", "vn") >= F.lit(ratio[0]) * F.greatest("un", "vn")
-    every = tried = root = None
+    every = tried = root = held = None
     for step in range(CENTRES + 1):
         placed = shared if root is None else shared.join(root, "node", "left")
         placed = placed.withColumn("root", F.col("node") if root is None else F.coalesce("root", "node"))
@@ -350,23 +427,29 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", si
             pairs = _close_pairs(apart.repartition("shingle").sortWithinPartitions("shingle"), ratio)
         pairs = pairs.distinct()
         pairs = written(pairs if tried is None else pairs.join(tried, ["u", "v"], "left_anti"), "pairs")
-        links = _product(_bounded(pairs, blocks, ratio), docs, text, size, ratio)
+        links, sets = _product(_bounded(pairs, blocks, ratio), docs, text, size, ratio)
+        held = sets if held is None else held.unionByName(sets)
         tried = pairs if tried is None else tried.unionByName(pairs)
         every = links if every is None else every.unionByName(links)
         root = written(components(every), "roots")
-    degree = every.select(F.col("u").alias("node")).unionByName(every.select(F.col("v").alias("node"))).groupBy("node").agg(F.count("*").alias("n_links"))
-    label = rows.groupBy("node").agg(F.min("key").alias("least")).where(F.col("node").isNotNull())
-    label = label.join(root, "node", "left").join(degree, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    label = written(label, "labels")
-    names = label.groupBy("root").agg(F.min("least").alias("component_id"))
-    out = rows.join(label.join(names, "root").select("node", "component_id", "n_links", F.col("root").alias("component")), "node", "left")
-    return out.select(F.col("key").alias(key), F.col("th").alias("text_hash"), F.col("n").alias("n_shingles"), F.when(F.col("node").isNull(), F.col("key")).otherwise(F.col("component_id")).alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), "component")
+    label = rows.groupBy("node").agg(F.min("key").alias("least"), F.min("n").alias("n"), F.count("*").alias("copies")).where(F.col("node").isNotNull())
+    label = written(label.join(root, "node", "left").withColumn("root", F.coalesce("root", "node")), "labels")
+    label = label.join(label.groupBy("root").agg(F.min("least").alias("component_id")), "root")
+    columns = ["component_id", F.col("root").alias("component")]
+    if counted:
+        found = written(_count_links(root.join(label.select("node", "n", "copies"), "node"), held, ratio), "counts")
+        label = label.join(found, "node", "left")
+        columns.insert(1, (F.coalesce("found", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    out = rows.join(label.select("node", *columns), "node", "left")
+    chosen = [F.col(key_).alias(name) for key_, name in (("key", key), ("th", "text_hash"), ("n", "n_shingles"))]
+    chosen.append(F.when(F.col("node").isNull(), F.col("key")).otherwise(F.col("component_id")).alias("component_id"))
+    return out.select(*chosen, *[F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links")] * counted, "component")
 
 
 def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text", size: int = WORDS, ratio: tuple[int, int] = (NUMERATOR, DENOMINATOR)) -> DataFrame:
     """docs with one row of each component: that of the least key (nulls last), then text hash. Rows without shingles stay,
     each being its own group; of wholly repeated keys and texts one row stays."""
-    found = written(join_components(docs, key, text, size, ratio).select(F.col(key).alias("k"), F.col("text_hash").alias("h"), "component"), "components")
+    found = written(join_components(docs, key, text, size, ratio, counted=False).select(F.col(key).alias("k"), F.col("text_hash").alias("h"), "component"), "components")
     first = found.where(F.col("component").isNotNull()).groupBy("component").agg(F.min(F.struct(F.col("k").isNull().alias("last"), "k", "h")).alias("one"))
     stay = first.select("one.k", "one.h").unionByName(found.where(F.col("component").isNull()).select("k", "h").distinct())
     marked = docs.select(F.struct("*").alias("row"), F.col(key).alias("k"), F.xxhash64(F.col(text)).alias("h"))
@@ -377,4 +460,4 @@ def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text", size:
 
 
 def op1_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return join_components(documents(spark, sf_dir)).select("doc_id", "n_shingles", "component_id")
+    return join_components(documents(spark, sf_dir)).select("doc_id", "n_shingles", "component_id", "n_links")

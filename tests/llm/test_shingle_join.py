@@ -1,9 +1,11 @@
 import random
 from collections import defaultdict
 
+import numpy as np
 import pytest
 
-from keyloom.llm.common import documents
+from keyloom.llm import shingle_join
+from keyloom.llm.common import U64, documents
 from keyloom.llm.components import components
 from keyloom.llm.shingle_join import join_components, one_of_each
 
@@ -91,6 +93,35 @@ def test_whole_table(spark, small):
     assert got(df) == brute(rows)
 
 
+@pytest.mark.parametrize("rows_at_once", [1024, 8])
+def test_every_link_is_counted(spark, nasty, monkeypatch, rows_at_once):
+    """Also links between rows that other links already connect, in one tile or several; copies count as often as they occur."""
+    monkeypatch.setattr(shingle_join, "LINK_ROWS", rows_at_once)
+    rng = random.Random(5)
+    rows, base = list(nasty), [f"w{i}" for i in range(100)]
+    for i in range(60):
+        w = list(base)
+        for _ in range(rng.randint(0, 4)):
+            w[rng.randrange(len(w))] = f"x{rng.randrange(30)}"
+        rows += [(100 + i, " ".join(w))] * rng.choice((1, 1, 2))
+    sets = sets_of(rows, 4)
+    links = [sum(i != j and bool(a) and 100 * len(a & b) >= 85 * len(a | b) for j, b in enumerate(sets)) for i, a in enumerate(sets)]
+    found = join_components(made(spark, rows)).select("doc_id", "n_links").collect()
+    assert sorted(((r["doc_id"], r["n_links"]) for r in found), key=str) == sorted(((d, n) for (d, _), n in zip(rows, links)), key=str)
+
+
+def test_unlike_long_rows_stay_apart():
+    """Of rows of any size, blocks tell like from unlike ones; blocks of larger rows add up to those of smaller ones."""
+    rng = np.random.default_rng(1)
+    for n in (300, 3_000, 30_000):
+        a, b = (np.frombuffer(shingle_join.block_sums(rng.integers(0, 1 << 64, n, dtype=U64)), "<u2").astype(int) for _ in "ab")
+        most = np.minimum(a, b).sum()
+        assert a.sum() == b.sum() == n and 100 * most < 80 * (2 * n - most)
+    x = rng.integers(0, 1 << 64, 5_000, dtype=U64)
+    fine, plain = np.frombuffer(shingle_join.block_sums(x), "<u2"), np.bincount((x >> U64(56)).astype(int), minlength=256)
+    assert (fine.reshape(256, -1).sum(1) == plain).all()
+
+
 def test_one_of_each(docs, nasty):
     kept = one_of_each(docs)
     assert kept.columns == docs.columns
