@@ -349,7 +349,8 @@ class LexiconBpe:
     def __init__(self, lexicon: Lexicon, vocabulary: str, kept: int = 300_000):
         self.lexicon, self.merger, self.cutter, self.kept = lexicon, Merger(vocabulary), Cutter(vocabulary), kept
         self.token = {i: t.encode() for t, i in self.merger.vocab.items()} | {i: t.encode() for t, i in self.cutter.special.items()}
-        self.ids: dict[bytes, bytes] = {}  # of pieces met before; decoded text comes from ids alone
+        self.ids: dict[bytes, bytes] = {}  # of pieces met before
+        self.back: dict[bytes, bytes] = {}  # their ids decoded, a space before each token
 
     def _learn(self, chunks: list[bytes]) -> None:
         cut = [self.cutter.words(c) for c in chunks]
@@ -359,8 +360,10 @@ class LexiconBpe:
         lists = dict(zip(new, self.merger.many(new)))
         lists.update((w, self.lexicon.ids_of(n).tolist()) for w, n in zip(distinct, number.tolist()) if n >= 0)
         packed = {w: struct.pack(f"<{len(ids)}I", *ids) for w, ids in lists.items()}
+        back = {w: b"".join([b" " + self.token[i] for i in ids]) for w, ids in lists.items()}
         for c, ws in zip(chunks, cut):
             self.ids[c] = packed[ws[0]] if len(ws) == 1 else b"".join([packed[w] for w in ws])
+            self.back[c] = back[ws[0]] if len(ws) == 1 else b"".join([back[w] for w in ws])
 
     def encode(self, texts: list[str]) -> list[tuple[bytes, bytes]]:
         """(ids as little-endian unsigned 32-bit integers, decoded text as UTF-8) of each text."""
@@ -368,18 +371,20 @@ class LexiconBpe:
         chunks = [[p.encode().split() for p in ps] for ps in pieces]
         used = set().union(*(c for cs in chunks for c in cs))
         if len(self.ids) > self.kept:  # what this call needs stays
-            self.ids = {c: self.ids[c] for c in used.intersection(self.ids)}
+            stay = used.intersection(self.ids)
+            self.ids, self.back = ({c: known[c] for c in stay} for known in (self.ids, self.back))
         self._learn(list(used.difference(self.ids)))
         out = []
         for ps, cs in zip(pieces, chunks):
-            ids = []
+            ids, back = [], []
             for k, (p, c) in enumerate(zip(ps, cs)):
                 if k % 2:  # a special token
                     ids.append(np.array([self.cutter.special[p]], "<u4").tobytes())
+                    back.append(b" " + self.token[self.cutter.special[p]])
                 else:
                     ids.extend(map(self.ids.__getitem__, c))
-            packed = b"".join(ids)
-            out.append((packed, b" ".join(map(self.token.__getitem__, np.frombuffer(packed, "<u4").tolist()))))
+                    back.extend(map(self.back.__getitem__, c))
+            out.append((b"".join(ids), b"".join(back)[1:]))
         return out
 
     def decode(self, ids: list[int]) -> str:
