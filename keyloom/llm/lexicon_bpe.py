@@ -207,8 +207,9 @@ class Merger:
         length = np.array([len(w) for w in words], np.int64)
         for low, high in ((0, 6), (6, 9), (9, 13), (13, 20), (20, 48)):
             rows = np.flatnonzero((length > low) & (length <= high))
-            for a in range(0, len(rows), 20_000):
-                some = rows[a : a + 20_000]
+            step = min(20_000, 260_000 // high)  # its tables have a bounded size
+            for a in range(0, len(rows), step):
+                some = rows[a : a + step]
                 for r, ids in zip(some.tolist(), self._together([words[r] for r in some], length[some], high)):
                     out[r] = ids
         for r in np.flatnonzero(length > 48).tolist():
@@ -300,8 +301,10 @@ class Cutter:
         import regex
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(vocabulary)
-        self.special = {t["content"]: t["id"] for t in json.loads(self.tokenizer.to_str())["added_tokens"]}
+        about = json.loads(open(vocabulary, encoding="utf-8").read())
+        self.special = {t["content"]: t["id"] for t in about["added_tokens"]}
+        # the library only normalises and cuts here, for which it needs neither the vocabulary nor the merges
+        self.tokenizer = Tokenizer.from_str(json.dumps(about | {"added_tokens": [], "post_processor": None, "model": {"type": "BPE", "vocab": {}, "merges": []}}))
         self.is_special = re.compile("(" + "|".join(map(re.escape, self.special)) + ")")
         # fixed value: the word pattern of the vocabulary file
         self.find = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+").findall
@@ -348,9 +351,9 @@ class LexiconBpe:
 
     def __init__(self, lexicon: Lexicon, vocabulary: str, kept: int = 300_000):
         self.lexicon, self.merger, self.cutter, self.kept = lexicon, Merger(vocabulary), Cutter(vocabulary), kept
-        self.token = {i: t.encode() for t, i in self.merger.vocab.items()} | {i: t.encode() for t, i in self.cutter.special.items()}
+        token = {i: b" " + t.encode() for known in (self.merger.vocab, self.cutter.special) for t, i in known.items()}
+        self.token = pa.array([token.get(i, b"") for i in range(max(token) + 1)], pa.large_binary())  # a space before each
         self.ids: dict[bytes, bytes] = {}  # of pieces met before
-        self.back: dict[bytes, bytes] = {}  # their ids decoded, a space before each token
 
     def _learn(self, chunks: list[bytes]) -> None:
         cut = [self.cutter.words(c) for c in chunks]
@@ -360,10 +363,8 @@ class LexiconBpe:
         lists = dict(zip(new, self.merger.many(new)))
         lists.update((w, self.lexicon.ids_of(n).tolist()) for w, n in zip(distinct, number.tolist()) if n >= 0)
         packed = {w: struct.pack(f"<{len(ids)}I", *ids) for w, ids in lists.items()}
-        back = {w: b"".join([b" " + self.token[i] for i in ids]) for w, ids in lists.items()}
         for c, ws in zip(chunks, cut):
             self.ids[c] = packed[ws[0]] if len(ws) == 1 else b"".join([packed[w] for w in ws])
-            self.back[c] = back[ws[0]] if len(ws) == 1 else b"".join([back[w] for w in ws])
 
     def encode(self, texts: list[str]) -> list[tuple[bytes, bytes]]:
         """(ids as little-endian unsigned 32-bit integers, decoded text as UTF-8) of each text."""
@@ -371,24 +372,29 @@ class LexiconBpe:
         chunks = [[p.encode().split() for p in ps] for ps in pieces]
         used = set().union(*(c for cs in chunks for c in cs))
         if len(self.ids) > self.kept:  # what this call needs stays
-            stay = used.intersection(self.ids)
-            self.ids, self.back = ({c: known[c] for c in stay} for known in (self.ids, self.back))
+            self.ids = {c: self.ids[c] for c in used.intersection(self.ids)}
         self._learn(list(used.difference(self.ids)))
         out = []
         for ps, cs in zip(pieces, chunks):
-            ids, back = [], []
+            ids = []
             for k, (p, c) in enumerate(zip(ps, cs)):
                 if k % 2:  # a special token
                     ids.append(np.array([self.cutter.special[p]], "<u4").tobytes())
-                    back.append(b" " + self.token[self.cutter.special[p]])
                 else:
                     ids.extend(map(self.ids.__getitem__, c))
-                    back.extend(map(self.back.__getitem__, c))
-            out.append((b"".join(ids), b"".join(back)[1:]))
-        return out
+            out.append(b"".join(ids))
+        return list(zip(out, self.decoded(out)))
+
+    def decoded(self, texts: list[bytes]) -> list[bytes]:
+        """The text of each one's ids: the tokens of all of them are laid out at once and cut between the texts."""
+        ids = np.frombuffer(b"".join(texts), "<u4")
+        _, offsets, data = self.token.take(pa.array(ids)).buffers()
+        at = np.frombuffer(offsets, np.int64)[np.cumsum([0, *(len(t) // 4 for t in texts)])].tolist() if len(ids) else [0] * (len(texts) + 1)
+        raw = memoryview(data or b"")
+        return [bytes(raw[a + 1 : b]) for a, b in zip(at, at[1:])]
 
     def decode(self, ids: list[int]) -> str:
-        return b" ".join(self.token[i] for i in ids).decode()
+        return self.decoded([np.array(ids, "<u4").tobytes()])[0].decode()
 
 
 def worker_of(lexicon: str, vocabulary: str) -> LexiconBpe:

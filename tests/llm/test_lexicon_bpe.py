@@ -1,5 +1,7 @@
+import gc
 import hashlib
 import random
+import tracemalloc
 
 import numpy as np
 from keyloom import _tokenizer_assets
@@ -54,3 +56,18 @@ def test_columns(docs, nasty, none):
         want.append((str(i), len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(library.decode(ids, skip_special_tokens=False).encode()).hexdigest(), ids))
     assert sorted((str(r["doc_id"]), r["n_tokens"], r["ids_sha256"], r["decoded_sha256"], r["token_ids"]) for r in rows) == sorted(want)
     assert x.encode_columns(none, PATH, x.compile_lexicon(none, PATH)).count() == 0
+
+
+def test_a_kept_piece_takes_little_memory():
+    """Workers keep the ids of pieces met before and nothing else of them; the library's part holds no vocabulary."""
+    rng = random.Random(4)
+    texts = [" ".join("".join(rng.choice("abcdefghiklmnoprstuvw") for _ in range(9)) for _ in range(1000)) for _ in range(40)]
+    bpe = x.LexiconBpe(x.Lexicon.build({b"the": x.Merger(PATH).ids(b"the")}), PATH)
+    assert bpe.cutter.tokenizer.get_vocab_size() == 0
+    bpe.encode(texts[:2])
+    tracemalloc.start()
+    bpe.encode(texts[2:])
+    gc.collect()
+    held = tracemalloc.get_traced_memory()[0]
+    tracemalloc.stop()
+    assert held / 38_000 < 170
