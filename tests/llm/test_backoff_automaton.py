@@ -137,3 +137,15 @@ def test_tables_without_what_workers_hold(spark, docs, none, monkeypatch):
     empty = b.fit_tables(none, b.count_tokens(none))
     assert all(abs(r["score"]) < 1e-9 for r in b.score_tables(docs, empty).collect())
     assert b.score_tables(none, b.fit_tables(docs, counts)).count() == 0
+
+
+def test_answers_leave_the_parts_packed(spark, docs, monkeypatch):
+    """A part answers with a row for each part of the texts, not one for each text."""
+    monkeypatch.setattr(b, "PART", 20_000)
+    kept = []
+    monkeypatch.setattr(b, "written", lambda df, name, *more, f=b.written: (kept.append(df) if name == "sums" else None, f(df, name, *more))[1])
+    counts = b.count_tokens(docs)
+    b.score_tables(docs, b.fit_tables(docs, counts, share=2.0**-8), most=0).collect()
+    (plan,) = [df._jdf.queryExecution().optimizedPlan().toString() for df in kept]
+    assert "part#" in next(line for line in plan.splitlines() if "FlatMapCoGroupsInArrow" in line).rpartition("[")[2]
+    assert "FlatMapGroupsInArrow" in plan
